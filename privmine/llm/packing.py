@@ -16,7 +16,9 @@ smaller id and piece; rows that repeat an id are ordered by their checksum. An e
 from __future__ import annotations
 
 import heapq
+import re
 import zlib
+from array import array
 from collections import defaultdict
 
 import numpy as np
@@ -34,6 +36,36 @@ BUCKETS = 256
 CACHE_CHUNKS = 500_000
 #: Python's str.split() takes these as white space, the tokenizer doesn't.
 ODD = ("\x1c", "\x1d", "\x1e", "\x1f")
+#: Letters that composition leaves alone and that lower case maps one to one.
+PLAIN = re.compile("([A-Za-z\xc0-\xd6\xd8-\xf6\xf8-\xff]+)([.,]?)")
+
+
+class Known(dict):
+    """Ids of chunks, made when first asked for.
+
+    A chunk of plain letters, with a full stop or comma behind it or not, is one word to the tokenizer (and
+    the stop another); it goes straight to the merges, its letters spelled in the tokenizer's byte alphabet.
+    Every other chunk goes through the whole tokenizer.
+    """
+
+    def __init__(self, tokenizer):
+        super().__init__()
+        self.tokenizer, self.merges = tokenizer, tokenizer.model.tokenize
+        letters = [chr(c) for c in range(256) if PLAIN.fullmatch(chr(c))]
+        self.spelled = {ord(c): tokenizer.pre_tokenizer.pre_tokenize_str(tokenizer.normalizer.normalize_str(c))[0][0] for c in letters}
+        self.stops = {stop: self.whole(stop) for stop in ("", ".", ",")}
+
+    def whole(self, text: str) -> bytes:
+        return array("I", self.tokenizer.encode(text, add_special_tokens=False).ids).tobytes()
+
+    def __missing__(self, chunk: str) -> bytes:
+        if (plain := PLAIN.fullmatch(chunk)) is None:
+            ids = self.whole(chunk)
+        else:
+            word, stop = plain.groups()
+            ids = array("I", [t.id for t in self.merges(word.translate(self.spelled))]).tobytes() + self.stops[stop]
+        self[chunk] = ids
+        return ids
 
 
 class Chunks:
@@ -49,8 +81,7 @@ class Chunks:
     def __init__(self, path: str):
         from tokenizers import Tokenizer
 
-        self.tokenizer = Tokenizer.from_file(path)
-        self.known: dict[str, bytes] = {}
+        self.known = Known(Tokenizer.from_file(path))
 
     @classmethod
     def of(cls, path: str) -> Chunks:
@@ -58,19 +89,12 @@ class Chunks:
             cls.made[path] = cls(path)
         return cls.made[path]
 
-    def whole(self, texts: list[str]) -> list[bytes]:
-        return [np.array(x.ids, "<u4").tobytes() for x in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
-
-    def encode(self, texts: list[str]) -> list[bytes]:
+    def encode(self, text: str) -> bytes:
         if len(self.known) > CACHE_CHUNKS:
             self.known.clear()
-        split = [None if any(c in t for c in ODD) else t.split() for t in texts]
-        fresh = list({w for x in split if x for w in x} - self.known.keys())
-        for at in range(0, len(fresh), 20_000):
-            part = fresh[at : at + 20_000]
-            self.known.update(zip(part, self.whole(part)))
-        known = self.known
-        return [self.whole([t])[0] if x is None else b"".join([known[w] for w in x]) for t, x in zip(texts, split)]
+        if any(c in text for c in ODD):
+            return self.known.whole(text)
+        return b"".join(map(self.known.__getitem__, text.split()))
 
 
 def tokenise(docs: DataFrame, path: str, capacity: int = CAPACITY, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -89,10 +113,9 @@ def tokenise(docs: DataFrame, path: str, capacity: int = CAPACITY, id_col: str =
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         chunks = Chunks.of(path)
         for part in slices(batches):
-            ids, texts = part.column(0).to_pylist(), [t or "" for t in part.column(1).to_pylist()]
             out: list[tuple] = []
-            for key, flat in zip(ids, chunks.encode(texts)):
-                flat += b"\0\0\0\0"
+            for key, text in zip(part.column(0).to_pylist(), part.column(1).to_pylist()):
+                flat = chunks.encode(text or "") + b"\0\0\0\0"
                 n = len(flat) // 4
                 for piece, start in enumerate(range(0, n, capacity)):
                     own = flat[4 * start : 4 * (start + capacity)]
