@@ -12,10 +12,11 @@ from privmine.llm.packing import op9_best_fit_packing
 from privmine.llm.pii import op2_pii_surrogates
 from privmine.llm.quality_rules import op6_quality_rules
 from privmine.llm.secrets import op10_secret_scan
+from privmine.llm.toxicity import op1_toxicity
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    named = (op2_pii_surrogates, op5_license_scan, op6_quality_rules, op7_byte_bpe, op9_best_fit_packing, op10_secret_scan)
+    named = (op1_toxicity, op2_pii_surrogates, op5_license_scan, op6_quality_rules, op7_byte_bpe, op9_best_fit_packing, op10_secret_scan)
     return {f.__name__: f for f in named}
 
 
