@@ -8,6 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 from privmine.llm.byte_bpe import op7_byte_bpe
 from privmine.llm.licenses import op5_license_scan
+from privmine.llm.lm_quality import op8_lm_quality
 from privmine.llm.packing import op9_best_fit_packing
 from privmine.llm.pii import op2_pii_surrogates
 from privmine.llm.quality_rules import op6_quality_rules
@@ -16,7 +17,7 @@ from privmine.llm.toxicity import op1_toxicity
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    named = (op1_toxicity, op2_pii_surrogates, op5_license_scan, op6_quality_rules, op7_byte_bpe, op9_best_fit_packing, op10_secret_scan)
+    named = (op1_toxicity, op2_pii_surrogates, op5_license_scan, op6_quality_rules, op7_byte_bpe, op8_lm_quality, op9_best_fit_packing, op10_secret_scan)
     return {f.__name__: f for f in named}
 
 
