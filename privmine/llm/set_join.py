@@ -178,29 +178,40 @@ def index_lists(docs: DataFrame, id_col: str, text_col: str, width: int, percent
 
 
 def stars(lists: DataFrame, n_buckets: int) -> DataFrame:
-    """(u, v): the first set of each index list and each other set of it."""
+    """(u, v): the first set of each index list and each other set of it.
 
-    def run(batches):
-        hashes, ids = [], []
-        for part in batches:
-            hashes += [np.frombuffer(x, np.uint64) for x in part.column(1).to_pylist()]
-            ids += [np.frombuffer(x, np.int64) for x in part.column(2).to_pylist()]
-        if not hashes:
-            return
-        key, who = np.concatenate(hashes), np.concatenate(ids)
-        hashes.clear()
-        ids.clear()
+    Near copies share most of their lists, and the same pair comes from many of them. Pairs therefore leave
+    the tasks packed, too, and become rows only after equal ones have met.
+    """
+
+    def columns(batches, k):
+        out = [np.frombuffer(x, np.int64) for part in batches for x in part.column(k).to_pylist()]
+        return np.concatenate(out) if out else np.zeros(0, np.int64)
+
+    def met(batches):
+        batches = list(batches)
+        key, who = columns(batches, 1), columns(batches, 2)
         order = np.argsort(key, kind="stable")
         key, who = key[order], who[order]
         same = np.flatnonzero(key[1:] == key[:-1]) + 1
         first = np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1]]))
-        root = who[first[np.searchsorted(first, same, side="right") - 1]]
+        root = who[first[np.searchsorted(first, same, side="right") - 1]] if len(same) else who[:0]
         pairs = np.unique(np.stack([root, who[same]], axis=1)[root != who[same]], axis=0)
+        bucket = (mix(pairs[:, 1].astype(np.uint64)) % np.uint64(n_buckets)).astype(np.int32)
+        order = np.argsort(bucket, kind="stable")
+        pairs, cuts = pairs[order], np.concatenate([[0], np.cumsum(np.bincount(bucket, minlength=n_buckets))])
+        some = np.flatnonzero(np.diff(cuts)).tolist()
+        yield pa.RecordBatch.from_arrays([pa.array(some, pa.int32()), *(pa.array([pairs[cuts[x] : cuts[x + 1], k].tobytes() for x in some], pa.binary()) for k in (0, 1))], names=["bucket", "u", "v"])
+
+    def unique(batches):
+        batches = list(batches)
+        pairs = np.unique(np.stack([columns(batches, 1), columns(batches, 2)], axis=1), axis=0)
         for at in range(0, len(pairs), 50_000):
             part = pairs[at : at + 50_000]
             yield pa.RecordBatch.from_arrays([pa.array(part[:, 0]), pa.array(part[:, 1])], names=["u", "v"])
 
-    return lists.repartition(n_buckets, "bucket").mapInArrow(run, "u long, v long").distinct()
+    packed = lists.repartition(n_buckets, "bucket").mapInArrow(met, "bucket int, u binary, v binary")
+    return packed.repartition(n_buckets, "bucket").mapInArrow(unique, "u long, v long")
 
 
 def take_ranges(starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
