@@ -1 +1,8 @@
+"""Queries over the given tables, one or more for each method."""
 
+
+def load_all() -> tuple[dict, dict]:
+    """(queries, SQL) of all modules."""
+    from privmine.queries import mining, registry, relational  # noqa: F401
+
+    return registry.QUERIES, registry.SQL

@@ -16,7 +16,9 @@ def words(text: str | F.Column = "text"):
 
 def strip_html(html):
     """Text of a page: scripts, styles and tags go."""
-    return F.regexp_replace(F.regexp_replace(html, r"(?is)<(script|style)\b.*?</\1>", " "), r"(?s)<[^>]*>", " ")
+    for block in (r"(?is)<script\b.*?</script>", r"(?is)<style\b.*?</style>", r"(?s)<[^>]*>"):
+        html = F.regexp_replace(html, block, " ")
+    return html
 
 
 def pairs(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
