@@ -8,10 +8,10 @@ shingles. Steps:
    an equal, non-empty segment: linked sets differ in at most K members, K follows from their size class,
    and there are K + 1 + E segments, where only a set with more than E empty segments lists those, too.
    A list belongs to a segment's position, its content and a size class, so lists of other positions and
-   sizes are skipped unread, and a passage that thousands of documents share makes no long list: all
-   members of a segment must be of the passage. Lists travel packed, 16 bytes an entry.
-3. Connected candidates form clusters; a cluster's sets meet in one task, or block by block if it has
-   more than ``BLOCK`` sets, so no task gets an unbounded group.
+   sizes are skipped unread. Shingles that a sample shows to be common stay out of the segments, so a
+   passage that thousands of documents share makes no long list. Lists travel packed, 16 bytes an entry.
+3. Connected candidates form clusters; a cluster's sets meet in one task, or by size class and then block
+   by block if it has more than ``BLOCK`` sets, so no task gets an unbounded group.
 4. Within a cluster sets are numbered by size. Members of the posting lists of their shingles are
    ascending sizes, so the part of a list that the size bound rules out is skipped by position. The
    overlaps of a set with all others are derived from those of the set handled before it (its answers
@@ -43,6 +43,10 @@ BLOCK = 2000
 #: Entries of index lists that a bucket is meant to hold.
 BUCKET_ENTRIES = 1_500_000
 CACHE_WORDS = 500_000
+#: Documents of the sample in which common shingles are looked for, their least count there, and most of them.
+SAMPLE_ROWS = 5000
+COMMON = 4
+COMMON_ROWS = 200_000
 #: Ids up to which the losers of a deduplication are broadcast.
 LOSER_ROWS = 4_000_000
 
@@ -99,28 +103,68 @@ class SizeClasses:
         """Segments for sets of which the smaller is of class ``group``, and empty ones that needn't be listed."""
         most = self.bounds[group + 1] - 1
         differ = (100 - self.percent) * most // self.percent
-        spare = 1 + differ // 16
+        spare = 1 + differ // 8
         return (differ + 1 + spare, spare) if differ else (0, 0)
 
 
-def signatures(members: np.ndarray, classes: SizeClasses) -> np.ndarray:
-    """One hash for each (group, segment, content) that the set lists."""
+def signatures(members: np.ndarray, classes: SizeClasses, common: np.ndarray) -> np.ndarray:
+    """One hash for each (group, segment, content) that the set lists.
+
+    Sets that differ in K members differ in K at most of those that are not ``common``, whatever ``common``
+    is. So segments are made of the other members first; a set with too many segments that are then empty
+    lists the segments with all members, too. Two such sets meet in these, all other pairs in the first.
+    """
     own, out = classes.of(len(members)), []
+    at = np.minimum(np.searchsorted(common, members), max(0, len(common) - 1))
+    rare = members[common[at] != members] if len(common) else members
+    place_of = mix(members ^ np.uint64(0xA5A5A5A5))
+    rare_place = place_of[common[at] != members] if len(common) else place_of
     for group in (own - 1, own):
         count, spare = classes.segments(group) if group >= 0 else (0, 0)
         if not count:
             continue  # sets so small link only if they are equal
-        place = (mix(members ^ np.uint64(0xA5A5A5A5)) % np.uint64(count)).astype(np.int64)
+        filled = listed(rare, rare_place, group, count, 0)
+        out.append(filled)
+        if count - len(filled) > spare:
+            out.append(listed(members, place_of, group, count, 1, spare))
+    return np.concatenate(out) if out else np.zeros(0, np.uint64)
+
+
+def listed(members: np.ndarray, place_of: np.ndarray, group: int, count: int, scheme: int, spare: int | None = None) -> np.ndarray:
+    """Hashes of the segments with members, and of the empty ones if there are more than ``spare``."""
+    if not len(members):
+        at, content = np.zeros(0, np.int64), np.zeros(0, np.uint64)
+    else:
+        place = (place_of % np.uint64(count)).astype(np.int64)
         order = np.argsort(place, kind="stable")
         place = place[order]
         first = np.flatnonzero(np.concatenate([[True], place[1:] != place[:-1]]))
-        content = np.add.reduceat(mix(members[order] + np.uint64(0x51ED270B)), first)
-        at = place[first]
-        if count - len(at) > spare:
-            empty = np.setdiff1d(np.arange(count), at)
-            at, content = np.concatenate([at, empty]), np.concatenate([content, np.zeros(len(empty), np.uint64)])
-        out.append(mix(content + mix(np.uint64(group) * np.uint64(1 << 32) + at.astype(np.uint64))))
-    return np.concatenate(out) if out else np.zeros(0, np.uint64)
+        content, at = np.add.reduceat(mix(members[order] + np.uint64(0x51ED270B)), first), place[first]
+    if spare is not None and count - len(at) > spare:
+        empty = np.setdiff1d(np.arange(count), at)
+        at, content = np.concatenate([at, empty]), np.concatenate([content, np.zeros(len(empty), np.uint64)])
+    return mix(content + mix(np.uint64((2 * group + scheme) << 32) + at.astype(np.uint64)))
+
+
+def common_shingles(docs: DataFrame, n: int, id_col: str, text_col: str, width: int) -> np.ndarray:
+    """Shingles that many documents of a bounded sample hold, sorted.
+
+    Which shingles these are decides only how long the index lists get: any choice gives the same links.
+    """
+
+    def run(batches):
+        held = []
+        for part in slices(batches):
+            held += [shingles(t, width) for t in part.column(1).to_pylist()]
+        keys, counts = np.unique(np.concatenate(held) if held else np.zeros(0, np.uint64), return_counts=True)
+        for at in range(0, len(keys), 50_000):
+            yield pa.RecordBatch.from_arrays([pa.array(keys[at : at + 50_000].view(np.int64)), pa.array(counts[at : at + 50_000])], names=["shingle", "n"])
+
+    share = math.ceil(min(1.0, SAMPLE_ROWS / max(n, 1)) * 1_000_000)
+    some = docs.where(F.pmod(F.xxhash64(F.lit("sample"), id_col), F.lit(1_000_000)) < share).select(id_col, text_col)
+    counts = some.mapInArrow(run, "shingle long, n long").groupBy("shingle").agg(F.sum("n").alias("n")).where(F.col("n") >= COMMON)
+    rows = counts.orderBy(F.desc("n"), "shingle").limit(COMMON_ROWS).select("shingle").toArrow()
+    return np.sort(rows.column(0).to_numpy().astype(np.int64).view(np.uint64))
 
 
 def described(docs: DataFrame, id_col: str, text_col: str, width: int) -> DataFrame:
@@ -137,7 +181,7 @@ def described(docs: DataFrame, id_col: str, text_col: str, width: int) -> DataFr
     return docs.select(F.col(id_col).cast("long").alias("id"), text_col).mapInArrow(run, "id long, size long, digest binary")
 
 
-def index_lists(docs: DataFrame, id_col: str, text_col: str, width: int, percent: int, n_buckets: int) -> DataFrame:
+def index_lists(docs: DataFrame, id_col: str, text_col: str, width: int, percent: int, n_buckets: int, common: np.ndarray) -> DataFrame:
     """(bucket, hashes, ids), packed; equal sets of a task are listed once."""
 
     def run(batches):
@@ -166,7 +210,7 @@ def index_lists(docs: DataFrame, id_col: str, text_col: str, width: int, percent
                 if not len(members) or (digest := xxhash.xxh3_128_digest(members.tobytes())) in seen:
                     continue
                 seen.add(digest)
-                hashes.append(signatures(members, classes))
+                hashes.append(signatures(members, classes, common))
                 ids.append(np.full(len(hashes[-1]), key, np.int64))
             if sum(map(len, hashes)) > 2_000_000:
                 yield from packed()
@@ -285,15 +329,18 @@ def forest(n: int, left: np.ndarray, right: np.ndarray) -> list[tuple[int, int]]
 
 
 def verified(members: DataFrame, width: int, percent: int) -> DataFrame:
-    """From (cluster, i, j, block, id, weight, text): joining links (a, b, null) and link counts (a, null, n)."""
+    """From (cluster, group, i, j, block, class, id, weight, text): joining links (a, b, null) and link counts (a, null, n)."""
 
     def solve(key, rows):
-        ids, blocks, weights, sets = (list(x) for x in zip(*rows))
+        ids, blocks, own, weights, sets = (list(x) for x in zip(*rows))
         left, right = linked(sets, percent)
-        blocks = np.array(blocks)
-        if key[1] != key[2]:  # pairs within a block belong to the task of that block
+        blocks, own = np.array(blocks), np.array(own)
+        if key[2] != key[3]:  # pairs within a block belong to the task of that block
             across = blocks[left] != blocks[right]
             left, right = left[across], right[across]
+        if key[1] != -2:  # and pairs of the larger class to the group of that class
+            here = np.minimum(own[left], own[right]) == key[1]
+            left, right = left[here], right[here]
         weights = np.array(weights)
         counts = np.bincount(left, weights[right], len(ids)) + np.bincount(right, weights[left], len(ids))
         pairs = forest(len(ids), left, right)
@@ -304,13 +351,13 @@ def verified(members: DataFrame, width: int, percent: int) -> DataFrame:
         key, rows = None, []
         for part in slices(batches):
             a, b, n = [], [], []
-            for cluster, i, j, block, who, weight, text in zip(*(c.to_pylist() for c in part.columns)):
-                if (cluster, i, j) != key:
+            for cluster, group, i, j, block, own, who, weight, text in zip(*(c.to_pylist() for c in part.columns)):
+                if (cluster, group, i, j) != key:
                     if len(rows) > 1:
                         for total, more in zip((a, b, n), solve(key, rows)):
                             total += more
-                    key, rows = (cluster, i, j), []
-                rows.append((who, block, weight, shingles(text, width)))
+                    key, rows = (cluster, group, i, j), []
+                rows.append((who, block, own, weight, shingles(text, width)))
             if a:
                 yield pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in (a, b, n)], names=["a", "b", "n"])
         if len(rows) > 1:
@@ -328,18 +375,26 @@ def join_sets(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", w
     of_class = cut_lineage(all_sets.join(equal, "digest", "left").select("id", "size", "rep", "copies"))
     total = of_class.agg(F.sum("size")).first()[0] or 0
     n_buckets = max(int(spark.conf.get("spark.sql.shuffle.partitions")), math.ceil(0.4 * total / BUCKET_ENTRIES))
-    near = stars(index_lists(docs, id_col, text_col, width, percent, n_buckets), n_buckets)
+    common = common_shingles(docs, of_class.count(), id_col, text_col, width)
+    near = stars(index_lists(docs, id_col, text_col, width, percent, n_buckets, common), n_buckets)
     reps = of_class.where("rep is not null").select("id", "rep").distinct()
     edges = near.join(reps.select(F.col("id").alias("u"), F.col("rep").alias("a")), "u").join(reps.select(F.col("id").alias("v"), F.col("rep").alias("b")), "v")
     clusters = components(edges.select(F.col("a").alias("u"), F.col("b").alias("v")))
     clusters = cut_lineage(clusters.select(F.col("component").alias("cluster"), F.col("node").alias("id")))
-    blocks = clusters.groupBy("cluster").agg(F.ceil(F.count(F.lit(1)) / F.lit(block)).cast("int").alias("blocks"))
-    weights = of_class.where("id = rep").select("id", F.col("copies").alias("weight")).distinct()
-    placed = clusters.join(blocks, "cluster").join(weights, "id").withColumn("block", F.pmod(F.xxhash64("id"), F.col("blocks")).cast("int"))
+    # a cluster of more sets than a block is split by size class: sets meet in the class of the smaller one
+    bounds = SizeClasses(percent)
+    bounds.of((of_class.agg(F.max("size")).first()[0] or 0) + 1)
+    size_class = F.size(F.filter(F.lit(bounds.bounds), lambda b: b <= F.col("size"))) - 1
+    sets = of_class.where("id = rep").select("id", F.col("copies").alias("weight"), size_class.alias("class")).dropDuplicates(["id"])
+    sizes = clusters.groupBy("cluster").agg((F.count(F.lit(1)) > block).alias("large"))
+    placed = clusters.join(sizes, "cluster").join(sets, "id")
+    placed = placed.withColumn("group", F.explode(F.when(F.col("large"), F.array(F.col("class") - 1, F.col("class"))).otherwise(F.array(F.lit(-2)))))
+    blocks = placed.groupBy("cluster", "group").agg(F.ceil(F.count(F.lit(1)) / F.lit(block)).cast("int").alias("blocks"), F.count(F.lit(1)).alias("_n")).where("_n > 1").drop("_n")
+    placed = placed.join(blocks, ["cluster", "group"]).withColumn("block", F.pmod(F.xxhash64("id"), F.col("blocks")).cast("int"))
     texts = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
     meeting = placed.join(texts, "id").withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
-    meeting = meeting.select("cluster", F.least("block", "other").alias("i"), F.greatest("block", "other").alias("j"), "block", "id", "weight", "text")
-    found = cut_lineage(verified(meeting.repartition("cluster", "i", "j").sortWithinPartitions("cluster", "i", "j"), width, percent))
+    meeting = meeting.select("cluster", "group", F.least("block", "other").alias("i"), F.greatest("block", "other").alias("j"), "block", "class", "id", "weight", "text")
+    found = cut_lineage(verified(meeting.repartition("cluster", "group", "i", "j").sortWithinPartitions("cluster", "group", "i", "j"), width, percent))
     joined = components(found.where("b is not null").select(F.col("a").alias("u"), F.col("b").alias("v")))
     links = found.where("n is not null").groupBy("a").agg(F.sum("n").alias("n"))
     known = joined.select(F.col("node").alias("rep"), "component").join(links.select(F.col("a").alias("rep"), "n"), "rep", "full_outer")
