@@ -3,6 +3,6 @@
 
 def load_all() -> tuple[dict, dict]:
     """(queries, SQL) of all modules."""
-    from privmine.queries import mining, registry, relational  # noqa: F401
+    from privmine.queries import mining, private, registry, relational, streams, surface, workloads  # noqa: F401
 
     return registry.QUERIES, registry.SQL
