@@ -115,3 +115,22 @@ def cover_score(kept: set[int], candidates: list[tuple[tuple[int, ...], int]]) -
 def optimal_cut(row: list[int], candidates: list[tuple[tuple[int, ...], int]], cap: int) -> set[int]:
     """The cut with the best cover score, by trying all: small rows only, the problem is NP-hard."""
     return max((set(c) for c in combinations(sorted(row), min(cap, len(row)))), key=lambda kept: cover_score(kept, candidates))
+
+
+def apply_local(tx: DataFrame, transform) -> DataFrame:
+    """``transform(tx)``, refused if it moves rows between tasks: only row-by-row maps keep the privacy of what follows."""
+    out = transform(tx)
+    shuffles = lambda df: df._jdf.queryExecution().executedPlan().toString().count("Exchange")
+    if shuffles(out) > shuffles(tx):
+        raise ValueError("not a local transformation: its plan shuffles")
+    return out
+
+
+def cut_database(tx: DataFrame, eps: float, card_max: int, noise, coverage: float = 0.85) -> tuple[DataFrame, int, dict[int, float]]:
+    """(cut transactions, cap, noisy histogram): the cap from a private histogram, then the random cut."""
+    from privmine.operators.histogram import choose_cap, private_histogram
+
+    rows = private_histogram(tx, eps, card_max, tx.count(), noise).collect()
+    hist = {r["card"]: r["frac"] for r in rows}
+    cap = choose_cap(hist, coverage)
+    return apply_local(tx, lambda df: random_cut(df, cap, noise.seed)), cap, hist

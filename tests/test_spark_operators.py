@@ -244,3 +244,32 @@ def test_edges(spark):
         assert miner.mine_bounded(tx, letters, 2, MinerConfig(minsup=1000, card_max=3)).reported.count() == 0
     one = spark.createDataFrame([(1, [0, 1])], "tid long, items array<int>")
     assert miner.mine_bounded(one, letters, 3, MinerConfig(minsup=0, card_max=1, cap=1)).ledger.spent <= 1
+
+
+def test_cut_database_and_local_rule(spark, small):
+    data, tx, _ = small
+    cut, cap, hist = truncate.cut_database(tx, 1e6, 9, NoiseSource("keyed", "3"))
+    sizes = sorted(len(r) for _, r in data)
+    assert cap == sizes[math.ceil(0.85 * len(sizes)) - 1] and len(hist) == 9
+    assert all(len(r["items"]) <= cap for r in cut.collect())
+    with pytest.raises(ValueError):
+        truncate.apply_local(tx, lambda df: df.groupBy("tid").agg(F.first("items").alias("items")))
+
+
+def test_removing_a_row_changes_only_its_image(spark, small):
+    data, tx, _ = small
+    scored = [(c, 5 + sum(c)) for c in combinations(range(9), 2)]
+    for cut in (lambda df: truncate.random_cut(df, 3), lambda df: truncate.greedy_cut(df, scored, 3)):
+        whole = {r["tid"]: r["items"] for r in cut(tx).collect()}
+        part = {r["tid"]: r["items"] for r in cut(tx.where("tid <> 17")).collect()}
+        whole.pop(17)
+        assert part == whole
+
+
+def test_empirical_privacy(spark):
+    """Odds of a noisy count's values on neighbouring databases stay within e^eps."""
+    eps, noise = 0.7, NoiseSource("keyed", "9")
+    one = Counter(3 + noise.draw(eps, "e", k) for k in range(120_000))
+    two = Counter(4 + noise.draw(eps, "f", k) for k in range(120_000))
+    for value in range(0, 8):
+        assert one[value] / two[value] <= math.exp(eps) * 1.15 and two[value] / one[value] <= math.exp(eps) * 1.15
