@@ -51,7 +51,7 @@ def units(texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
 
 
 #: Units that are sorted at a time.
-SLICE_UNITS = 2_000_000
+SLICE_UNITS = 1_000_000
 
 
 def summed(grams: list[np.ndarray], counts: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray]:

@@ -41,8 +41,10 @@ PERCENT = 85
 #: Most sets of one side of a block of a cluster.
 BLOCK = 2000
 #: Entries of index lists that a bucket is meant to hold.
-BUCKET_ENTRIES = 1_500_000
-CACHE_WORDS = 500_000
+BUCKET_ENTRIES = 500_000
+CACHE_WORDS = 250_000
+#: Entries that a task holds before it packs them.
+LISTED = 600_000
 #: Documents of the sample in which common shingles are looked for, their least count there, and most of them.
 SAMPLE_ROWS = 5000
 COMMON = 4
@@ -212,7 +214,7 @@ def index_lists(docs: DataFrame, id_col: str, text_col: str, width: int, percent
                 seen.add(digest)
                 hashes.append(signatures(members, classes, common))
                 ids.append(np.full(len(hashes[-1]), key, np.int64))
-            if sum(map(len, hashes)) > 2_000_000:
+            if sum(map(len, hashes)) > LISTED:
                 yield from packed()
         if hashes:
             yield from packed()
@@ -235,8 +237,11 @@ def stars(lists: DataFrame, n_buckets: int) -> DataFrame:
     def met(batches):
         batches = list(batches)
         key, who = columns(batches, 1), columns(batches, 2)
+        batches.clear()
         order = np.argsort(key, kind="stable")
-        key, who = key[order], who[order]
+        key = key[order]
+        who = who[order]
+        del order
         same = np.flatnonzero(key[1:] == key[:-1]) + 1
         first = np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1]]))
         root = who[first[np.searchsorted(first, same, side="right") - 1]] if len(same) else who[:0]
@@ -374,7 +379,7 @@ def join_sets(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", w
     equal = all_sets.where("digest is not null and id is not null").groupBy("digest").agg(F.min("id").alias("rep"), F.count(F.lit(1)).alias("copies"))
     of_class = cut_lineage(all_sets.join(equal, "digest", "left").select("id", "size", "rep", "copies"))
     total = of_class.agg(F.sum("size")).first()[0] or 0
-    n_buckets = max(int(spark.conf.get("spark.sql.shuffle.partitions")), math.ceil(0.4 * total / BUCKET_ENTRIES))
+    n_buckets = max(int(spark.conf.get("spark.sql.shuffle.partitions")), math.ceil(0.6 * total / BUCKET_ENTRIES))
     common = common_shingles(docs, of_class.count(), id_col, text_col, width)
     near = stars(index_lists(docs, id_col, text_col, width, percent, n_buckets, common), n_buckets)
     reps = of_class.where("rep is not null").select("id", "rep").distinct()
