@@ -120,23 +120,26 @@ def digest_texts(docs: DataFrame, path: str, pattern: str, id_col: str = "doc_id
     return map_columns(docs, [id_col, text_col], f"`{id_col}` {kind}, n_tokens long, ids_sha256 string, decoded_sha256 string", run)
 
 
-def rank_buckets(ranks: dict[bytes, int], n_buckets: int = 2048) -> list[str]:
-    """The rank map as text, one ``hex=rank`` list for each value of crc32 modulo ``n_buckets``."""
+def rank_buckets(ranks: dict[bytes, int], n_buckets: int = 2048) -> list[dict[str, int]]:
+    """The rank map, one map from hex piece to rank for each value of crc32 modulo ``n_buckets``."""
     import zlib
 
-    lists: list[list[str]] = [[] for _ in range(n_buckets)]
+    out: list[dict[str, int]] = [{} for _ in range(n_buckets)]
     for piece, rank in ranks.items():
-        lists[zlib.crc32(piece.hex().upper().encode()) % n_buckets].append(f"{piece.hex().upper()}={rank}")
-    return [",".join(x) for x in lists]
+        text = piece.hex().upper()
+        out[zlib.crc32(text.encode()) % n_buckets][text] = rank
+    return out
 
 
 def fold_column(word: Column, ranks: dict[bytes, int], n_buckets: int = 2048) -> Column:
     """Ids of a word column by higher-order functions only: an array of hex pieces is folded once per byte."""
-    text = ";".join(rank_buckets(ranks, n_buckets))
-    maps = F.transform(F.split(F.lit(text), ";"), lambda x: F.str_to_map(x, F.lit(","), F.lit("=")))
+    import json
+
+    # read once, when the plan is made: the optimiser folds it to a literal
+    maps = F.from_json(F.lit(json.dumps(rank_buckets(ranks, n_buckets))), "array<map<string,int>>")
 
     def rank(piece: Column) -> Column:
-        return F.try_element_at(F.element_at(maps, (F.crc32(piece.cast("binary")) % n_buckets + 1).cast("int")), piece).cast("int")
+        return F.try_element_at(F.element_at(maps, (F.crc32(piece.cast("binary")) % n_buckets + 1).cast("int")), piece)
 
     size = F.octet_length(word)
     start = F.when(size == 0, F.array().cast("array<string>")).otherwise(F.transform(F.sequence(F.lit(1), F.greatest(size, F.lit(1))), lambda i: F.substring(F.hex(word.cast("binary")), i * 2 - 1, F.lit(2))))
