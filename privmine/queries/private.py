@@ -189,16 +189,39 @@ def q_depth_bisect(spark, sf_dir):
     return spark.createDataFrame([(depth.find_depth(y, minsup, 1.0, KEYED),)], "depth long")
 
 
-# whole miners without a check in SQL: rows are compared with themselves in tests
+# whole miners: the same chain with the budget that the depth or the k-th support leaves
 
 
-@query()
+def mined(db: str, items: int, minsup: str, before: str, eps: str = "0.45", first: str = "0.405", hist_eps: float = 0.045) -> str:
+    """CTEs of two levels with a greedy cut; ``before`` makes what ``minsup`` needs."""
+    rate1, rate2 = "(select rate1 from par)", "(select rate2 from par2)"
+    pairs = PAIRS.replace("0.5 / least", f"{eps} / least")
+    return f"""{started(db, hist_eps)}, {before}, par as (select {minsup} as minsup, {first} / least(cap, {items}) as rate1 from cap, n),
+{level1(rate1)}, r1 as (select {sql.retain(1)} as r), e1 as ({sql.estimates('l1', rate1, '(select r from r1)')}),
+k1 as (select cast(itemset as integer) as x, itemset, noisy, report_est, extend_est from e1 where extend_est >= (select minsup from par)),
+{pairs}, {greedy('cand', 'tx', '(select cap from cap)')}, {level2('greedycut')}, r2 as (select {sql.retain(2)} as r), e2 as ({sql.estimates('l2', rate2, '(select r from r2)')})"""
+
+
+DEEP = "y as (select k as size, greatest(coalesce(best, 0), ceil(0.05 * 0.2 * n)) as best from range(1, 7) r(k) cross join n left join (" + " union all ".join(f"select {k} as size, max(support) as best from ({sql.supports(k)})" for k in range(1, 7)) + f") s on s.size = r.k), probe as (select 0 as low, 6 as high union all select case when ok then mid else low end, case when ok then high else mid - 1 end from (select low, high, mid, (select best + {noise('(0.1 / 3)', 'depth', 'size')} from y where size = mid) > 0.2 * (select n from n) as ok from (select *, (low + high + 1) // 2 as mid from probe where low < high))), depth as (select low as depth from probe where low = high)"
+
+
+@query(f"with recursive {mined('order_type', 6, '0.2 * n', DEEP)} select * from ({RESULT}) where (select depth from depth) = 2")
 def q_mine_private(spark, sf_dir):
-    cfg = MinerConfig(rel_minsup=0.05, card_max=6, noise=KEYED, size_limit=6)
+    """The depth comes out as two at this threshold; the check covers that depth alone."""
+    cfg = MinerConfig(rel_minsup=0.2, card_max=6, noise=KEYED, size_limit=6)
     return in_full(miner.mine_private(*standin(spark, sf_dir, "order_type"), cfg))
 
 
 @query()
+def q_mine_private_deep(spark, sf_dir):
+    cfg = MinerConfig(rel_minsup=0.05, card_max=6, noise=KEYED, size_limit=6)
+    return in_full(miner.mine_private(*standin(spark, sf_dir, "order_type"), cfg))
+
+
+KTH = f"kth as (select greatest(1, min(support) + {noise('0.1', 'kth', '15')}) as kth from (select support, row_number() over (order by support desc, size, itemset) as r from (select 1 as size, * from ({sql.supports(1)}) union all select 2, * from ({sql.supports(2)}))) where r <= 15)"
+
+
+@query(f"with recursive {mined('order_type', 6, '(select kth from kth)', KTH)} select size, itemset, noisy, report_est from (select *, row_number() over (order by report_est desc, size, itemset) as r from ({RESULT}) where reported) where r <= 15")
 def q_topk_private(spark, sf_dir):
     out = miner.mine_topk(*standin(spark, sf_dir, "order_type"), 15, MinerConfig(card_max=6, noise=KEYED, max_size=2))
     return out.itemsets.select("size", key_of("itemset").alias("itemset"), "noisy", F.round("report_est", 4).alias("report_est"))
@@ -286,7 +309,10 @@ def q_publish_survivors(spark, sf_dir):
     return publish.published(tx, 25, 1.0, KEYED, fanout=5).agg(F.sum("n").alias("published")).withColumn("original", F.lit(tx.count()).cast("long"))
 
 
-@query()
+MINED = "select 1 as size, cast(x as varchar) as itemset, cast(sum(n) as bigint) as support from u group by x union all select 2, a.x || '|' || b.x, cast(sum(a.n) as bigint) from u a join u b on a.items = b.items and a.x < b.x group by a.x, b.x"
+
+
+@query(f"with cells as ({publish_sql()}), u as (select items, n, cast(unnest(string_split(items, ',')) as integer) as x from cells) select * from ({MINED}) where support > 0.02 * (select count(distinct l_orderkey) from lineitem)")
 def q_publish_then_mine(spark, sf_dir):
     tx = standin(spark, sf_dir)[0].cache()
     return publish.publish_then_mine(tx, 25, 0.02 * tx.count(), 1.0, KEYED, fanout=5, max_size=2)[0].select("size", key_of("itemset").alias("itemset"), "support")
