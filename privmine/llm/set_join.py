@@ -276,8 +276,8 @@ def take_ranges(starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
     return np.cumsum(steps)
 
 
-def linked(sets: list[np.ndarray], percent: int = PERCENT) -> tuple[np.ndarray, np.ndarray]:
-    """(i, j) of all pairs that link, i before j in size."""
+def linked(sets: list[np.ndarray], percent: int = PERCENT):
+    """For each set i that links with larger ones (or later ones of its size): i, and an array of those."""
     sizes = np.array([len(s) for s in sets])
     by_size = np.argsort(sizes, kind="stable")
     n = len(sets)
@@ -288,7 +288,6 @@ def linked(sets: list[np.ndarray], percent: int = PERCENT) -> tuple[np.ndarray,
     posting, begin = owner[order], np.concatenate([[0], np.cumsum(np.bincount(number, minlength=len(members)))])
     size = sizes[by_size]
     shared = np.diff(begin) > 1
-    left, right = [], []
     anchor, base = np.zeros(0, np.int64), np.zeros(n, np.int64)
 
     def overlaps(which: np.ndarray) -> np.ndarray:
@@ -307,30 +306,8 @@ def linked(sets: list[np.ndarray], percent: int = PERCENT) -> tuple[np.ndarray,
         else:
             common = np.array([len(np.intersect1d(own, number[cuts[j] : cuts[j + 1]], assume_unique=True)) for j in range(i + 1, last)])
         hit = np.flatnonzero(100 * common >= percent * (size[i] + size[i + 1 : last] - common)) + i + 1
-        left.append(np.full(len(hit), by_size[i]))
-        right.append(by_size[hit])
-    if not left:
-        return np.zeros(0, np.int64), np.zeros(0, np.int64)
-    return np.concatenate(left), np.concatenate(right)
-
-
-def forest(n: int, left: np.ndarray, right: np.ndarray) -> list[tuple[int, int]]:
-    """The links that join two parts."""
-    root = list(range(n))
-
-    def find(x: int) -> int:
-        while root[x] != x:
-            root[x] = root[root[x]]
-            x = root[x]
-        return x
-
-    out = []
-    for a, b in zip(left.tolist(), right.tolist()):
-        x, y = find(a), find(b)
-        if x != y:
-            root[max(x, y)] = min(x, y)
-            out.append((a, b))
-    return out
+        if len(hit):
+            yield int(by_size[i]), by_size[hit]
 
 
 def verified(members: DataFrame, width: int, percent: int) -> DataFrame:
@@ -338,17 +315,20 @@ def verified(members: DataFrame, width: int, percent: int) -> DataFrame:
 
     def solve(key, rows):
         ids, blocks, own, weights, sets = (list(x) for x in zip(*rows))
-        left, right = linked(sets, percent)
-        blocks, own = np.array(blocks), np.array(own)
-        if key[2] != key[3]:  # pairs within a block belong to the task of that block
-            across = blocks[left] != blocks[right]
-            left, right = left[across], right[across]
-        if key[1] != -2:  # and pairs of the larger class to the group of that class
-            here = np.minimum(own[left], own[right]) == key[1]
-            left, right = left[here], right[here]
-        weights = np.array(weights)
-        counts = np.bincount(left, weights[right], len(ids)) + np.bincount(right, weights[left], len(ids))
-        pairs = forest(len(ids), left, right)
+        blocks, own, weights = np.array(blocks), np.array(own), np.array(weights)
+        part, counts, pairs = np.arange(len(ids)), np.zeros(len(ids), np.int64), []
+        for i, hit in linked(sets, percent):
+            if key[2] != key[3]:  # pairs within a block belong to the task of that block
+                hit = hit[blocks[hit] != blocks[i]]
+            if key[1] != -2:  # and pairs of the larger class to the group of that class
+                hit = hit[np.minimum(own[hit], own[i]) == key[1]]
+            counts[i] += weights[hit].sum()
+            counts[hit] += weights[i]
+            apart = hit[part[hit] != part[i]]
+            if len(apart):  # one link for each part that joins
+                others, first = np.unique(part[apart], return_index=True)
+                pairs += [(i, int(j)) for j in apart[first]]
+                part[np.isin(part, others)] = part[i]
         some = np.flatnonzero(counts)
         return [ids[a] for a, _ in pairs] + [ids[k] for k in some], [ids[b] for _, b in pairs] + [None] * len(some), [None] * len(pairs) + [int(counts[k]) for k in some]
 
