@@ -34,3 +34,19 @@ def score_candidates(candidates: DataFrame, previous: DataFrame, size: int) -> D
     parts = candidates.select("itemset", F.explode(dropped(F.col("itemset"), size)).alias("part"))
     known = previous.select(F.col("itemset").alias("part"), "noisy")
     return parts.join(known, "part").groupBy("itemset").agg(F.sum("noisy").alias("score"))
+
+
+def generate(previous: dict[tuple[int, ...], int], size: int) -> list[tuple[tuple[int, ...], int]]:
+    """Candidates with scores from noisy supports that are on the driver already; sorted."""
+    by_prefix: dict[tuple[int, ...], list[int]] = {}
+    for itemset in sorted(previous):
+        by_prefix.setdefault(itemset[:-1], []).append(itemset[-1])
+    out = []
+    for prefix, lasts in by_prefix.items():
+        for i, a in enumerate(lasts):
+            for b in lasts[i + 1 :]:
+                whole = (*prefix, a, b)
+                parts = [previous.get(whole[:k] + whole[k + 1 :]) for k in range(size)]
+                if None not in parts:
+                    out.append((whole, sum(parts)))
+    return sorted(out)

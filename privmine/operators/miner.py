@@ -10,16 +10,19 @@ from math import comb
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from privmine.operators.candidates import alphabet_candidates, next_candidates, score_candidates
+from privmine.operators.candidates import alphabet_candidates, generate, next_candidates, score_candidates
 from privmine.operators.depth import fill_profile, find_depth
 from privmine.operators.exact import exact_topk, max_support_profile
 from privmine.operators.histogram import choose_cap, post_process, private_histogram
-from privmine.operators.support import count_supports, release_counts
+from privmine.operators.support import count_by_tree, count_supports, release_counts
 from privmine.operators.truncate import greedy_cut, random_cut
 from privmine.plans import bounds, inference
 from privmine.plans.budget import BudgetLedger
 from privmine.plans.config import MinerConfig
 
+#: Kept itemsets up to which candidates are made on the driver, where they are anyway; beyond it by joins.
+DRIVER_ROWS = 20_000
+
 RESULT = "size int, itemset array<int>, noisy long, report_est double, extend_est double, reported boolean, extended boolean"
 
 
@@ -72,12 +75,13 @@ class Run:
         self.hist = post_process({r["card"]: r["frac"] for r in rows}, cfg.hist_post)
         self.cap = cfg.cap or choose_cap(self.hist, cfg.coverage)
 
-    def level(self, size: int, candidates: DataFrame, n_candidates: int, cut: DataFrame, cap: int, eps: float) -> Level:
+    def level(self, size: int, candidates: DataFrame, n_candidates: int, cut: DataFrame, cap: int, eps: float, known: list | None = None) -> Level:
         """Noisy counts of one level and what is kept of it."""
         cfg = self.cfg
+        counts = count_by_tree(cut, known) if known else count_supports(cut, candidates, size, "probe" if size == 1 else "auto")
         fan = bounds.sensitivity_level(size, cap, n_candidates, cfg.doubling)
         rate = self.ledger.spend("counts", eps, fan, size, cap)
-        noisy = release_counts(candidates, count_supports(cut, candidates, size), rate, f"level{size}", cfg.noise)
+        noisy = release_counts(candidates, counts, rate, f"level{size}", cfg.noise)
         ratio = 1.0
         if cfg.thresholds == "dual":
             if cfg.cut != "none" and cfg.retain_mode != "none":
@@ -152,11 +156,14 @@ def next_level(run: Run, previous: Level, size: int, eps: float, once: DataFrame
     cfg, spark = run.cfg, run.tx.sparkSession
     if len(previous.kept) < size:
         return None
-    before = spark.createDataFrame([(list(s), n) for s, n in previous.kept], "itemset array<int>, noisy long")
-    scored = score_candidates(next_candidates(before, size), before, size).limit(cfg.max_candidates + 1).collect()
-    if len(scored) > cfg.max_candidates:
+    if len(previous.kept) <= DRIVER_ROWS:
+        known = generate(dict(previous.kept), size)
+    else:
+        before = spark.createDataFrame([(list(s), n) for s, n in previous.kept], "itemset array<int>, noisy long")
+        scored = score_candidates(next_candidates(before, size), before, size).limit(cfg.max_candidates + 1).collect()
+        known = sorted((tuple(r["itemset"]), r["score"]) for r in scored)
+    if len(known) > cfg.max_candidates:
         raise ValueError(f"more than {cfg.max_candidates} candidates of size {size}")
-    known = sorted((tuple(r["itemset"]), r["score"]) for r in scored)
     if not known:
         return None
     if cfg.cut == "none":
@@ -172,7 +179,7 @@ def next_level(run: Run, previous: Level, size: int, eps: float, once: DataFrame
     if size > cap:
         return None
     candidates = spark.createDataFrame([(list(s),) for s, _ in known], "itemset array<int>")
-    return run.level(size, candidates, len(known), cut, cap, eps)
+    return run.level(size, candidates, len(known), cut, cap, eps, [s for s, _ in known])
 
 
 def mine_naive(tx: DataFrame, letters: DataFrame, max_size: int, cfg: MinerConfig) -> MiningResult:

@@ -116,6 +116,15 @@ def test_candidates(spark):
     assert as_dict(candidates.score_candidates(found, kept, 3), "score") == {(0, 1, 2): 24}
 
 
+def test_candidates_on_the_driver_are_those_of_the_joins(spark, small):
+    data, _, _ = small
+    for size in (2, 3, 4):
+        kept = {c: n for c, n in brute(data, 25, size - 1).items() if len(c) == size - 1}
+        frame = spark.createDataFrame([(list(c), n) for c, n in kept.items()], "itemset array<int>, noisy long")
+        want = as_dict(candidates.score_candidates(candidates.next_candidates(frame, size), frame, size), "score")
+        assert dict(candidates.generate(kept, size)) == want
+
+
 @pytest.mark.parametrize("size", [1, 2, 3])
 def test_counting_strategies_agree(spark, small, size):
     data, tx, _ = small
