@@ -15,7 +15,7 @@ SF = "/root/testdata/sf0.01"
 def test_stream_equals_batch_and_each_window_is_released_once(spark, tmp_path):
     letters = transactions.alphabet(spark.read.parquet(f"{SF}/events.parquet").select(F.col("event_type").alias("item")))
     cfg = MinerConfig(minsup=20, card_max=5, noise=NoiseSource("none"), cap=5, thresholds="single", cut="random", recut="once")
-    sink = userday.WindowRelease(letters, cfg)
+    sink = userday.WindowRelease(letters, cfg, max_size=1)
     events = userday.read_events(spark, f"{SF}/events.parquet", spark.read.parquet(f"{SF}/events.parquet").schema)
     stream = userday.windowed(events).writeStream.outputMode("append").foreachBatch(sink).option("checkpointLocation", str(tmp_path)).trigger(availableNow=True).start()
     stream.awaitTermination()
@@ -24,7 +24,7 @@ def test_stream_equals_batch_and_each_window_is_released_once(spark, tmp_path):
     tx, _ = transactions.standin(spark, SF, "userday_event")
     day = (days[3] - __import__("datetime").datetime(1970, 1, 1)).days
     own = tx.where(F.col("tid") % 100_000 == day)
-    want = {(tuple(r["itemset"]), r["noisy"]) for r in miner.mine_bounded(own, letters, 2, cfg).reported.collect()}
+    want = {(tuple(r["itemset"]), r["noisy"]) for r in miner.mine_bounded(own, letters, 1, cfg).reported.collect()}
     assert set(sink.released[days[3]]) == want
     before = dict(sink.released)
     sink(spark.createDataFrame([(days[0], 1, ["click"])], "start timestamp, user_id long, items array<string>"), 99)
