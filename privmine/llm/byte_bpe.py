@@ -21,7 +21,7 @@ import hashlib
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from privmine.llm.common import map_columns
+from privmine.llm.common import CACHES, map_columns
 from privmine.session import prepare, table
 
 #: Words kept by a worker; beyond it the cache starts anew.
@@ -67,6 +67,7 @@ class Codec:
         self.pieces = {rank: piece for piece, rank in self.ranks.items()}
         self.split = regex.compile(pattern).findall
         self.words: dict[str, tuple[int, ...]] = {}
+        CACHES.append(self.words)
 
     @classmethod
     def of(cls, path: str, pattern: str) -> Codec:

@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from privmine.llm.common import slices
+from privmine.llm.common import slices, tidy
 from privmine.session import cut_lineage, prepare, table
 
 ORDER = 4
@@ -90,7 +90,7 @@ def counted(docs: DataFrame) -> DataFrame:
                 m = len(grams[at : at + 50_000])
                 yield pa.RecordBatch.from_arrays([pa.array([lang] * m, pa.string()), pa.array(grams[at : at + 50_000]), pa.array(n[at : at + 50_000])], names=["lang", "gram", "n"])
 
-    rows = docs.select(language(), "text").mapInArrow(run, "lang string, gram long, n long")
+    rows = docs.select(language(), "text").mapInArrow(tidy(run), "lang string, gram long, n long")
     return rows.groupBy("lang", "gram").agg(F.sum("n").alias("n"))
 
 
@@ -217,7 +217,7 @@ def score_with_copy(docs: DataFrame, table_rows: DataFrame) -> DataFrame:
             columns = [c.cast(f.type) for c, f in zip(part.columns, arrow)]
             yield pa.RecordBatch.from_arrays([*columns, pa.array(logp, mask=np.isnan(logp)), pa.array(n)], schema=arrow)
 
-    return docs.mapInArrow(run, schema)
+    return docs.mapInArrow(tidy(run), schema)
 
 
 def score_with_join(docs: DataFrame, table_rows: DataFrame) -> DataFrame:
@@ -235,7 +235,7 @@ def score_with_join(docs: DataFrame, table_rows: DataFrame) -> DataFrame:
             n = np.diff(np.append(new, len(row)))
             yield pa.RecordBatch.from_arrays([part.column(0).take(pa.array(row[new])), part.column(1).take(pa.array(row[new])), pa.array(grams[new]), pa.array(n)], names=["_row", "lang", "gram", "n"])
 
-    own = keyed.select("_row", language(), "text").dropDuplicates(["_row"]).mapInArrow(run, "_row string, lang string, gram long, n long")
+    own = keyed.select("_row", language(), "text").dropDuplicates(["_row"]).mapInArrow(tidy(run), "_row string, lang string, gram long, n long")
     sums = own.join(table_rows, ["lang", "gram"]).groupBy("_row").agg(F.sum(F.col("n") * F.col("logp")).alias("_logp"), F.sum("n").alias("_units"))
     return keyed.join(sums, "_row", "left").withColumn("_units", F.coalesce("_units", F.lit(0))).drop("_row")
 

@@ -26,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from privmine.llm.common import slices
+from privmine.llm.common import CACHES, slices, tidy
 from privmine.session import cut_lineage, prepare, table
 
 CAPACITY = 2048
@@ -50,6 +50,7 @@ class Known(dict):
 
     def __init__(self, tokenizer):
         super().__init__()
+        CACHES.append(self)
         self.tokenizer, self.merges = tokenizer, tokenizer.model.tokenize
         letters = [chr(c) for c in range(256) if PLAIN.fullmatch(chr(c))]
         self.spelled = {ord(c): tokenizer.pre_tokenizer.pre_tokenize_str(tokenizer.normalizer.normalize_str(c))[0][0] for c in letters}
@@ -122,7 +123,7 @@ def tokenise(docs: DataFrame, path: str, capacity: int = CAPACITY, id_col: str =
                     out.append((key, piece, start, len(own) // 4, zlib.crc32(own)))
             yield pa.RecordBatch.from_arrays([pa.array([r[k] for r in out], f.type) for k, f in enumerate(arrow)], schema=arrow)
 
-    return docs.select(id_col, text_col).mapInArrow(run, schema)
+    return docs.select(id_col, text_col).mapInArrow(tidy(run), schema)
 
 
 def solve(histogram: dict[int, int], capacity: int = CAPACITY) -> list[tuple[tuple[int, ...], int]]:
@@ -268,7 +269,7 @@ def pack(pieces: DataFrame, capacity: int = CAPACITY, id_col: str = "doc_id") ->
                 sequence[at], offset[at] = own[k, 1] + rank[at] - own[k, 0], own[k, 2]
             yield pa.RecordBatch.from_arrays([c.cast(f.type) for c, f in zip([*part.columns[:n], pa.array(sequence), pa.array(offset)], arrow)], schema=arrow)
 
-    return ranked.select(*names, "_rank").mapInArrow(run, schema)
+    return ranked.select(*names, "_rank").mapInArrow(tidy(run), schema)
 
 
 def pack_documents(docs: DataFrame, path: str, capacity: int = CAPACITY) -> DataFrame:

@@ -17,7 +17,7 @@ import re
 import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 
-from privmine.llm.common import map_columns
+from privmine.llm.common import map_columns, slices, tidy
 from privmine.session import prepare, table
 
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
@@ -117,8 +117,6 @@ def keep_good(docs: DataFrame, text_col: str = "text", min_kept: float = 0.7) ->
     import pyarrow as pa
     from pyspark.sql.pandas.types import to_arrow_schema
 
-    from privmine.llm.common import slices
-
     prepare(docs.sparkSession)
     at, arrow = docs.columns.index(text_col), to_arrow_schema(docs.schema)
 
@@ -130,8 +128,29 @@ def keep_good(docs: DataFrame, text_col: str = "text", min_kept: float = 0.7) ->
             whole = pa.RecordBatch.from_arrays([c.cast(f.type) for c, f in zip(columns, arrow)], schema=arrow)
             yield whole.filter(pa.array([r[6] for r in rows], pa.bool_()))
 
-    return docs.mapInArrow(run, docs.schema)
+    return docs.mapInArrow(tidy(run), docs.schema)
 
 
 def op6_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return score_lines(table(spark, sf_dir, "documents"))
+
+
+#: The same result in DuckDB. Its regular expressions know ASCII words only, which shows in menu lines with accents alone.
+ORACLE_SQL = r"""with
+docs as (select row_number() over () as k, doc_id, coalesce(text, '') as text from documents),
+lines as (select k, line, list_filter(string_split_regex(line, '[\x20\x09-\x0D]+'), lambda x: x <> '') as w from (select k, unnest(string_split(text, chr(10))) as line from docs)),
+judged as (select k, line, w, len(w) > 0 and (
+    (len(w) <= 8 and regexp_matches(line, '(?i)^\W*(home|menu|login|log in|sign in|next|previous|back to top|skip to content|share|tweet|read more)\b(\W+\w+){0,6}\W*$'))
+    or (len(w) <= 40 and regexp_matches(line, '(?i)(all rights reserved|cookie policy|accept (all )?cookies|terms of (use|service)|privacy policy|subscribe to our newsletter|enable javascript)'))
+    or (len(w) >= 4 and len(list_filter(w, lambda x: regexp_matches(x, '([#*$%&|<>]|!!)[.,]?$'))) >= 0.3 * len(w))
+    or (len(w) >= 8 and len(list_distinct(w)) <= 0.15 * len(w))
+    or (len(w) >= 8 and upper(line) = line and lower(line) <> line)) as bad,
+  coalesce(list_sum(list_transform(w, lambda x: length(x))), 0) as chars from lines),
+totals as (select k, sum(len(w)) as n_words, sum(chars) as word_chars, sum(chars) filter (bad) as lost, count(*) filter (len(w) > 0) - count(distinct line) filter (len(w) > 0) as n_dup_lines from judged group by k),
+words as (select k, list_filter(string_split_regex(text, '[\x20\x09-\x0D]+'), lambda x: x <> '') as w from docs),
+windows as (select k, i, array_to_string(list_slice(w, i, i + 4), ' ') as five from (select k, w, unnest(range(1, len(w) - 3)) as i from words)),
+twice as (select k, i from windows join (select k, five from windows group by k, five having count(*) > 1) using (k, five)),
+covered as (select k, count(distinct i + j) as n from twice, range(5) r(j) group by k),
+base as (select d.doc_id, cast(t.n_words as bigint) as n_words, cast(t.word_chars as bigint) as word_chars, len(regexp_extract_all(d.text, '[#*$%&|<>]')) as n_symbols, t.n_dup_lines, coalesce(c.n, 0) as n_repeat_words, cast(coalesce(t.lost, 0) as bigint) as lost_chars from docs d join totals t using (k) left join covered c using (k)),
+failed as (select *, n_words < 10 or 100 * n_repeat_words > 20 * n_words as base_failed from base)
+select *, not base_failed and word_chars - lost_chars >= 0.7 * word_chars as kept from failed"""

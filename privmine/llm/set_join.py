@@ -32,7 +32,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from privmine.llm.common import slices
+from privmine.llm.common import CACHES, slices, tidy
 from privmine.llm.graph import components
 from privmine.session import cut_lineage, prepare, table
 
@@ -74,6 +74,7 @@ class Words(dict):
 
 
 WORDS = Words()
+CACHES.append(WORDS)
 
 
 def shingles(text: str | None, width: int = SHINGLE) -> np.ndarray:
@@ -164,7 +165,7 @@ def common_shingles(docs: DataFrame, n: int, id_col: str, text_col: str, width:
 
     share = math.ceil(min(1.0, SAMPLE_ROWS / max(n, 1)) * 1_000_000)
     some = docs.where(F.pmod(F.xxhash64(F.lit("sample"), id_col), F.lit(1_000_000)) < share).select(id_col, text_col)
-    counts = some.mapInArrow(run, "shingle long, n long").groupBy("shingle").agg(F.sum("n").alias("n")).where(F.col("n") >= COMMON)
+    counts = some.mapInArrow(tidy(run), "shingle long, n long").groupBy("shingle").agg(F.sum("n").alias("n")).where(F.col("n") >= COMMON)
     rows = counts.orderBy(F.desc("n"), "shingle").limit(COMMON_ROWS).select("shingle").toArrow()
     return np.sort(rows.column(0).to_numpy().astype(np.int64).view(np.uint64))
 
@@ -180,7 +181,7 @@ def described(docs: DataFrame, id_col: str, text_col: str, width: int) -> DataFr
             digests = [xxhash.xxh3_128_digest(s.tobytes()) if len(s) else None for s in sets]
             yield pa.RecordBatch.from_arrays([part.column(0), pa.array([len(s) for s in sets], pa.int64()), pa.array(digests, pa.binary())], names=["id", "size", "digest"])
 
-    return docs.select(F.col(id_col).cast("long").alias("id"), text_col).mapInArrow(run, "id long, size long, digest binary")
+    return docs.select(F.col(id_col).cast("long").alias("id"), text_col).mapInArrow(tidy(run), "id long, size long, digest binary")
 
 
 def index_lists(docs: DataFrame, id_col: str, text_col: str, width: int, percent: int, n_buckets: int, common: np.ndarray) -> DataFrame:
@@ -220,7 +221,7 @@ def index_lists(docs: DataFrame, id_col: str, text_col: str, width: int, percent
             yield from packed()
 
     rows = docs.where(F.col(id_col).isNotNull()).select(F.col(id_col).cast("long").alias("id"), text_col)
-    return rows.mapInArrow(run, "bucket int, hashes binary, ids binary")
+    return rows.mapInArrow(tidy(run), "bucket int, hashes binary, ids binary")
 
 
 def stars(lists: DataFrame, n_buckets: int) -> DataFrame:
@@ -259,8 +260,8 @@ def stars(lists: DataFrame, n_buckets: int) -> DataFrame:
             part = pairs[at : at + 50_000]
             yield pa.RecordBatch.from_arrays([pa.array(part[:, 0]), pa.array(part[:, 1])], names=["u", "v"])
 
-    packed = lists.repartition(n_buckets, "bucket").mapInArrow(met, "bucket int, u binary, v binary")
-    return packed.repartition(n_buckets, "bucket").mapInArrow(unique, "u long, v long")
+    packed = lists.repartition(n_buckets, "bucket").mapInArrow(tidy(met), "bucket int, u binary, v binary")
+    return packed.repartition(n_buckets, "bucket").mapInArrow(tidy(unique), "u long, v long")
 
 
 def take_ranges(starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
@@ -349,7 +350,7 @@ def verified(members: DataFrame, width: int, percent: int) -> DataFrame:
             a, b, n = solve(key, rows)
             yield pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in (a, b, n)], names=["a", "b", "n"])
 
-    return members.mapInArrow(run, "a long, b long, n long")
+    return members.mapInArrow(tidy(run), "a long, b long, n long")
 
 
 def join_sets(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = SHINGLE, percent: int = PERCENT, block: int = BLOCK) -> DataFrame:
@@ -399,5 +400,18 @@ def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **
     return docs.join(losers, id_col, "left_anti").select(*docs.columns)
 
 
+#: The same result by all pairs that share a shingle, for small tables.
+ORACLE_SQL = """with recursive
+words as (select doc_id, list_filter(string_split_regex(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[\\x20\\x09-\\x0D]+'), lambda x: x <> '') as w from documents),
+sets as (select doc_id, case when len(w) = 0 then [] else list_distinct(list_transform(range(1, greatest(1, len(w) - 3) + 1), lambda i: array_to_string(list_slice(w, i, i + 3), ' '))) end as s from words),
+sizes as (select doc_id, len(s) as n from sets),
+members as (select doc_id, unnest(s) as x from sets),
+meeting as (select a.doc_id as a, b.doc_id as b, count(*) as o from members a join members b on a.x = b.x and a.doc_id < b.doc_id group by 1, 2),
+links as (select a, b from meeting join sizes p on p.doc_id = a join sizes q on q.doc_id = b where 100 * o >= 85 * (p.n + q.n - o)),
+both_ways as (select a, b from links union all select b, a from links),
+reach as (select doc_id, doc_id as other from sizes union select r.doc_id, w.b from reach r join both_ways w on w.a = r.other)
+select s.doc_id, s.n as n_shingles, (select min(other) from reach r where r.doc_id = s.doc_id) as component_id, (select count(*) from both_ways w where w.a = s.doc_id) as n_links from sizes s"""
+
+
 def op3_set_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return join_sets(table(spark, sf_dir, "documents"))

@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from privmine.llm.common import slices
+from privmine.llm.common import slices, tidy
 from privmine.session import prepare, table
 
 N_BUCKETS = 1 << 17
@@ -36,7 +36,7 @@ KEPT = 0.5
 MAX_POSITIVE = 2000
 MAX_NEGATIVE = 4000
 #: Words whose amount a worker keeps; beyond it the cache starts anew.
-CACHE_WORDS = 500_000
+CACHE_WORDS = 250_000
 EDGE = "\"'.,;:!?()[]{}<>|*#$%&-_~`"
 
 
@@ -192,7 +192,7 @@ def score_texts(docs: DataFrame, model: tuple[np.ndarray, float], id_col: str =
         for part in slices(batches):
             yield pa.RecordBatch.from_arrays([part.column(0), pa.array(scorer.scores(part.column(1).to_pylist()))], names=[id_col, "score"])
 
-    return docs.select(id_col, text_col).mapInArrow(run, schema)
+    return docs.select(id_col, text_col).mapInArrow(tidy(run), schema)
 
 
 def op1_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
