@@ -175,4 +175,17 @@ def scan_licenses(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
 
 
 def op5_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return scan_licenses(table(spark, sf_dir, "documents"))
+    return scan_licenses(table(spark, sf_dir, "documents")).drop("places")
+
+
+def oracle_sql() -> str:
+    """The same result in DuckDB for texts without identifier tags, whose expressions SQL does not evaluate."""
+    phrases = [(p, label, FREEDOM[label], True) for p, label in BASE.items()] + [(p, label, FREEDOM[label], False) for p, label in NOTICES.items()]
+    rows = ", ".join(f"('{p}', '{p.split()[0]}', {len(p.split())}, '{label}', cast({free} as double), {base})" for p, label, free, base in phrases)
+    return rf"""with
+phrases(phrase, head, size, label, free, is_base) as (values {rows}),
+words as (select row_number() over () as k, doc_id, list_filter(string_split_regex(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[\x00-\x2F\x3A-\x60\x7B-\x7F]+'), lambda x: x <> '') as w from documents),
+heads as (select k, w, i, w[i] as head from (select k, w, unnest(range(1, len(w) + 1)) as i from words)),
+places as (select k, i - 1 as spot, label, free, is_base from heads join phrases using (head) where array_to_string(list_slice(w, i, i + size - 1), ' ') = phrase),
+sums as (select k, count(*) filter (is_base) as n_base, min(spot) filter (is_base) as first_word, max(spot) filter (is_base) as last_word, string_agg(distinct label, ',' order by label) filter (is_base) as base_labels, string_agg(distinct label, ',' order by label) as labels, min(free) as free from places group by k)
+select doc_id, len(w) as n_words, coalesce(n_base, 0) as n_base, first_word, last_word, coalesce(base_labels, '') as base_labels, coalesce(labels, '') as labels, coalesce(free, 0.0) as score from words left join sums using (k)"""

@@ -6,6 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
+from privmine.llm import licenses, quality_rules, set_join
 from privmine.llm.byte_bpe import op7_byte_bpe
 from privmine.llm.licenses import op5_license_scan
 from privmine.llm.lm_quality import op8_lm_quality
@@ -24,4 +25,4 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {"op3_set_join": set_join.ORACLE_SQL, "op5_license_scan": licenses.oracle_sql(), "op6_quality_rules": quality_rules.ORACLE_SQL}
