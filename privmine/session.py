@@ -7,6 +7,10 @@ import tempfile
 
 from pyspark.sql import DataFrame, SparkSession
 
+#: Rows of an Arrow batch, so that batches of long texts take little memory beside the heap.
+BATCH_ROWS = "2000"
+BATCH_SETTING = "spark.sql.execution.arrow.maxRecordsPerBatch"
+
 ROOT = os.path.dirname(os.path.dirname(os.path.abspath(__file__)))
 
 
@@ -20,6 +24,8 @@ def prepare(spark: SparkSession) -> SparkSession:
     paths = [x for x in context.environment.get("PYTHONPATH", "").split(os.pathsep) if x]
     if ROOT not in paths:
         context.environment["PYTHONPATH"] = os.pathsep.join([ROOT, *paths])
+    if spark.conf.get(BATCH_SETTING) == "10000":  # Spark's default: nobody chose it
+        spark.conf.set(BATCH_SETTING, BATCH_ROWS)
     if context.getCheckpointDir() is None:
         named = spark.conf.get("spark.checkpoint.dir", None)
         context.setCheckpointDir(named or tempfile.mkdtemp(prefix="checkpoint-"))
