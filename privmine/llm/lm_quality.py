@@ -26,7 +26,7 @@ from privmine.llm.common import slices, tidy
 from privmine.session import cut_lineage, prepare, table
 
 ORDER = 4
-#: Rows of the table of log-probabilities up to which workers hold a copy (16 bytes a row).
+#: Rows of the table of log-probabilities up to which workers hold a copy (16 bytes a row, doubles in both ways of scoring).
 TABLE_ROWS = 3_000_000
 #: Trusted ids up to which they are broadcast.
 TRUSTED_ROWS = 4_000_000
@@ -195,7 +195,7 @@ def score_with_copy(docs: DataFrame, table_rows: DataFrame) -> DataFrame:
     got = table_rows.toArrow()
     langs = np.array(got.column("lang").to_pylist(), object)
     grams, values = got.column("gram").to_numpy(), got.column("logp").to_numpy()
-    parts = {lang: (grams[langs == lang], values[langs == lang].astype(np.float32)) for lang in set(langs)}
+    parts = {lang: (grams[langs == lang], values[langs == lang]) for lang in set(langs)}
     from pyspark.sql.pandas.types import to_arrow_schema
 
     names = docs.columns
@@ -203,7 +203,7 @@ def score_with_copy(docs: DataFrame, table_rows: DataFrame) -> DataFrame:
     arrow = to_arrow_schema(schema)
 
     def run(batches):
-        lookups = {lang: Lookup(g, v.astype(np.float64)) for lang, (g, v) in parts.items()}
+        lookups = {lang: Lookup(g, v) for lang, (g, v) in parts.items()}
         for part in slices(batches):
             lang = [NO_LANGUAGE if x is None else x for x in part.column(names.index("lang")).to_pylist()]
             texts = part.column(names.index("text")).to_pylist()

@@ -91,3 +91,12 @@ def test_labelled_documents(spark):
     out = op8_lm_quality(spark, sf).join(spark.read.parquet(f"{sf}/labels.parquet"), "doc_id").groupBy("quality").agg(F.avg(F.col("kept").cast("double")).alias("kept")).collect()
     share = {r["quality"]: r["kept"] for r in out}
     assert share[1] >= 0.99 and share[0] <= 0.3
+
+
+def test_both_ways_of_scoring_agree(spark):
+    from privmine.llm.lm_quality import Judge
+
+    docs, labels = frame(spark)
+    by_copy, by_join = ({r["doc_id"]: r["_logp"] for r in Judge(docs, labels, table_rows=rows).score(docs).collect()} for rows in (10**6, 0))
+    assert by_copy.keys() == by_join.keys()
+    assert all((a is None) == (by_join[i] is None) and (a is None or abs(a - by_join[i]) <= 1e-9 * abs(a)) for i, a in by_copy.items())
