@@ -1,4 +1,4 @@
-"""Quality by perplexity under an interpolated modified Kneser-Ney model of characters, one per language.
+"""Quality by perplexity under interpolated modified Kneser-Ney models of characters and words, per language.
 
 Units are UTF-16 code units, so that an n-gram of four fits one long. Counts of the trusted documents are
 gathered by n-gram (shards by hash); lower orders count distinct left neighbours, as the method asks, and
@@ -7,6 +7,11 @@ are then looked up by joins with those count tables, which gives one log-probabi
 n-gram; documents add theirs up. While that table has at most ``TABLE_ROWS`` rows, documents are scored
 against a copy of it in each worker; beyond that their n-grams are joined with it. Both give equal sums.
 
+A second model has pairs of neighbouring words (32 bits of hash a word), so it reaches across words and its
+counts grow with the input; its limit is that of trusted documents held out of it, as it knows all pairs of the
+others. A third has n-grams of what each word is to the one before, the same or another: runs of a repeated
+word are no rarer in words or characters than other text. A document stays if all three models keep it.
+
 A document is rejected if its mean surprise, drawn towards that of its language while the document is
 short, exceeds a quantile of the trusted documents of its language by more than a margin.
 
@@ -17,6 +22,10 @@ Repeated rows are scored alike; extra columns are kept by :func:`keep_likely`. A
 
 from __future__ import annotations
 
+import zlib
+from collections.abc import Callable
+from dataclasses import dataclass
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -34,6 +43,7 @@ QUANTILE = 0.99
 MARGIN = 0.15
 #: Units of typical text that every document is taken to have besides its own.
 PRIOR_UNITS = 60
+PRIOR_WORDS = 10
 NO_LANGUAGE = "\0"
 
 
@@ -50,6 +60,60 @@ def units(texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
     return grams[whole[: len(grams)]].view(np.int64), sizes - (ORDER - 1)
 
 
+#: What stands for the ends of a text among the words.
+START, END = 0, 1
+
+
+def word_pairs(texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
+    """All pairs of neighbours among the words of each text and its ends, 32 bits of hash a word, and how many."""
+    codes: dict[str, int] = {}
+    ids, sizes = [], []
+    for text in texts:
+        words = text.split()
+        ids.append(START)
+        for w in words:
+            code = codes.get(w)
+            if code is None:
+                code = codes[w] = max(zlib.crc32(w.encode("utf-8", "surrogatepass")), END + 1)
+            ids.append(code)
+        ids.append(END)
+        sizes.append(len(words) + 2)
+    every, sizes = np.array(ids, np.uint64), np.array(sizes, np.int64)
+    grams = (every[:-1] << np.uint64(32)) | every[1:] if len(every) else every
+    whole = np.ones(len(every), bool)
+    whole[np.cumsum(sizes) - 1] = False  # pairs that reach over into the next text
+    return grams[whole[: len(grams)]].view(np.int64), sizes - 1
+
+
+def word_runs(texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
+    """4-grams of what each word is to the one before: the same or another. Marks and numbers in a row are no repeated word."""
+    split = [t.split() for t in texts]
+    grams, sizes = units(["".join("=" if a == b and any(map(str.isalpha, a)) else "." for a, b in zip(words, words[1:])) for words in split])
+    return grams[grams & 0xFFFF != 3], sizes - 1  # the end is no run, and would weigh on short texts
+
+
+@dataclass(frozen=True)
+class Grams:
+    """n-grams in one long: how many units, the bits of each, and what lists them."""
+
+    order: int
+    bits: int
+    of: Callable[[list[str]], tuple[np.ndarray, np.ndarray]]
+    prior: int
+
+    def suffix(self, gram, order: int) -> Column:
+        gram = F.col(gram) if isinstance(gram, str) else gram
+        return gram if order == self.order else gram.bitwiseAND(F.lit((1 << (self.bits * order)) - 1))
+
+    def context(self, gram: Column) -> Column:
+        return F.shiftrightunsigned(gram, self.bits)
+
+
+CHARS = Grams(ORDER, 16, units, PRIOR_UNITS)
+WORDS = Grams(2, 32, word_pairs, PRIOR_WORDS)
+RUNS = Grams(ORDER, 16, word_runs, PRIOR_WORDS)
+
+
 #: Units that are sorted at a time.
 SLICE_UNITS = 1_000_000
 
@@ -59,7 +123,7 @@ def summed(grams: list[np.ndarray], counts: list[np.ndarray]) -> tuple[np.ndarra
     return keys, np.bincount(at, np.concatenate(counts), len(keys)).astype(np.int64)
 
 
-def counted(docs: DataFrame) -> DataFrame:
+def counted(docs: DataFrame, kind: Grams = CHARS) -> DataFrame:
     """(lang, gram, n). A task sums up its own rows first."""
 
     def run(batches):
@@ -68,7 +132,7 @@ def counted(docs: DataFrame) -> DataFrame:
         size: dict[str, int] = {}
 
         def take(lang: str) -> None:
-            grams, n = np.unique(units(waiting.pop(lang))[0], return_counts=True)
+            grams, n = np.unique(kind.of(waiting.pop(lang))[0], return_counts=True)
             own = held.setdefault(lang, ([], []))
             own[0].append(grams)
             own[1].append(n)
@@ -98,15 +162,6 @@ def language() -> Column:
     return F.coalesce(F.col("lang"), F.lit(NO_LANGUAGE)).alias("lang")
 
 
-def suffix(gram, order: int) -> Column:
-    gram = F.col(gram) if isinstance(gram, str) else gram
-    return gram if order == ORDER else gram.bitwiseAND(F.lit((1 << (16 * order)) - 1))
-
-
-def context(gram: Column) -> Column:
-    return F.shiftrightunsigned(gram, 16)
-
-
 def discounts(level: DataFrame) -> dict[str, tuple[float, float, float]]:
     """Per language: what is taken from counts of one, two, and more. Four sums a language reach the driver."""
     sums = level.groupBy("lang").agg(*[F.sum((F.col("n") == k).cast("long")).alias(f"n{k}") for k in (1, 2, 3, 4)]).collect()
@@ -128,27 +183,28 @@ def by_language(values: dict[str, tuple[float, ...]], k: int) -> Column:
 class Model:
     """Counts and contexts of each order, as DataFrames."""
 
-    def __init__(self, counts: DataFrame):
+    def __init__(self, counts: DataFrame, kind: Grams = CHARS):
+        self.kind = kind
         self.levels, self.contexts = {}, {}
         level = counts.withColumn("cut", F.lit(0.0))
-        for order in range(ORDER, 0, -1):
+        for order in range(kind.order, 0, -1):
             level = cut_lineage(level.select("lang", "gram", "n"))
             cuts = discounts(level)
             d1, d2, d3 = (by_language(cuts, k) for k in range(3))
             cut = F.when(F.col("n") == 1, d1).when(F.col("n") == 2, d2).otherwise(d3)
             self.levels[order] = level.select("lang", F.col("gram").alias(f"g{order}"), F.greatest(F.col("n") - cut, F.lit(0.0)).alias(f"c{order}"))
-            self.contexts[order] = level.groupBy("lang", context(F.col("gram")).alias(f"h{order}")).agg(F.sum("n").alias(f"t{order}"), (F.sum(cut) / F.sum("n")).alias(f"b{order}"), *([F.count(F.lit(1)).alias("kinds")] if order == 1 else []))
+            self.contexts[order] = level.groupBy("lang", kind.context(F.col("gram")).alias(f"h{order}")).agg(F.sum("n").alias(f"t{order}"), (F.sum(cut) / F.sum("n")).alias(f"b{order}"), *([F.count(F.lit(1)).alias("kinds")] if order == 1 else []))
             if order > 1:
-                level = level.groupBy("lang", suffix("gram", order - 1).alias("gram")).agg(F.count(F.lit(1)).alias("n"))
+                level = level.groupBy("lang", kind.suffix("gram", order - 1).alias("gram")).agg(F.count(F.lit(1)).alias("n"))
 
     def log_probabilities(self, asked: DataFrame) -> DataFrame:
         """(lang, gram, logp) of the asked (lang, gram), for languages that the model has."""
         rows = asked.join(F.broadcast(self.contexts[1].drop("h1")), "lang")  # one row a language
-        rows = rows.withColumn("g1", suffix("gram", 1)).join(self.levels[1], ["lang", "g1"], "left")
+        rows = rows.withColumn("g1", self.kind.suffix("gram", 1)).join(self.levels[1], ["lang", "g1"], "left")
         p = (F.coalesce(F.col("c1"), F.lit(0.0)) / F.col("t1")) + F.col("b1") / (F.col("kinds") + 1)
         rows = rows.withColumn("p", p).select("lang", "gram", "p")
-        for order in range(2, ORDER + 1):
-            rows = rows.withColumns({f"g{order}": suffix("gram", order), f"h{order}": context(suffix("gram", order))})
+        for order in range(2, self.kind.order + 1):
+            rows = rows.withColumns({f"g{order}": self.kind.suffix("gram", order), f"h{order}": self.kind.context(self.kind.suffix("gram", order))})
             rows = rows.join(self.contexts[order], ["lang", f"h{order}"], "left").join(self.levels[order], ["lang", f"g{order}"], "left")
             seen = F.coalesce(F.col(f"c{order}"), F.lit(0.0)) / F.col(f"t{order}") + F.col(f"b{order}") * F.col("p")
             rows = rows.withColumn("p", F.when(F.col(f"t{order}").isNull(), F.col("p")).otherwise(seen)).select("lang", "gram", "p")
@@ -190,7 +246,7 @@ class Lookup:
         return out
 
 
-def score_with_copy(docs: DataFrame, table_rows: DataFrame) -> DataFrame:
+def score_with_copy(docs: DataFrame, table_rows: DataFrame, kind: Grams = CHARS) -> DataFrame:
     """``docs`` with ``_logp`` and ``_units``, scored in workers that hold the table."""
     got = table_rows.toArrow()
     langs = np.array(got.column("lang").to_pylist(), object)
@@ -210,7 +266,7 @@ def score_with_copy(docs: DataFrame, table_rows: DataFrame) -> DataFrame:
             logp, n = np.full(part.num_rows, np.nan), np.zeros(part.num_rows, np.int64)
             for x in set(lang) & lookups.keys():
                 own = [i for i, y in enumerate(lang) if y == x]
-                asked, sizes = units([texts[i] or "" for i in own])
+                asked, sizes = kind.of([texts[i] or "" for i in own])
                 sums = np.concatenate([[0.0], np.cumsum(lookups[x].get(asked))])
                 ends = np.cumsum(sizes)
                 logp[own], n[own] = sums[ends] - sums[ends - sizes], sizes
@@ -220,14 +276,14 @@ def score_with_copy(docs: DataFrame, table_rows: DataFrame) -> DataFrame:
     return docs.mapInArrow(tidy(run), schema)
 
 
-def score_with_join(docs: DataFrame, table_rows: DataFrame) -> DataFrame:
+def score_with_join(docs: DataFrame, table_rows: DataFrame, kind: Grams = CHARS) -> DataFrame:
     """The same by a join of each document's own n-grams."""
     # the row's own bytes stand for it: repeated rows are scored once and share the result
     keyed = docs.withColumn("_row", F.sha2(F.concat_ws("\1", language(), F.coalesce("text", F.lit(""))), 256))
 
     def run(batches):
         for part in slices(batches):
-            grams, sizes = units([t or "" for t in part.column(2).to_pylist()])
+            grams, sizes = kind.of([t or "" for t in part.column(2).to_pylist()])
             row = np.repeat(np.arange(part.num_rows), sizes)
             order = np.lexsort((grams, row))
             row, grams = row[order], grams[order]
@@ -251,42 +307,61 @@ def trusted(docs: DataFrame, labels: DataFrame) -> DataFrame:
 class Judge:
     """The table of log-probabilities of all n-grams in ``docs``, and the limit of each language."""
 
-    def __init__(self, docs: DataFrame, labels: DataFrame, quantile: float = QUANTILE, margin: float = MARGIN, table_rows: int = TABLE_ROWS):
+    def __init__(self, docs: DataFrame, labels: DataFrame, quantile: float = QUANTILE, margin: float = MARGIN, table_rows: int = TABLE_ROWS, kind: Grams = CHARS):
         prepare(docs.sparkSession)
-        self.docs, self.labels, self.quantile, self.margin = docs, labels, quantile, margin
-        self.found = cut_lineage(Model(counted(trusted(docs, labels))).log_probabilities(counted(docs).select("lang", "gram")))
+        self.docs, self.labels, self.quantile, self.margin, self.kind = docs, labels, quantile, margin, kind
+        known = trusted(docs, labels)
+        self.found = cut_lineage(Model(counted(known.where(~held_out()) if kind is WORDS else known, kind), kind).log_probabilities(counted(docs, kind).select("lang", "gram")))
         self.fits = self.found.limit(table_rows + 1).count() <= table_rows
 
     def score(self, docs: DataFrame) -> DataFrame:
-        return (score_with_copy if self.fits else score_with_join)(docs, self.found)
+        return (score_with_copy if self.fits else score_with_join)(docs, self.found, self.kind)
 
     def judged(self, scored: DataFrame, good: DataFrame) -> DataFrame:
         """``scored`` with its verdicts; ``good`` are the scored rows of the trusted documents."""
-        mean = F.col("_logp") / F.col("_units")
-        rows = good.where("_logp is not null").groupBy(language()).agg((-F.sum("_logp") / F.sum("_units")).alias("usual"), F.percentile_approx(-mean, self.quantile, 10_000).alias("high")).collect()
-        lang = F.coalesce(F.col("lang"), F.lit(NO_LANGUAGE))  # one row a language reached the driver
+        good = good.where("_logp is not null")
+        lang = F.coalesce(F.col("lang"), F.lit(NO_LANGUAGE))
 
-        def of(name: str) -> Column:
+        def of(rows: list, name: str) -> Column:  # one row a language reached the driver
             pairs = [F.lit(x) for r in rows for x in (r["lang"], float(r[name]))]
             return F.try_element_at(F.create_map(*pairs), lang) if pairs else F.lit(None).cast("double")
 
-        own = (-F.col("_logp") + PRIOR_UNITS * of("usual")) / (F.col("_units") + PRIOR_UNITS)
-        out = scored.withColumns({"surprise": F.when(F.col("_logp").isNull(), of("usual")).otherwise(own), "limit": of("high") * (1 + self.margin)})
+        usual = of(good.groupBy(language()).agg((-F.sum("_logp") / F.sum("_units")).alias("usual")).collect(), "usual")
+        own = (-F.col("_logp") + self.kind.prior * usual) / (F.col("_units") + self.kind.prior)
+        # a few words are no measure of the runs of a language: there, the limit is one of drawn surprise, too
+        measure = -F.col("_logp") / F.col("_units") if self.kind is CHARS else own
+        high = of(good.groupBy(language()).agg(F.percentile_approx(measure, self.quantile, 10_000).alias("high")).collect(), "high")
+        out = scored.withColumns({"surprise": F.when(F.col("_logp").isNull(), usual).otherwise(own), "limit": high * (1 + self.margin)})
         return out.withColumns({"perplexity": F.exp("surprise"), "kept": F.coalesce(F.col("surprise") <= F.col("limit"), F.lit(True))}).drop("_logp", "_units")
 
 
+def held_out() -> Column:
+    """A tenth of the ids, on which the limits of the model of words are found."""
+    return F.pmod(F.xxhash64("doc_id"), F.lit(10)) == 0
+
+
 def score_likely(docs: DataFrame, labels: DataFrame, **options) -> DataFrame:
-    """doc_id and lang with ``surprise`` (mean -log p a unit), ``perplexity``, ``limit`` and ``kept``."""
-    judge = Judge(docs.select("doc_id", "lang", "text"), labels, **options)
-    scored = cut_lineage(judge.score(judge.docs).drop("text"))
-    return judge.judged(scored, trusted(scored, labels))
+    """doc_id and lang with ``surprise`` (mean -log p a unit), ``perplexity``, ``limit``, ``kept``, and surprise and limit of words and runs."""
+    kept = judge_all(docs.select("doc_id", "lang", "text"), labels, **options)
+    return kept.drop("text")
+
+
+def judge_all(docs: DataFrame, labels: DataFrame, **options) -> DataFrame:
+    """``docs`` with the verdicts of all three models; ``kept`` if every one keeps."""
+    good = trusted(docs, labels).select("doc_id", "lang", "text")
+    out = docs
+    for prefix, kind in (("run_", RUNS), ("word_", WORDS), ("", CHARS)):
+        judge = Judge(docs, labels, kind=kind, **options)
+        # pairs of words of a text that is in the model are all known to it: its limit is that of texts held out of it
+        limits = good.where(held_out()) if kind is WORDS else good
+        own = judge.judged(judge.score(out), judge.score(limits))
+        out = own.withColumnsRenamed({c: prefix + c for c in ("surprise", "limit", "perplexity", "kept")})
+    return out.withColumn("kept", F.col("kept") & F.col("word_kept") & F.col("run_kept")).drop("word_kept", "run_kept", "word_perplexity", "run_perplexity")
 
 
 def keep_likely(docs: DataFrame, labels: DataFrame, **options) -> DataFrame:
     """The rows of ``docs`` that stay, all columns as they were."""
-    judge = Judge(docs, labels, **options)
-    good = judge.score(trusted(docs, labels).select("doc_id", "lang", "text"))
-    return judge.judged(judge.score(docs), good).where("kept").select(*docs.columns)
+    return judge_all(docs, labels, **options).where("kept").select(*docs.columns)
 
 
 def op8_lm_quality(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -100,3 +100,51 @@ def test_both_ways_of_scoring_agree(spark):
     by_copy, by_join = ({r["doc_id"]: r["_logp"] for r in Judge(docs, labels, table_rows=rows).score(docs).collect()} for rows in (10**6, 0))
     assert by_copy.keys() == by_join.keys()
     assert all((a is None) == (by_join[i] is None) and (a is None or abs(a - by_join[i]) <= 1e-9 * abs(a)) for i, a in by_copy.items())
+
+
+def test_word_pairs_match_plain_version(spark):
+    import numpy as np
+
+    from privmine.llm.lm_quality import WORDS, Judge, held_out, word_pairs
+
+    grams, sizes = word_pairs(["a b a b", "", "c"])
+    assert sizes.tolist() == [5, 1, 2] and len(grams) == 8 and len(np.unique(grams)) == 7
+    docs, labels = frame(spark)
+    used = [r["text"] for r in docs.join(labels.where("quality = 1"), "doc_id", "left_semi").where(~held_out()).collect()]
+    pairs = Counter(p for t in used for s in [["<", *t.split(), ">"]] for p in zip(s, s[1:]))
+    ends = Counter(b for _, b in pairs)
+    n = {k: [sum(v == i for v in c.values()) for i in (1, 2, 3, 4)] for k, c in ((2, pairs), (1, ends))}
+
+    def cut(k, v):
+        y = n[k][0] / (n[k][0] + 2 * n[k][1]) if n[k][0] + 2 * n[k][1] else 0.5
+        j = min(v, 3) - 1
+        raw = j + 1 - (j + 2) * y * n[k][j + 1] / n[k][j] if n[k][j] else 0.5 * (j + 1)
+        return min(max(raw, 0.05), j + 0.95)
+
+    def p(a, b):
+        total = sum(ends.values())
+        low = (max(ends[b] - cut(1, ends[b]), 0) if ends[b] else 0) / total + sum(cut(1, v) for v in ends.values()) / total / (len(ends) + 1)
+        after = [v for (x, _), v in pairs.items() if x == a]
+        if not after:
+            return low
+        v = pairs[a, b]
+        return ((max(v - cut(2, v), 0) if v else 0) + sum(cut(2, x) for x in after) * low) / sum(after)
+
+    for r in (Judge(docs, labels, kind=WORDS).score(docs).where("lang = 'en'")).collect():
+        s = ["<", *(r["text"] or "").split(), ">"]
+        want = sum(math.log(p(a, b)) for a, b in zip(s, s[1:]))
+        assert abs(r["_logp"] - want) <= 1e-9 * abs(want), r
+
+
+def test_each_kind_of_bad_document(spark):
+    from privmine.llm.lm_quality import op8_lm_quality
+
+    sf = "/root/testdata/sf0.1"
+    n = F.size(F.split("text", r"\s+"))
+    kind = F.when(F.col("text").rlike(r"(?<!\S)(\S+)(?:\s+\1){3,}(?!\S)"), "repeat")
+    for name, mark in (("pipe", r"\|"), ("symbol", r"[#$%&*]{3}"), ("shout", "!!")):
+        kind = kind.when(F.size(F.split("text", mark)) > 0.2 * n, name)
+    bad = spark.read.parquet(f"{sf}/labels.parquet").where("quality = 0").select("doc_id")
+    docs = spark.read.parquet(f"{sf}/documents.parquet").join(bad, "doc_id", "left_semi").select("doc_id", kind.alias("kind"))
+    share = {r["kind"]: r["kept"] for r in op8_lm_quality(spark, sf).join(docs, "doc_id").groupBy("kind").agg(F.avg(F.col("kept").cast("double")).alias("kept")).collect()}
+    assert all(share[k] <= 0.05 for k in ("repeat", "pipe", "symbol", "shout")), share
