@@ -75,7 +75,8 @@ def topk_basis(tx: DataFrame, k: int, eps: float, noise: NoiseSource, max_len: i
     spark = tx.sparkSession
     singles = singletons(tx)
     ordered = [r["support"] for r in singles.orderBy(F.desc("support")).collect()]
-    kth = exact_topk(tx, k, max_size=3).agg(F.min("support")).first()[0] or 0
+    top = exact_topk(tx, k, max_size=max_size).agg(F.count(F.lit(1)).alias("n"), F.min("support").alias("kth")).first()
+    kth = top["kth"] if top["n"] >= k else 0
     if rank == "private":
         fit = [-abs(s - kth) * eps * shares[0] / 2 - math.log(-math.log(noise.unit("rank", i, "g"))) if noise.kind != "none" else -abs(s - kth) for i, s in enumerate(ordered)]
         n_items = max(range(len(fit)), key=lambda i: fit[i]) + 1 if fit else 0

@@ -192,9 +192,17 @@ def mine_uncut(tx: DataFrame, letters: DataFrame, max_size: int, cfg: MinerConfi
     return mine_bounded(tx, letters, max_size, replace(cfg, cut="none", thresholds="single"))
 
 
+def deepest(letters: DataFrame, cfg: MinerConfig) -> int:
+    """The largest size that may be mined: as given, or else what the alphabet and ``card_max`` allow."""
+    if cfg.max_size is not None:
+        return cfg.max_size
+    most = min(letters.count(), cfg.card_max)
+    return most if cfg.size_limit is None else min(most, cfg.size_limit)
+
+
 def private_depth(tx: DataFrame, letters: DataFrame, cfg: MinerConfig, eps: float, ledger: BudgetLedger, minsup: float) -> int:
     """The exact profile stays in here."""
-    outcomes = min(letters.count(), cfg.size_limit)
+    outcomes = deepest(letters, replace(cfg, max_size=None))
     floor = minsup * cfg.floor_fraction
     best = {r["size"]: r["best"] for r in max_support_profile(tx, floor, outcomes).collect()}
     ledger.spend("depth", eps, cfg.doubling)
@@ -217,18 +225,18 @@ def mine_private(tx: DataFrame, letters: DataFrame, cfg: MinerConfig, eps: float
     return out
 
 
-def private_kth(tx: DataFrame, k: int, cfg: MinerConfig, eps: float, ledger: BudgetLedger) -> int:
-    """The k-th largest support with noise; the exact one stays in here."""
-    rows = exact_topk(tx, k, max_size=cfg.max_size or 3).agg(F.min("support")).first()
+def private_kth(tx: DataFrame, letters: DataFrame, k: int, cfg: MinerConfig, eps: float, ledger: BudgetLedger) -> int:
+    """The k-th largest support with noise, of all sizes that are mined; the exact one stays in here. 0 if there are fewer."""
+    best = exact_topk(tx, k, max_size=deepest(letters, cfg)).agg(F.count(F.lit(1)).alias("n"), F.min("support").alias("kth")).first()
     ledger.spend("kth support", eps, cfg.doubling)
-    return int(rows[0] or 0) + cfg.noise.draw(eps / cfg.doubling, "kth", k)
+    return (best["kth"] if best["n"] >= k else 0) + cfg.noise.draw(eps / cfg.doubling, "kth", k)
 
 
 def mine_topk(tx: DataFrame, letters: DataFrame, k: int, cfg: MinerConfig, trim: bool = True) -> MiningResult:
     """The ``k`` best, by mining at the noisy k-th support."""
     ledger = BudgetLedger(cfg.eps)
     share = cfg.budget.kth_share * cfg.eps
-    minsup = max(1, private_kth(tx, k, cfg, share, ledger))
+    minsup = max(1, private_kth(tx, letters, k, cfg, share, ledger))
     out = mine_private(tx, letters, cfg, cfg.eps - share, ledger, minsup)
     if trim:
         out.itemsets = out.reported.orderBy(F.desc("report_est"), "size", "itemset").limit(k)

@@ -71,7 +71,7 @@ class MinerConfig:
     card_max: int = 64
     cap: int | None = None
     max_size: int | None = None
-    size_limit: int = 8
+    size_limit: int | None = None  # of the search for the depth; none: the alphabet or card_max
     cut: str = "greedy"  # greedy, random, none
     recut: str = "per_level"  # per_level, once
     thresholds: str = "dual"  # dual, single

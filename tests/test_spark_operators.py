@@ -282,3 +282,23 @@ def test_empirical_privacy(spark):
     two = Counter(4 + noise.draw(eps, "f", k) for k in range(120_000))
     for value in range(0, 8):
         assert one[value] / two[value] <= math.exp(eps) * 1.15 and two[value] / one[value] <= math.exp(eps) * 1.15
+
+
+def test_sizes_are_not_capped(spark, small, monkeypatch):
+    from privmine.operators.baselines import basis
+    from privmine.plans.budget import BudgetLedger
+
+    data, tx, letters = small
+    every = sorted(brute(data, 0, 9).values(), reverse=True)
+    for k in (200, 10_000):  # there are 129 sets of up to three items, and 511 of all sizes
+        kth = miner.private_kth(tx, letters, k, MinerConfig(card_max=9, noise=NONE), 0.1, BudgetLedger(1.0))
+        assert kth == (every[k - 1] if k <= len(every) else 0)
+    ten = spark.createDataFrame([(i, list(range(10))) for i in range(50)], "tid long, items array<int>")
+    names = spark.createDataFrame([(i, str(i)) for i in range(10)], "item_id int, item string")
+    assert miner.private_depth(ten, names, MinerConfig(card_max=10, noise=NONE), 0.1, BudgetLedger(1.0), 30) == 10
+    # four items that 50 have together are 15 sets, so the fifth item is not among the 15 best
+    rows = [(i, [0, 1, 2, 3]) for i in range(50)] + [(50 + i, [4]) for i in range(40)]
+    seen = []
+    monkeypatch.setattr(basis, "noisy_bins", lambda tx, bases, *a, own=basis.noisy_bins: seen.append(bases) or own(tx, bases, *a))
+    assert basis.topk_basis(spark.createDataFrame(rows, "tid long, items array<int>"), 15, 1.0, NONE, rank="exact").count() == 15
+    assert seen == [[(0, 1, 2, 3)]]
