@@ -4,7 +4,8 @@ Lengths are whole numbers up to the capacity, so the whole instance is its histo
 counts, whatever the number of documents. The driver solves the histogram. First the dominance reduction
 after Martello and Toth fixes sets that no other choice for their largest document can beat: a document
 with which nothing else fits, one that another fills exactly, and one whose largest partner is at least
-as long as any two documents that would fit in its stead. What is left is packed best-fit, longest first.
+as long as any two documents that would fit in its stead, where no three would. Sets of
+three are not fixed. What is left is packed best-fit, longest first.
 The result is a list of runs (length, ranks, sequence numbers, place), to which each document is led by
 its rank among the documents of its length. Ranks are dealt in hash buckets, so that a length which a
 third of all rows share is ranked by many tasks.
@@ -141,53 +142,45 @@ def solve(histogram: dict[int, int], capacity: int = CAPACITY) -> list[tuple[tup
 
 
 def reduce_dominated(counts: np.ndarray, capacity: int, out: list) -> np.ndarray:
-    """Fix dominating sets, largest length first, and return the counts that no rule settles."""
-    counts, left = counts.copy(), np.zeros_like(counts)
+    """Fix dominating sets, largest length first, and return the counts that no rule settles.
 
-    def largest(most: int) -> int:
-        """The largest present length up to ``most``, 0 if none."""
-        found = np.flatnonzero(counts[: max(0, most) + 1])
-        return int(found[-1]) if len(found) else 0
+    Lengths that were put aside count as alternatives, too.
+    """
+    counts, left = counts.copy(), np.zeros_like(counts)
 
-    def best_pair(room: int) -> int:
+    def best_pair(every: np.ndarray, room: int) -> int:
         """The largest sum of two present lengths that fits."""
-        there, best = np.flatnonzero(counts[: room + 1]), 0
-        if not len(there):
-            return 0
+        there, best = np.flatnonzero(every[: room + 1]), 0
         at = np.searchsorted(there, room - there, side="right") - 1
         for a, k in zip(there, at):
             b = int(there[k]) if k >= 0 else 0
-            if b == a and counts[a] < 2:
+            if b == a and every[a] < 2:
                 b = int(there[k - 1]) if k > 0 else 0
             if b:
                 best = max(best, int(a) + b)
         return best
 
-    while length := largest(capacity):
-        room = capacity - length
-        counts[length] -= 1  # one is the document in question, the others are possible partners
-        partner = largest(room)
-        counts[length] += 1
-        if not partner:
-            fixed = (length,)
-        elif partner == room or partner >= best_pair(room):
-            fixed = (length, partner)
-        else:
-            left[length] += counts[length]
-            counts[length] = 0
-            continue
-        if len(fixed) == 2 and fixed[0] == fixed[1]:
-            times = int(counts[length]) // 2
-        elif len(fixed) == 2:
-            times = int(min(counts[length], counts[partner]))
-        else:
-            times = int(counts[length])
-        if not partner or times < 1:
-            times = int(counts[length])
-            fixed = (length,)
-        for x in fixed:
-            counts[x] -= times
-        out.append((fixed, times))
+    for length in range(capacity, 0, -1):
+        while counts[length]:
+            room, every = capacity - length, counts + left
+            every[length] -= 1  # one is the document in question, the others are possible partners
+            fits = np.flatnonzero(every[: room + 1])
+            if not len(fits):
+                fixed, times = (length,), int(counts[length])
+            else:
+                partner = int(fits[-1])
+                smallest = np.repeat(fits[:3], np.minimum(every[fits[:3]], 3))[:3]
+                three = len(smallest) == 3 and smallest.sum() <= room
+                free = int(counts[partner]) - (partner == length)
+                if free < 1 or partner != room and (three or partner < best_pair(every, room)):
+                    left[length] += counts[length]
+                    counts[length] = 0
+                    break
+                fixed = (length, partner)
+                times = int(counts[length]) // 2 if partner == length else int(min(counts[length], counts[partner]))
+            for x in fixed:
+                counts[x] -= times
+            out.append((fixed, times))
     return left
 
 
