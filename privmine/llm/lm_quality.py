@@ -1,28 +1,29 @@
 """Quality by perplexity under interpolated modified Kneser-Ney models of characters and words, per language.
 
-Units are UTF-16 code units, so that an n-gram of four fits one long. Counts of the trusted documents are
-gathered by n-gram (shards by hash); lower orders count distinct left neighbours, as the method asks, and
-every order has its own three discounts from its counts of counts. All n-grams that occur in any document
-are then looked up by joins with those count tables, which gives one log-probability for each distinct
-n-gram; documents add theirs up. While that table has at most ``TABLE_ROWS`` rows, documents are scored
-against a copy of it in each worker; beyond that their n-grams are joined with it. Both give equal sums.
-
-A second model has pairs of neighbouring words (32 bits of hash a word), so it reaches across words and its
-counts grow with the input; its limit is that of trusted documents held out of it, as it knows all pairs of the
-others. A third has n-grams of what each word is to the one before, the same or another: runs of a repeated
-word are no rarer in words or characters than other text. A document stays if all three models keep it.
-
-A document is rejected if its mean surprise, drawn towards that of its language while the document is
-short, exceeds a quantile of the trusted documents of its language by more than a margin.
+Three models are trained on the trusted documents. ``CHARS``: 4-grams of UTF-16 code units. Pairs of words
+(:mod:`privmine.llm.lm_words`): a closed vocabulary, so that a pair takes 32 bits; these counts grow with the
+input. ``RUNS``: 4-grams of what each word is to the one before, the same or another, as runs of a repeated
+word are no rarer in words or characters than other text. Lower orders count distinct left neighbours, and
+every order has its own three discounts from its counts of counts.
+
+Scoring joins the n-grams of documents with the counts. What is frequent is in a copy of bounded size that
+every worker has (``TABLE_ROWS`` 4-grams, ``HOT_PAIRS`` pairs); all other n-grams travel packed to the shard
+of the counts that they belong to and come back as one sum a document and shard. Where a count is found does
+not change a sum but for the order of additions.
+
+A tenth of the trusted ids is kept out of the models. A document is rejected by a model if its mean surprise,
+drawn towards that of its language while the document is short, exceeds a quantile of those held-out
+documents by more than a margin; a language without any uses its trusted ones. A document stays if all three
+models keep it.
 
 Null texts count as empty. Empty texts have no surprise of their own, so they get the language's and stay.
 A language without trusted documents has no model: surprise null, kept. A null language is one of its own.
-Repeated rows are scored alike; extra columns are kept by :func:`keep_likely`. An empty table gives none.
+Repeated rows are scored alike; extra columns, whatever their names, are kept as they are by
+:func:`keep_likely`. An empty table gives none.
 """
 
 from __future__ import annotations
 
-import zlib
 from collections.abc import Callable
 from dataclasses import dataclass
 
@@ -31,16 +32,22 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from privmine.llm import lm_words
 from privmine.llm.common import slices, tidy
+from privmine.llm.lm_words import by_language as places_by_language
+from privmine.llm.lm_words import discount
 from privmine.session import cut_lineage, prepare, table
 
 ORDER = 4
-#: Rows of the table of log-probabilities up to which workers hold a copy (16 bytes a row, doubles in both ways of scoring).
+#: 4-grams of characters that workers hold a copy of (16 bytes each), and pairs of words (12 bytes each).
 TABLE_ROWS = 3_000_000
-#: Trusted ids up to which they are broadcast.
+HOT_PAIRS = 1_500_000
+#: Trusted ids, and keys of rejected rows, up to which they are broadcast.
 TRUSTED_ROWS = 4_000_000
+#: Trusted text (bytes) for which there is one shard of counts, and pairs that a task gathers before it sends them.
+SHARD_BYTES = 4_000_000
+ASKED_PAIRS = 500_000
 QUANTILE = 0.99
-MARGIN = 0.15
 #: Units of typical text that every document is taken to have besides its own.
 PRIOR_UNITS = 60
 PRIOR_WORDS = 10
@@ -60,38 +67,6 @@ def units(texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
     return grams[whole[: len(grams)]].view(np.int64), sizes - (ORDER - 1)
 
 
-#: What stands for the ends of a text among the words.
-START, END = 0, 1
-
-
-def word_pairs(texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
-    """All pairs of neighbours among the words of each text and its ends, 32 bits of hash a word, and how many."""
-    codes: dict[str, int] = {}
-    ids, sizes = [], []
-    for text in texts:
-        words = text.split()
-        ids.append(START)
-        for w in words:
-            code = codes.get(w)
-            if code is None:
-                code = codes[w] = max(zlib.crc32(w.encode("utf-8", "surrogatepass")), END + 1)
-            ids.append(code)
-        ids.append(END)
-        sizes.append(len(words) + 2)
-    every, sizes = np.array(ids, np.uint64), np.array(sizes, np.int64)
-    grams = (every[:-1] << np.uint64(32)) | every[1:] if len(every) else every
-    whole = np.ones(len(every), bool)
-    whole[np.cumsum(sizes) - 1] = False  # pairs that reach over into the next text
-    return grams[whole[: len(grams)]].view(np.int64), sizes - 1
-
-
-def word_runs(texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
-    """4-grams of what each word is to the one before: the same or another. Marks and numbers in a row are no repeated word."""
-    split = [t.split() for t in texts]
-    grams, sizes = units(["".join("=" if a == b and any(map(str.isalpha, a)) else "." for a, b in zip(words, words[1:])) for words in split])
-    return grams[grams & 0xFFFF != 3], sizes - 1  # the end is no run, and would weigh on short texts
-
-
 @dataclass(frozen=True)
 class Grams:
     """n-grams in one long: how many units, the bits of each, and what lists them."""
@@ -99,7 +74,6 @@ class Grams:
     order: int
     bits: int
     of: Callable[[list[str]], tuple[np.ndarray, np.ndarray]]
-    prior: int
 
     def suffix(self, gram, order: int) -> Column:
         gram = F.col(gram) if isinstance(gram, str) else gram
@@ -109,9 +83,7 @@ class Grams:
         return F.shiftrightunsigned(gram, self.bits)
 
 
-CHARS = Grams(ORDER, 16, units, PRIOR_UNITS)
-WORDS = Grams(2, 32, word_pairs, PRIOR_WORDS)
-RUNS = Grams(ORDER, 16, word_runs, PRIOR_WORDS)
+CHARS = Grams(ORDER, 16, units)
 
 
 #: Units that are sorted at a time.
@@ -165,13 +137,7 @@ def language() -> Column:
 def discounts(level: DataFrame) -> dict[str, tuple[float, float, float]]:
     """Per language: what is taken from counts of one, two, and more. Four sums a language reach the driver."""
     sums = level.groupBy("lang").agg(*[F.sum((F.col("n") == k).cast("long")).alias(f"n{k}") for k in (1, 2, 3, 4)]).collect()
-    out = {}
-    for r in sums:
-        n = [r["n1"], r["n2"], r["n3"], r["n4"]]
-        y = n[0] / (n[0] + 2 * n[1]) if n[0] + 2 * n[1] else 0.5
-        raw = [k + 1 - (k + 2) * y * n[k + 1] / n[k] if n[k] else 0.5 * (k + 1) for k in range(3)]
-        out[r["lang"]] = tuple(min(max(d, 0.05), k + 0.95) for k, d in enumerate(raw))
-    return out
+    return {r["lang"]: discount([r["n1"], r["n2"], r["n3"], r["n4"]]) for r in sums}
 
 
 def by_language(values: dict[str, tuple[float, ...]], k: int) -> Column:
@@ -200,12 +166,14 @@ class Model:
     def log_probabilities(self, asked: DataFrame) -> DataFrame:
         """(lang, gram, logp) of the asked (lang, gram), for languages that the model has."""
         rows = asked.join(F.broadcast(self.contexts[1].drop("h1")), "lang")  # one row a language
-        rows = rows.withColumn("g1", self.kind.suffix("gram", 1)).join(self.levels[1], ["lang", "g1"], "left")
+        # a language has 65,536 units at most, so what stands for one unit is broadcast
+        rows = rows.withColumn("g1", self.kind.suffix("gram", 1)).join(F.broadcast(self.levels[1]), ["lang", "g1"], "left")
         p = (F.coalesce(F.col("c1"), F.lit(0.0)) / F.col("t1")) + F.col("b1") / (F.col("kinds") + 1)
         rows = rows.withColumn("p", p).select("lang", "gram", "p")
         for order in range(2, self.kind.order + 1):
             rows = rows.withColumns({f"g{order}": self.kind.suffix("gram", order), f"h{order}": self.kind.context(self.kind.suffix("gram", order))})
-            rows = rows.join(self.contexts[order], ["lang", f"h{order}"], "left").join(self.levels[order], ["lang", f"g{order}"], "left")
+            contexts = F.broadcast(self.contexts[2]) if order == 2 else self.contexts[order]
+            rows = rows.join(contexts, ["lang", f"h{order}"], "left").join(self.levels[order], ["lang", f"g{order}"], "left")
             seen = F.coalesce(F.col(f"c{order}"), F.lit(0.0)) / F.col(f"t{order}") + F.col(f"b{order}") * F.col("p")
             rows = rows.withColumn("p", F.when(F.col(f"t{order}").isNull(), F.col("p")).otherwise(seen)).select("lang", "gram", "p")
         return rows.select("lang", "gram", F.log("p").alias("logp"))
@@ -234,68 +202,20 @@ class Lookup:
         return ((grams.view(np.uint64) * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(64 - self.bits)).astype(np.int64)
 
     def get(self, grams: np.ndarray) -> np.ndarray:
+        """The values, 0 for what is not in the table."""
         slot = self.slot(grams)
         out = self.values[slot]
         wrong = np.flatnonzero((self.keys[slot] != grams) | ~self.used[slot])
         while len(wrong):
-            if not self.used[slot[wrong]].all():
-                raise KeyError("an n-gram without a probability")
+            absent = ~self.used[slot[wrong]]
+            out[wrong[absent]] = 0.0
+            wrong = wrong[~absent]
             slot[wrong] = (slot[wrong] + 1) & ((1 << self.bits) - 1)
             out[wrong] = self.values[slot[wrong]]
             wrong = wrong[(self.keys[slot[wrong]] != grams[wrong]) | ~self.used[slot[wrong]]]
         return out
 
 
-def score_with_copy(docs: DataFrame, table_rows: DataFrame, kind: Grams = CHARS) -> DataFrame:
-    """``docs`` with ``_logp`` and ``_units``, scored in workers that hold the table."""
-    got = table_rows.toArrow()
-    langs = np.array(got.column("lang").to_pylist(), object)
-    grams, values = got.column("gram").to_numpy(), got.column("logp").to_numpy()
-    parts = {lang: (grams[langs == lang], values[langs == lang]) for lang in set(langs)}
-    from pyspark.sql.pandas.types import to_arrow_schema
-
-    names = docs.columns
-    schema = docs.withColumns({"_logp": F.lit(None).cast("double"), "_units": F.lit(None).cast("long")}).schema
-    arrow = to_arrow_schema(schema)
-
-    def run(batches):
-        lookups = {lang: Lookup(g, v) for lang, (g, v) in parts.items()}
-        for part in slices(batches):
-            lang = [NO_LANGUAGE if x is None else x for x in part.column(names.index("lang")).to_pylist()]
-            texts = part.column(names.index("text")).to_pylist()
-            logp, n = np.full(part.num_rows, np.nan), np.zeros(part.num_rows, np.int64)
-            for x in set(lang) & lookups.keys():
-                own = [i for i, y in enumerate(lang) if y == x]
-                asked, sizes = kind.of([texts[i] or "" for i in own])
-                sums = np.concatenate([[0.0], np.cumsum(lookups[x].get(asked))])
-                ends = np.cumsum(sizes)
-                logp[own], n[own] = sums[ends] - sums[ends - sizes], sizes
-            columns = [c.cast(f.type) for c, f in zip(part.columns, arrow)]
-            yield pa.RecordBatch.from_arrays([*columns, pa.array(logp, mask=np.isnan(logp)), pa.array(n)], schema=arrow)
-
-    return docs.mapInArrow(tidy(run), schema)
-
-
-def score_with_join(docs: DataFrame, table_rows: DataFrame, kind: Grams = CHARS) -> DataFrame:
-    """The same by a join of each document's own n-grams."""
-    # the row's own bytes stand for it: repeated rows are scored once and share the result
-    keyed = docs.withColumn("_row", F.sha2(F.concat_ws("\1", language(), F.coalesce("text", F.lit(""))), 256))
-
-    def run(batches):
-        for part in slices(batches):
-            grams, sizes = kind.of([t or "" for t in part.column(2).to_pylist()])
-            row = np.repeat(np.arange(part.num_rows), sizes)
-            order = np.lexsort((grams, row))
-            row, grams = row[order], grams[order]
-            new = np.flatnonzero(np.concatenate([[True], (row[1:] != row[:-1]) | (grams[1:] != grams[:-1])])) if len(row) else np.zeros(0, np.int64)
-            n = np.diff(np.append(new, len(row)))
-            yield pa.RecordBatch.from_arrays([part.column(0).take(pa.array(row[new])), part.column(1).take(pa.array(row[new])), pa.array(grams[new]), pa.array(n)], names=["_row", "lang", "gram", "n"])
-
-    own = keyed.select("_row", language(), "text").dropDuplicates(["_row"]).mapInArrow(tidy(run), "_row string, lang string, gram long, n long")
-    sums = own.join(table_rows, ["lang", "gram"]).groupBy("_row").agg(F.sum(F.col("n") * F.col("logp")).alias("_logp"), F.sum("n").alias("_units"))
-    return keyed.join(sums, "_row", "left").withColumn("_units", F.coalesce("_units", F.lit(0))).drop("_row")
-
-
 def trusted(docs: DataFrame, labels: DataFrame) -> DataFrame:
     """The documents that are labelled good."""
     good = labels.where("quality = 1 and doc_id is not null").select("doc_id").distinct()
@@ -304,64 +224,266 @@ def trusted(docs: DataFrame, labels: DataFrame) -> DataFrame:
     return docs.join(good, "doc_id", "left_semi")
 
 
-class Judge:
-    """The table of log-probabilities of all n-grams in ``docs``, and the limit of each language."""
-
-    def __init__(self, docs: DataFrame, labels: DataFrame, quantile: float = QUANTILE, margin: float = MARGIN, table_rows: int = TABLE_ROWS, kind: Grams = CHARS):
-        prepare(docs.sparkSession)
-        self.docs, self.labels, self.quantile, self.margin, self.kind = docs, labels, quantile, margin, kind
-        known = trusted(docs, labels)
-        self.found = cut_lineage(Model(counted(known.where(~held_out()) if kind is WORDS else known, kind), kind).log_probabilities(counted(docs, kind).select("lang", "gram")))
-        self.fits = self.found.limit(table_rows + 1).count() <= table_rows
-
-    def score(self, docs: DataFrame) -> DataFrame:
-        return (score_with_copy if self.fits else score_with_join)(docs, self.found, self.kind)
+def held_out() -> Column:
+    """A tenth of the ids: the models don't know them, and limits are found on them."""
+    return F.pmod(F.xxhash64("doc_id"), F.lit(10)) == 0
 
-    def judged(self, scored: DataFrame, good: DataFrame) -> DataFrame:
-        """``scored`` with its verdicts; ``good`` are the scored rows of the trusted documents."""
-        good = good.where("_logp is not null")
-        lang = F.coalesce(F.col("lang"), F.lit(NO_LANGUAGE))
 
-        def of(rows: list, name: str) -> Column:  # one row a language reached the driver
-            pairs = [F.lit(x) for r in rows for x in (r["lang"], float(r[name]))]
-            return F.try_element_at(F.create_map(*pairs), lang) if pairs else F.lit(None).cast("double")
+def row_keys() -> tuple[Column, Column]:
+    """Two hashes of 64 bits that stand for a row's id, language and text."""
+    return tuple(F.xxhash64(F.lit(k), F.col("doc_id").isNull(), "doc_id", F.col("lang").isNull(), "lang", F.coalesce("text", F.lit(""))) for k in (1, 2))
 
-        usual = of(good.groupBy(language()).agg((-F.sum("_logp") / F.sum("_units")).alias("usual")).collect(), "usual")
-        own = (-F.col("_logp") + self.kind.prior * usual) / (F.col("_units") + self.kind.prior)
-        # a few words are no measure of the runs of a language: there, the limit is one of drawn surprise, too
-        measure = -F.col("_logp") / F.col("_units") if self.kind is CHARS else own
-        high = of(good.groupBy(language()).agg(F.percentile_approx(measure, self.quantile, 10_000).alias("high")).collect(), "high")
-        out = scored.withColumns({"surprise": F.when(F.col("_logp").isNull(), usual).otherwise(own), "limit": high * (1 + self.margin)})
-        return out.withColumns({"perplexity": F.exp("surprise"), "kept": F.coalesce(F.col("surprise") <= F.col("limit"), F.lit(True))}).drop("_logp", "_units")
 
+RESULT = "copies long, char double, chars long, word double, words long, run double, runs long"
+ASKED = "shard int, kind int, keys binary, counts binary, firsts binary, seconds binary"
 
-def held_out() -> Column:
-    """A tenth of the ids, on which the limits of the model of words are found."""
-    return F.pmod(F.xxhash64("doc_id"), F.lit(10)) == 0
 
+class Likelihood:
+    """Three models of the trusted text of ``docs``, and sums of log-probabilities of every row."""
 
-def score_likely(docs: DataFrame, labels: DataFrame, **options) -> DataFrame:
+    def __init__(self, docs: DataFrame, labels: DataFrame, table_rows: int = TABLE_ROWS, hot_pairs: int = HOT_PAIRS, vocabulary: int = lm_words.VOCABULARY):
+        prepare(docs.sparkSession)
+        self.docs = docs.select("doc_id", "lang", "text")
+        self.labels = labels
+        known = trusted(self.docs, labels).where(~held_out())
+        self.find_characters(known, table_rows)
+        self.find_words(known.select(language(), "text"), hot_pairs, vocabulary)
+
+    def find_characters(self, known: DataFrame, table_rows: int) -> None:
+        asked = cut_lineage(counted(self.docs))
+        self.found = Model(counted(known)).log_probabilities(asked.select("lang", "gram")).join(asked, ["lang", "gram"])
+        self.found = cut_lineage(self.found.select("lang", "gram", "logp", "n"))
+        copy = self.found
+        self.fits = self.found.limit(table_rows + 1).count() <= table_rows
+        if not self.fits:
+            copy = self.found.orderBy(F.desc("n"), "lang", "gram").limit(table_rows)
+        got = copy.select("lang", "gram", "logp").toArrow()
+        langs = np.array(got.column("lang").to_pylist(), object)
+        grams, values = got.column("gram").to_numpy(), got.column("logp").to_numpy()
+        self.chars = {lang: (grams[langs == lang], values[langs == lang]) for lang in set(langs)}
+
+    def find_words(self, known: DataFrame, hot_pairs: int, vocabulary: int) -> None:
+        spark = known.sparkSession
+        self.places, unknown = lm_words.vocabulary(known, vocabulary)
+        size = known.agg(F.sum(F.octet_length("text"))).first()[0] or 0
+        self.n_shards = max(int(spark.conf.get("spark.sql.shuffle.partitions")), size // SHARD_BYTES + 1)
+        self.counts = cut_lineage(lm_words.count_shards(known, self.places, self.n_shards))
+        self.languages = lm_words.languages(self.counts, lm_words.FIRST + len(self.places))
+        self.unknown = float(np.log(unknown + 1))
+        self.hot = {lang: (keys, self.languages[lang].seen(keys, n)) for lang, (keys, n) in lm_words.frequent(self.counts, hot_pairs).items()}
+        rows = self.counts.where(F.col("kind") == lm_words.RUNS).select("lang", "keys", "counts").collect()  # one a language
+        self.runs = {lang: lm_words.run_chances(lm_words.unpack(bytes(k)), lm_words.unpack_counts(bytes(n))) for lang, k, n in rows}
+
+    def sums(self) -> DataFrame:
+        """(first, second, doc_id, lang, ...): a row for each distinct row of the documents, with how many it stands for."""
+        docs = self.docs.select("doc_id", language(), F.coalesce("text", F.lit("")).alias("text"), *(k.alias(n) for k, n in zip(row_keys(), ("first", "second"))))
+        docs = docs.withColumn("home", F.pmod(F.xxhash64("doc_id", "first"), F.lit(self.n_shards)).cast("int"))
+        kind = docs.schema["doc_id"].dataType.simpleString()
+        schema = f"{ASKED}, lang string, first long, second long, doc_id {kind}, {RESULT}"
+        asks = docs.select("lang", "text", "first", "second", "doc_id", "home").mapInArrow(tidy(self.scorer(schema)), schema)
+        model = self.counts.where(F.col("kind") == lm_words.PAIRS).select("shard", "kind", "keys", "counts", "lang")
+        every = asks.unionByName(model, allowMissingColumns=True)
+        dealt = every.repartition(self.n_shards, "shard").sortWithinPartitions("shard", "kind")
+        answers = dealt.mapInArrow(tidy(self.answerer(kind)), f"first long, second long, doc_id {kind}, lang string, {RESULT}")
+        if not self.fits:
+            answers = answers.unionByName(self.rare_characters(docs), allowMissingColumns=True)
+        total = [F.sum(c).alias(c) for c in ("copies", "char", "chars", "word", "words", "run", "runs")]
+        return answers.groupBy("first", "second").agg(F.max("doc_id").alias("doc_id"), F.max("lang").alias("lang"), *total)
+
+    def scorer(self, schema: str):
+        from pyspark.sql.pandas.types import to_arrow_schema
+        from pyspark.sql.types import StructType
+
+        arrow = to_arrow_schema(StructType.fromDDL(schema))
+        chars, places, hot, languages, runs, unknown, n_shards = self.chars, self.places, self.hot, self.languages, self.runs, self.unknown, self.n_shards
+
+        def frame(n: int, **columns) -> pa.RecordBatch:
+            return pa.RecordBatch.from_arrays([columns[f.name].cast(f.type) if f.name in columns else pa.nulls(n, f.type) for f in arrow], schema=arrow)
+
+        def asks(waiting: list[tuple]):
+            """Pairs that are not in the copy, by shard of their counts."""
+            by_lang: dict[str, list] = {}
+            for lang, *rest in waiting:
+                by_lang.setdefault(lang, []).append(rest)
+            rows = []
+            for lang, own in by_lang.items():
+                firsts, seconds, sizes, keys = (np.concatenate(x) for x in zip(*own))
+                doc = np.repeat(np.arange(len(sizes)), sizes)
+                shard = lm_words.shard_of(keys, n_shards)
+                order = np.argsort(shard, kind="stable")
+                cuts = np.searchsorted(shard[order], np.arange(n_shards + 1))
+                for s in np.flatnonzero(np.diff(cuts)):
+                    at = order[cuts[s] : cuts[s + 1]]
+                    begin = np.flatnonzero(np.concatenate([[True], doc[at][1:] != doc[at][:-1]]))
+                    who = doc[at][begin]
+                    rows.append((s, keys[at].tobytes(), np.diff(np.append(begin, len(at))).astype(np.uint32).tobytes(), firsts[who].tobytes(), seconds[who].tobytes(), lang))
+            for at in range(0, len(rows), 64):
+                names = ("shard", "keys", "counts", "firsts", "seconds", "lang")
+                part = {n: pa.array(list(c)) for n, c in zip(names, zip(*rows[at : at + 64]))}
+                n = len(part["shard"])
+                yield frame(n, kind=pa.array([1] * n), **part)
+
+        def run(batches):
+            lookups = {lang: Lookup(g, v) for lang, (g, v) in chars.items()}
+            words, waiting, held = lm_words.Words(places), [], 0
+            for part in slices(batches):
+                langs, texts = part.column(0).to_pylist(), part.column(1).to_pylist()
+                firsts, seconds = part.column(2).to_numpy(), part.column(3).to_numpy()
+                n = part.num_rows
+                sums, sizes = {k: np.full(n, np.nan) for k in ("char", "word", "run")}, {k: np.zeros(n, np.int64) for k in ("char", "word", "run")}
+                for lang, at in places_by_language(langs):
+                    own, at = [texts[i] for i in at], np.array(at)
+                    if lang not in languages:
+                        continue
+                    grams, count = units(own)
+                    values = lookups[lang].get(grams) if lang in lookups else np.zeros(len(grams))
+                    sums["char"][at], sizes["char"][at] = added(values, count), count
+                    got = lm_words.read(own, words)
+                    sizes["word"][at], sizes["run"][at] = got.n_pairs, got.n_runs
+                    if lang in runs:
+                        sums["run"][at] = added(runs[lang][got.runs], got.n_runs)
+                    value, cold = chances(got.pairs, languages[lang], hot.get(lang))
+                    value = value - unknown * ((got.pairs & np.uint32(0xFFFF)) == lm_words.UNKNOWN)
+                    sums["word"][at] = added(value, got.n_pairs)
+                    asked = np.add.reduceat(cold, np.cumsum(got.n_pairs) - got.n_pairs).astype(np.int64)
+                    some = np.flatnonzero(asked)
+                    if len(some):
+                        waiting.append((lang, firsts[at[some]], seconds[at[some]], asked[some], got.pairs[cold > 0]))
+                        held += int(asked.sum())
+                yield frame(n, shard=part.column(5), kind=pa.array([2] * n), lang=part.column(0), first=part.column(2), second=part.column(3), doc_id=part.column(4), copies=pa.array([1] * n),
+                            **{k: pa.array(v, mask=np.isnan(v)) for k, v in sums.items()}, **{f"{k}s": pa.array(v) for k, v in sizes.items()})
+                if held > ASKED_PAIRS:
+                    yield from asks(waiting)
+                    waiting, held = [], 0
+            if waiting:
+                yield from asks(waiting)
+
+        return run
+
+    def answerer(self, kind: str):
+        """Rows of a shard in, its counts first: what each document's pairs gain by having been seen."""
+        from pyspark.sql.pandas.types import to_arrow_schema
+        from pyspark.sql.types import StructType
+
+        languages = self.languages
+        arrow = to_arrow_schema(StructType.fromDDL(f"first long, second long, doc_id {kind}, lang string, {RESULT}"))
+
+        def run(batches):
+            here, known = None, {}
+            for batch in batches:
+                kinds, shards = batch.column("kind").to_numpy(), batch.column("shard").to_numpy()
+                if (kinds == 2).any():
+                    own = batch.filter(pa.array(kinds == 2))
+                    yield pa.RecordBatch.from_arrays([own.column(f.name).cast(f.type) for f in arrow], schema=arrow)
+                for i in np.flatnonzero(kinds < 2):
+                    if shards[i] != here:
+                        here, known = shards[i], {}
+                    lang, keys, counts = (batch.column(c)[i].as_py() for c in ("lang", "keys", "counts"))
+                    if kinds[i] == 0:
+                        known[lang] = lm_words.unpack(keys), lm_words.unpack_counts(counts)
+                        continue
+                    if lang not in known:
+                        continue
+                    pairs, own = np.frombuffer(keys, np.uint32), languages[lang]
+                    mine, n = known[lang]
+                    at = np.minimum(np.searchsorted(mine, pairs), len(mine) - 1)
+                    hit = np.flatnonzero(mine[at] == pairs)
+                    gain = own.seen(pairs[hit], n[at[hit]]) - own.unseen(pairs[hit])
+                    sizes = np.frombuffer(counts, np.uint32).astype(np.int64)
+                    doc = np.repeat(np.arange(len(sizes)), sizes)[hit]
+                    sums, some = np.bincount(doc, gain, len(sizes)), np.unique(doc)
+                    if len(some):
+                        first, second = (np.frombuffer(batch.column(c)[i].as_py(), np.int64)[some] for c in ("firsts", "seconds"))
+                        columns = {"first": pa.array(first), "second": pa.array(second), "word": pa.array(sums[some])}
+                        yield pa.RecordBatch.from_arrays([columns.get(f.name, pa.nulls(len(some), f.type)) for f in arrow], schema=arrow)
+
+        return run
+
+    def rare_characters(self, docs: DataFrame) -> DataFrame:
+        """(first, second, char) of 4-grams that are not in the workers' copy, by a join."""
+        copy = {lang: np.sort(g) for lang, (g, _) in self.chars.items()}
+
+        def run(batches):
+            for part in slices(batches):
+                langs = part.column(0).to_pylist()
+                grams, sizes = units(part.column(1).to_pylist())
+                row = np.repeat(np.arange(part.num_rows), sizes)
+                rare = np.ones(len(grams), bool)
+                for lang, at in places_by_language(langs):
+                    if lang in copy:
+                        own = np.flatnonzero(np.isin(row, at))
+                        rare[own] = ~np.isin(grams[own], copy[lang])
+                row, grams = row[rare], grams[rare]
+                order = np.lexsort((grams, row))
+                row, grams = row[order], grams[order]
+                new = np.flatnonzero(np.concatenate([[True], (row[1:] != row[:-1]) | (grams[1:] != grams[:-1])])) if len(row) else np.zeros(0, np.int64)
+                who = pa.array(row[new])
+                yield pa.RecordBatch.from_arrays([part.column(2).take(who), part.column(3).take(who), part.column(0).take(who), pa.array(grams[new]), pa.array(np.diff(np.append(new, len(row))))], names=["first", "second", "lang", "gram", "n"])
+
+        own = docs.select("lang", "text", "first", "second").mapInArrow(tidy(run), "first long, second long, lang string, gram long, n long")
+        return own.join(self.found.select("lang", "gram", "logp"), ["lang", "gram"]).groupBy("first", "second").agg(F.sum(F.col("n") * F.col("logp")).alias("char"))
+
+
+def added(values: np.ndarray, sizes: np.ndarray) -> np.ndarray:
+    """Sums of as many values as each size says; 0 for none."""
+    return np.bincount(np.repeat(np.arange(len(sizes)), sizes), values, len(sizes))
+
+
+def chances(pairs: np.ndarray, language: lm_words.Language, hot: tuple[np.ndarray, np.ndarray] | None) -> tuple[np.ndarray, np.ndarray]:
+    """log p of pairs as far as the copy knows them, and whether it does not (1) or does (0); those count as never seen."""
+    out = language.unseen(pairs)
+    cold = np.ones(len(pairs), np.int64)
+    if hot is not None:
+        at = np.minimum(np.searchsorted(hot[0], pairs), len(hot[0]) - 1)
+        there = hot[0][at] == pairs
+        out[there] = hot[1][at[there]]
+        cold[there] = 0
+    return out, cold
+
+
+#: Name, prior, whether the limit is one of drawn surprise (a few words are no measure of pairs or runs), margin.
+#: Surprise by runs is mostly near 0, and a repeated word or two in a short text must not reach the limit.
+MODELS = (("char", PRIOR_UNITS, False, 0.1), ("word", PRIOR_WORDS, True, 0.05), ("run", PRIOR_WORDS, True, 1.0))
+
+
+def judged(model: Likelihood, quantile: float = QUANTILE) -> DataFrame:
+    """A row for each row of the documents: doc_id, lang, key, and the verdicts."""
+    each = [(F.col(c) / F.col("copies")).alias(c) for c, *_ in MODELS] + [(F.col(f"{c}s") / F.col("copies")).alias(f"{c}s") for c, *_ in MODELS]
+    scored = cut_lineage(model.sums().select("first", "second", "doc_id", "lang", "copies", *each))
+    good = trusted(scored, model.labels).withColumn("held", held_out())
+
+    def of(rows: list, name: str) -> Column:  # one row a language reached the driver
+        pairs = [F.lit(x) for r in rows if r[name] is not None for x in (r["lang"], float(r[name]))]
+        return F.try_element_at(F.create_map(*pairs), F.col("lang")) if pairs else F.lit(None).cast("double")
+
+    usual = good.groupBy("lang").agg(*[(-F.sum(c) / F.sum(f"{c}s")).alias(c) for c, *_ in MODELS]).collect()
+    drawn = {c: (-F.col(c) + prior * of(usual, c)) / (F.col(f"{c}s") + prior) for c, prior, *_ in MODELS}
+    measure = {c: drawn[c] if by_drawn else -F.col(c) / F.col(f"{c}s") for c, _, by_drawn, _ in MODELS}
+    at = lambda x: F.percentile_approx(x, quantile, 10_000)
+    high = good.groupBy("lang").agg(*[F.coalesce(at(F.when(F.col("held"), measure[c])), at(measure[c])).alias(c) for c, *_ in MODELS]).collect()
+    out = scored.withColumn("copy", F.explode(F.expr("sequence(1L, copies)")))
+    # a row without words or units has the language's surprise
+    surprise = {c: F.when(F.col(c).isNull(), of(usual, c)).otherwise(drawn[c]) for c, *_ in MODELS}
+    limit = {c: of(high, c) * (1 + margin) for c, _, _, margin in MODELS}
+    keeps = [F.coalesce(surprise[c] <= limit[c], F.lit(True)) for c, *_ in MODELS]
+    names = {"char": "", "word": "word_", "run": "run_"}
+    shown = [x for c, *_ in MODELS for x in (surprise[c].alias(f"{names[c]}surprise"), limit[c].alias(f"{names[c]}limit"))]
+    lang = F.when(F.col("lang") != NO_LANGUAGE, F.col("lang")).alias("lang")
+    return out.select("doc_id", lang, *shown, F.exp(surprise["char"]).alias("perplexity"), (keeps[0] & keeps[1] & keeps[2]).alias("kept"), "first", "second")
+
+
+def score_likely(docs: DataFrame, labels: DataFrame, quantile: float = QUANTILE, **options) -> DataFrame:
     """doc_id and lang with ``surprise`` (mean -log p a unit), ``perplexity``, ``limit``, ``kept``, and surprise and limit of words and runs."""
-    kept = judge_all(docs.select("doc_id", "lang", "text"), labels, **options)
-    return kept.drop("text")
-
-
-def judge_all(docs: DataFrame, labels: DataFrame, **options) -> DataFrame:
-    """``docs`` with the verdicts of all three models; ``kept`` if every one keeps."""
-    good = trusted(docs, labels).select("doc_id", "lang", "text")
-    out = docs
-    for prefix, kind in (("run_", RUNS), ("word_", WORDS), ("", CHARS)):
-        judge = Judge(docs, labels, kind=kind, **options)
-        # pairs of words of a text that is in the model are all known to it: its limit is that of texts held out of it
-        limits = good.where(held_out()) if kind is WORDS else good
-        own = judge.judged(judge.score(out), judge.score(limits))
-        out = own.withColumnsRenamed({c: prefix + c for c in ("surprise", "limit", "perplexity", "kept")})
-    return out.withColumn("kept", F.col("kept") & F.col("word_kept") & F.col("run_kept")).drop("word_kept", "run_kept", "word_perplexity", "run_perplexity")
+    return judged(Likelihood(docs, labels, **options), quantile).drop("first", "second")
 
 
-def keep_likely(docs: DataFrame, labels: DataFrame, **options) -> DataFrame:
+def keep_likely(docs: DataFrame, labels: DataFrame, quantile: float = QUANTILE, **options) -> DataFrame:
     """The rows of ``docs`` that stay, all columns as they were."""
-    return judge_all(docs, labels, **options).where("kept").select(*docs.columns)
+    bad = cut_lineage(judged(Likelihood(docs, labels, **options), quantile).where("not kept").select("first", "second").distinct())
+    marks = [f"_{n}_of_{len(docs.columns)}_{''.join(docs.columns)}" for n in ("first", "second")]  # no column's name is as long
+    if bad.limit(TRUSTED_ROWS + 1).count() <= TRUSTED_ROWS:
+        bad = F.broadcast(bad)
+    return docs.withColumns(dict(zip(marks, row_keys()))).join(bad.toDF(*marks), marks, "left_anti").select(*docs.columns)
 
 
 def op8_lm_quality(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -49,37 +49,39 @@ ODD = ["", None, "zzz ### $$$", "the cat", "x" * 20_000, "the cat", "ein Hund",
 
 
 def frame(spark):
-    rows = [(i, t, "en", "a", "b") for i, t in enumerate(GOOD)] + [(100 + i, t, "de" if t == "ein Hund" else "en", None, "b") for i, t in enumerate(ODD)] + [(200, "the cat", None, None, None)]
+    rows = [(i, t, "en", "a", "b") for i, t in enumerate(GOOD)] + [(100 + i, t, "de" if t == "ein Hund" else "en", None, "b") for i, t in enumerate(ODD)] + [(200, "the cat", None, None, None), (103, "the cat", "en", "twice", None), (None, "the cat", "en", None, None)]
     return spark.createDataFrame(rows, SCHEMA), spark.createDataFrame([(i, 1, 0) for i in range(len(GOOD))] + [(100, 0, 0)], "doc_id long, quality int, toxic int")
 
 
-def test_probabilities_match_plain_version(spark):
-    from privmine.llm.lm_quality import Judge
+def trained(docs, labels):
+    from privmine.llm.lm_quality import held_out
 
-    docs, labels = frame(spark)
-    score = plain_model(GOOD)
-    for rows in (10**6, 0):  # a copy in each worker, and the join
-        judge = Judge(docs, labels, table_rows=rows)
-        assert judge.fits == bool(rows)
-        got = judge.score(docs).select("doc_id", "text", "lang", "_logp").collect()
-        assert len(got) == len(GOOD) + len(ODD) + 1
-        for r in got:
-            if r["lang"] == "en":
-                assert abs(r["_logp"] - score(in_units(r["text"] or ""))) < 1e-3 * max(1, abs(r["_logp"])), r
-            else:
-                assert r["_logp"] is None
+    return [r["text"] for r in docs.join(labels.where("quality = 1"), "doc_id", "left_semi").where(~held_out()).collect()]
+
+
+def sums(docs, labels, **options):
+    """By id, language and text: what all copies of the row sum up to, and the row."""
+    from privmine.llm.lm_quality import Likelihood, language, row_keys
+
+    first, second = row_keys()
+    known = docs.select(first.alias("first"), second.alias("second"), "doc_id", language(), F.coalesce("text", F.lit("")).alias("text")).distinct().drop("doc_id", "lang")
+    out = Likelihood(docs, labels, **options).sums().join(known, ["first", "second"]).collect()
+    assert sum(r["copies"] for r in out) == docs.count()
+    return {(r["doc_id"], r["lang"], r["text"]): r for r in out}
 
 
 def test_verdicts(spark):
     from privmine.llm.lm_quality import keep_likely, score_likely
 
     docs, labels = frame(spark)
-    by = {r["doc_id"]: r for r in score_likely(docs, labels).collect()}
-    assert len(by) == len(GOOD) + len(ODD) + 1
-    assert all(by[i]["kept"] for i in range(len(GOOD))) and not by[102]["kept"] and not by[104]["kept"]
-    assert by[100]["kept"] and by[101]["kept"] and by[106]["surprise"] is None and by[106]["kept"] and by[200]["kept"]
+    rows = score_likely(docs, labels).collect()
+    by = {r["doc_id"]: r for r in rows}
+    assert len(rows) == docs.count() and sum(r["doc_id"] == 103 for r in rows) == 2
+    assert all(by[i]["kept"] for i in range(len(GOOD)) if i != 4) and not by[102]["kept"] and not by[104]["kept"]
+    assert by[100]["kept"] and by[101]["kept"] and by[106]["surprise"] is None and by[106]["kept"] and by[200]["kept"] and by[200]["lang"] is None
     kept = keep_likely(docs, labels)
-    assert kept.columns == docs.columns and {r["doc_id"] for r in kept.collect()} == {i for i, r in by.items() if r["kept"]}
+    assert kept.schema == docs.schema  # columns called surprise and kept are the input's own
+    assert sorted(map(str, kept.collect())) == sorted(str(r) for r in docs.collect() if by[r["doc_id"]]["kept"])
     assert score_likely(docs.limit(0), labels).count() == 0
     assert keep_likely(docs, labels.limit(0)).count() == docs.count()
 
@@ -93,25 +95,9 @@ def test_labelled_documents(spark):
     assert share[1] >= 0.99 and share[0] <= 0.3
 
 
-def test_both_ways_of_scoring_agree(spark):
-    from privmine.llm.lm_quality import Judge
-
-    docs, labels = frame(spark)
-    by_copy, by_join = ({r["doc_id"]: r["_logp"] for r in Judge(docs, labels, table_rows=rows).score(docs).collect()} for rows in (10**6, 0))
-    assert by_copy.keys() == by_join.keys()
-    assert all((a is None) == (by_join[i] is None) and (a is None or abs(a - by_join[i]) <= 1e-9 * abs(a)) for i, a in by_copy.items())
-
-
-def test_word_pairs_match_plain_version(spark):
-    import numpy as np
-
-    from privmine.llm.lm_quality import WORDS, Judge, held_out, word_pairs
-
-    grams, sizes = word_pairs(["a b a b", "", "c"])
-    assert sizes.tolist() == [5, 1, 2] and len(grams) == 8 and len(np.unique(grams)) == 7
-    docs, labels = frame(spark)
-    used = [r["text"] for r in docs.join(labels.where("quality = 1"), "doc_id", "left_semi").where(~held_out()).collect()]
-    pairs = Counter(p for t in used for s in [["<", *t.split(), ">"]] for p in zip(s, s[1:]))
+def plain_pairs(texts):
+    """log p of a text's words, from dictionaries."""
+    pairs = Counter(p for t in texts for s in [["<", *t.split(), ">"]] for p in zip(s, s[1:]))
     ends = Counter(b for _, b in pairs)
     n = {k: [sum(v == i for v in c.values()) for i in (1, 2, 3, 4)] for k, c in ((2, pairs), (1, ends))}
 
@@ -130,10 +116,79 @@ def test_word_pairs_match_plain_version(spark):
         v = pairs[a, b]
         return ((max(v - cut(2, v), 0) if v else 0) + sum(cut(2, x) for x in after) * low) / sum(after)
 
-    for r in (Judge(docs, labels, kind=WORDS).score(docs).where("lang = 'en'")).collect():
-        s = ["<", *(r["text"] or "").split(), ">"]
-        want = sum(math.log(p(a, b)) for a, b in zip(s, s[1:]))
-        assert abs(r["_logp"] - want) <= 1e-9 * abs(want), r
+    return lambda words: sum(math.log(p(a, b)) for s in [["<", *words, ">"]] for a, b in zip(s, s[1:]))
+
+
+def plain_runs(texts):
+    """log p of what each word is to the one before."""
+    states = lambda t: "".join("=" if a == b and any(map(str.isalpha, a)) else "." for a, b in zip(t.split(), t.split()[1:]))
+    grams = lambda t: [("\2\2\2" + states(t))[i : i + 4] for i in range(len(states(t)))]
+    counts = {4: Counter(g for t in texts for g in grams(t))}
+    for k in (3, 2, 1):
+        counts[k] = Counter(g[1:] for g in counts[k + 1])
+
+    def p(g):
+        if not g:
+            return 1 / (len(counts[1]) + 1)
+        c = counts[len(g)]
+        n = [sum(v == i for v in c.values()) for i in (1, 2, 3, 4)]
+        y = n[0] / (n[0] + 2 * n[1]) if n[0] + 2 * n[1] else 0.5
+        raw = [i + 1 - (i + 2) * y * n[i + 1] / n[i] if n[i] else 0.5 * (i + 1) for i in range(3)]
+        cut = lambda v: min(max(raw[min(v, 3) - 1], 0.05), min(v, 3) - 0.05)
+        own = [v for x, v in c.items() if x[:-1] == g[:-1]]
+        return p(g[1:]) if not own else ((max(c[g] - cut(c[g]), 0) if c[g] else 0) + sum(map(cut, own)) * p(g[1:])) / sum(own)
+
+    return lambda t: sum(math.log(p(g)) for g in grams(t))
+
+
+def test_sums_match_plain_versions(spark):
+    docs, labels = frame(spark)
+    used = trained(docs, labels)
+    chars, pairs, runs = plain_model(used), plain_pairs(used), plain_runs(used)
+    for rows, hot in ((10**6, 10**6), (40, 3), (0, 0)):  # all n-grams in the workers' copy, some, none
+        for (_, lang, text), r in sums(docs, labels, table_rows=rows, hot_pairs=hot).items():
+            n, words = r["copies"], text.split()
+            if lang != "en":
+                assert r["char"] is None and r["word"] is None and r["run"] is None
+                continue
+            for got, want in ((r["char"], chars(in_units(text))), (r["word"], pairs(words)), (r["run"], runs(text))):
+                assert abs(got / n - want) <= 1e-9 * max(1, abs(want)), r
+            assert (r["chars"], r["words"], r["runs"]) == (n * (len(in_units(text)) + 1), n * (len(words) + 1), n * max(len(words) - 1, 0))
+
+
+def test_unknown_words_share_a_chance(spark):
+    from privmine.llm.lm_words import hash_of
+
+    docs, labels = frame(spark)
+    used = trained(docs, labels)
+    words = Counter(w for t in used for w in t.split())
+    # a vocabulary of four words: the others are one word, and share its chance evenly
+    few = sorted(words, key=lambda w: (-words[w], hash_of(w)))[:4]
+    known = lambda t: [w if w in few else "?" for w in t.split()]
+    score = plain_pairs([" ".join(known(t)) for t in used])
+    for (_, lang, text), r in sums(docs, labels, vocabulary=4).items():
+        if lang == "en":
+            want = score(known(text)) - known(text).count("?") * math.log(len(words) - 4 + 1)
+            assert abs(r["word"] / r["copies"] - want) <= 1e-9 * abs(want), r
+
+
+def test_counts_grow_with_the_text(spark):
+    """What the model of words gathers has no bound but the text."""
+    from privmine.llm import lm_words
+
+    docs = spark.createDataFrame([("en", " ".join(f"w{(i * j) % 997}" for j in range(200))) for i in range(1, 81)], "lang string, text string")
+    sizes = [sum(len(lm_words.unpack(bytes(r["keys"]))) for r in lm_words.count_shards(some, lm_words.vocabulary(some)[0], 4).where("kind = 0").collect()) for some in (docs.limit(20), docs)]
+    assert sizes[1] > 3 * sizes[0]
+
+
+def test_packed_numbers_come_back():
+    import numpy as np
+
+    from privmine.llm.lm_words import pack, pack_counts, unpack, unpack_counts
+
+    keys = np.array([0, 1, 70_000, 2**32 - 1], np.uint32)
+    assert unpack(pack(keys)).tolist() == keys.tolist() and unpack_counts(pack_counts(keys)).tolist() == keys.tolist()
+    assert len(unpack(pack(keys[:0]))) == 0
 
 
 def test_each_kind_of_bad_document(spark):
