@@ -64,7 +64,7 @@ def units(texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
     whole = np.ones(len(codes), bool)
     for k in range(1, ORDER):  # windows that reach over into the next text
         whole[starts + sizes - k] = False
-    return grams[whole[: len(grams)]].view(np.int64), sizes - (ORDER - 1)
+    return grams[whole[: len(grams)]], sizes - (ORDER - 1)
 
 
 @dataclass(frozen=True)
@@ -124,7 +124,7 @@ def counted(docs: DataFrame, kind: Grams = CHARS) -> DataFrame:
             grams, n = summed(*own)
             for at in range(0, len(grams), 50_000):
                 m = len(grams[at : at + 50_000])
-                yield pa.RecordBatch.from_arrays([pa.array([lang] * m, pa.string()), pa.array(grams[at : at + 50_000]), pa.array(n[at : at + 50_000])], names=["lang", "gram", "n"])
+                yield pa.RecordBatch.from_arrays([pa.array([lang] * m, pa.string()), pa.array(grams[at : at + 50_000].view(np.int64)), pa.array(n[at : at + 50_000])], names=["lang", "gram", "n"])
 
     rows = docs.select(language(), "text").mapInArrow(tidy(run), "lang string, gram long, n long")
     return rows.groupBy("lang", "gram").agg(F.sum("n").alias("n"))
@@ -180,11 +180,11 @@ class Model:
 
 
 class Lookup:
-    """Log-probabilities by n-gram, open addressing in numpy."""
+    """Values by n-gram, open addressing in numpy."""
 
     def __init__(self, grams: np.ndarray, values: np.ndarray):
-        self.bits = max(4, int(np.ceil(np.log2(max(1, len(grams)) * 2.5))))
-        self.keys, self.used = np.zeros(1 << self.bits, np.int64), np.zeros(1 << self.bits, bool)
+        self.bits = max(4, int(np.ceil(np.log2(max(1, len(grams)) * 2))))
+        self.keys, self.used = np.zeros(1 << self.bits, grams.dtype), np.zeros(1 << self.bits, bool)
         self.values = np.zeros(1 << self.bits, np.float64)
         slot, left = self.slot(grams), np.arange(len(grams))
         while len(left):
@@ -199,23 +199,68 @@ class Lookup:
             slot[left] = np.where(self.used[slot[left]] & (self.keys[slot[left]] != grams[left]), (slot[left] + 1) & ((1 << self.bits) - 1), slot[left])
 
     def slot(self, grams: np.ndarray) -> np.ndarray:
-        return ((grams.view(np.uint64) * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(64 - self.bits)).astype(np.int64)
+        wide = grams.view(np.uint64) if grams.dtype == np.int64 else grams.astype(np.uint64)
+        return ((wide * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(64 - self.bits)).astype(np.int64)
 
-    def get(self, grams: np.ndarray) -> np.ndarray:
-        """The values, 0 for what is not in the table."""
+    def get(self, grams: np.ndarray, absent: float = np.nan) -> np.ndarray:
+        """The values, ``absent`` for what is not in the table."""
         slot = self.slot(grams)
         out = self.values[slot]
         wrong = np.flatnonzero((self.keys[slot] != grams) | ~self.used[slot])
         while len(wrong):
-            absent = ~self.used[slot[wrong]]
-            out[wrong[absent]] = 0.0
-            wrong = wrong[~absent]
+            gone = ~self.used[slot[wrong]]
+            out[wrong[gone]] = absent
+            wrong = wrong[~gone]
             slot[wrong] = (slot[wrong] + 1) & ((1 << self.bits) - 1)
             out[wrong] = self.values[slot[wrong]]
             wrong = wrong[(self.keys[slot[wrong]] != grams[wrong]) | ~self.used[slot[wrong]]]
         return out
 
 
+class Characters:
+    """A whole model of 4-grams of one language, small enough to be in every worker."""
+
+    def __init__(self, grams: np.ndarray, counts: np.ndarray):
+        """``grams`` of the highest order, ascending, as unsigned numbers, with their counts."""
+        levels = []
+        for order in range(ORDER, 0, -1):
+            cuts = np.array(discount([(counts == k).sum() for k in (1, 2, 3, 4)]))
+            taken = cuts[np.minimum(counts, 3) - 1]
+            context, at = np.unique(grams >> np.uint64(16), return_inverse=True)
+            total = np.bincount(at, counts)
+            levels.append((order, grams, np.maximum(counts - taken, 0) / total[at], context, np.bincount(at, taken) / total))
+            if order > 1:
+                grams, counts = np.unique(grams & np.uint64((1 << (16 * (order - 1))) - 1), return_counts=True)
+        self.chances, self.left = {}, {}
+        for order, own, share, context, left in reversed(levels):
+            if order == 1:
+                self.least = left[0] / (len(own) + 1)  # of a unit that was never seen
+                self.chances[1] = Lookup(own, share + self.least)
+                continue
+            self.left[order] = Lookup(context, left)
+            lower = self.chance(own & np.uint64((1 << (16 * (order - 1))) - 1), order - 1)
+            self.chances[order] = Lookup(own, share + left[np.searchsorted(context, own >> np.uint64(16))] * lower)
+        self.top = Lookup(levels[0][1], np.log(self.chance(levels[0][1], ORDER)))
+
+    def chance(self, grams: np.ndarray, order: int) -> np.ndarray:
+        out = self.chances[order].get(grams)
+        new = np.flatnonzero(np.isnan(out))
+        if order == 1:
+            out[new] = self.least
+        elif len(new):
+            left = self.left[order].get(grams[new] >> np.uint64(16), 1.0)
+            out[new] = left * self.chance(grams[new] & np.uint64((1 << (16 * (order - 1))) - 1), order - 1)
+        return out
+
+    def log_chances(self, grams: np.ndarray) -> np.ndarray:
+        out = self.top.get(grams)
+        new = np.flatnonzero(np.isnan(out))
+        if len(new):
+            distinct, at = np.unique(grams[new], return_inverse=True)
+            out[new] = np.log(self.chance(distinct, ORDER))[at]
+        return out
+
+
 def trusted(docs: DataFrame, labels: DataFrame) -> DataFrame:
     """The documents that are labelled good."""
     good = labels.where("quality = 1 and doc_id is not null").select("doc_id").distinct()
@@ -250,16 +295,18 @@ class Likelihood:
         self.find_words(known.select(language(), "text"), hot_pairs, vocabulary)
 
     def find_characters(self, known: DataFrame, table_rows: int) -> None:
-        asked = cut_lineage(counted(self.docs))
-        self.found = Model(counted(known)).log_probabilities(asked.select("lang", "gram")).join(asked, ["lang", "gram"])
-        self.found = cut_lineage(self.found.select("lang", "gram", "logp", "n"))
-        copy = self.found
-        self.fits = self.found.limit(table_rows + 1).count() <= table_rows
-        if not self.fits:
-            copy = self.found.orderBy(F.desc("n"), "lang", "gram").limit(table_rows)
-        got = copy.select("lang", "gram", "logp").toArrow()
+        counts = cut_lineage(counted(known))
+        self.fits = counts.limit(table_rows + 1).count() <= table_rows
+        self.model = None if self.fits else Model(counts)
+        if self.fits:
+            copy = counts.withColumn("value", F.col("n").cast("double"))
+        else:  # the most frequent ones with what they come to, the others by a join
+            copy = self.model.log_probabilities(counts.orderBy(F.desc("n"), "lang", "gram").limit(table_rows).select("lang", "gram")).withColumnRenamed("logp", "value")
+        got = copy.select("lang", "gram", "value").toArrow()
         langs = np.array(got.column("lang").to_pylist(), object)
-        grams, values = got.column("gram").to_numpy(), got.column("logp").to_numpy()
+        grams, values = got.column("gram").to_numpy().view(np.uint64), got.column("value").to_numpy()
+        order = np.argsort(grams)
+        langs, grams, values = langs[order], grams[order], values[order]
         self.chars = {lang: (grams[langs == lang], values[langs == lang]) for lang in set(langs)}
 
     def find_words(self, known: DataFrame, hot_pairs: int, vocabulary: int) -> None:
@@ -295,7 +342,7 @@ class Likelihood:
         from pyspark.sql.types import StructType
 
         arrow = to_arrow_schema(StructType.fromDDL(schema))
-        chars, places, hot, languages, runs, unknown, n_shards = self.chars, self.places, self.hot, self.languages, self.runs, self.unknown, self.n_shards
+        chars, places, hot, languages, runs, unknown, n_shards, fits = self.chars, self.places, self.hot, self.languages, self.runs, self.unknown, self.n_shards, self.fits
 
         def frame(n: int, **columns) -> pa.RecordBatch:
             return pa.RecordBatch.from_arrays([columns[f.name].cast(f.type) if f.name in columns else pa.nulls(n, f.type) for f in arrow], schema=arrow)
@@ -324,8 +371,10 @@ class Likelihood:
                 yield frame(n, kind=pa.array([1] * n), **part)
 
         def run(batches):
-            lookups = {lang: Lookup(g, v) for lang, (g, v) in chars.items()}
-            words, waiting, held = lm_words.Words(places), [], 0
+            whole = {lang: Characters(g, v.astype(np.int64)) for lang, (g, v) in chars.items()} if fits else {}
+            some = {} if fits else {lang: Lookup(g, v) for lang, (g, v) in chars.items()}
+            frequent = {lang: Lookup(*table) for lang, table in hot.items()}
+            waiting, held = [], 0
             for part in slices(batches):
                 langs, texts = part.column(0).to_pylist(), part.column(1).to_pylist()
                 firsts, seconds = part.column(2).to_numpy(), part.column(3).to_numpy()
@@ -336,19 +385,19 @@ class Likelihood:
                     if lang not in languages:
                         continue
                     grams, count = units(own)
-                    values = lookups[lang].get(grams) if lang in lookups else np.zeros(len(grams))
+                    values = whole[lang].log_chances(grams) if fits else some[lang].get(grams, 0.0) if lang in some else np.zeros(len(grams))
                     sums["char"][at], sizes["char"][at] = added(values, count), count
-                    got = lm_words.read(own, words)
+                    got = lm_words.read(own, places)
                     sizes["word"][at], sizes["run"][at] = got.n_pairs, got.n_runs
                     if lang in runs:
                         sums["run"][at] = added(runs[lang][got.runs], got.n_runs)
-                    value, cold = chances(got.pairs, languages[lang], hot.get(lang))
+                    value, cold = chances(got.pairs, languages[lang], frequent.get(lang))
                     value = value - unknown * ((got.pairs & np.uint32(0xFFFF)) == lm_words.UNKNOWN)
                     sums["word"][at] = added(value, got.n_pairs)
                     asked = np.add.reduceat(cold, np.cumsum(got.n_pairs) - got.n_pairs).astype(np.int64)
-                    some = np.flatnonzero(asked)
-                    if len(some):
-                        waiting.append((lang, firsts[at[some]], seconds[at[some]], asked[some], got.pairs[cold > 0]))
+                    asks_any = np.flatnonzero(asked)
+                    if len(asks_any):
+                        waiting.append((lang, firsts[at[asks_any]], seconds[at[asks_any]], asked[asks_any], got.pairs[cold > 0]))
                         held += int(asked.sum())
                 yield frame(n, shard=part.column(5), kind=pa.array([2] * n), lang=part.column(0), first=part.column(2), second=part.column(3), doc_id=part.column(4), copies=pa.array([1] * n),
                             **{k: pa.array(v, mask=np.isnan(v)) for k, v in sums.items()}, **{f"{k}s": pa.array(v) for k, v in sizes.items()})
@@ -418,10 +467,11 @@ class Likelihood:
                 row, grams = row[order], grams[order]
                 new = np.flatnonzero(np.concatenate([[True], (row[1:] != row[:-1]) | (grams[1:] != grams[:-1])])) if len(row) else np.zeros(0, np.int64)
                 who = pa.array(row[new])
-                yield pa.RecordBatch.from_arrays([part.column(2).take(who), part.column(3).take(who), part.column(0).take(who), pa.array(grams[new]), pa.array(np.diff(np.append(new, len(row))))], names=["first", "second", "lang", "gram", "n"])
+                yield pa.RecordBatch.from_arrays([part.column(2).take(who), part.column(3).take(who), part.column(0).take(who), pa.array(grams[new].view(np.int64)), pa.array(np.diff(np.append(new, len(row))))], names=["first", "second", "lang", "gram", "n"])
 
-        own = docs.select("lang", "text", "first", "second").mapInArrow(tidy(run), "first long, second long, lang string, gram long, n long")
-        return own.join(self.found.select("lang", "gram", "logp"), ["lang", "gram"]).groupBy("first", "second").agg(F.sum(F.col("n") * F.col("logp")).alias("char"))
+        own = cut_lineage(docs.select("lang", "text", "first", "second").mapInArrow(tidy(run), "first long, second long, lang string, gram long, n long"))
+        found = self.model.log_probabilities(own.select("lang", "gram").distinct())
+        return own.join(found, ["lang", "gram"]).groupBy("first", "second").agg(F.sum(F.col("n") * F.col("logp")).alias("char"))
 
 
 def added(values: np.ndarray, sizes: np.ndarray) -> np.ndarray:
@@ -429,16 +479,14 @@ def added(values: np.ndarray, sizes: np.ndarray) -> np.ndarray:
     return np.bincount(np.repeat(np.arange(len(sizes)), sizes), values, len(sizes))
 
 
-def chances(pairs: np.ndarray, language: lm_words.Language, hot: tuple[np.ndarray, np.ndarray] | None) -> tuple[np.ndarray, np.ndarray]:
+def chances(pairs: np.ndarray, language: lm_words.Language, hot: Lookup | None) -> tuple[np.ndarray, np.ndarray]:
     """log p of pairs as far as the copy knows them, and whether it does not (1) or does (0); those count as never seen."""
-    out = language.unseen(pairs)
-    cold = np.ones(len(pairs), np.int64)
-    if hot is not None:
-        at = np.minimum(np.searchsorted(hot[0], pairs), len(hot[0]) - 1)
-        there = hot[0][at] == pairs
-        out[there] = hot[1][at[there]]
-        cold[there] = 0
-    return out, cold
+    if hot is None:
+        return language.unseen(pairs), np.ones(len(pairs), np.int64)
+    out = hot.get(pairs)
+    cold = np.isnan(out)
+    out[cold] = language.unseen(pairs[cold])
+    return out, cold.astype(np.int64)
 
 
 #: Name, prior, whether the limit is one of drawn surprise (a few words are no measure of pairs or runs), margin.

@@ -9,15 +9,14 @@ is packed into few rows, sorted and compressed, so that a pair travels in about
 from __future__ import annotations
 
 import zlib
-from array import array
 from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass
-from itertools import chain
+from itertools import chain, islice, repeat
+from operator import eq
 
 import numpy as np
 import pyarrow as pa
-import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -27,8 +26,6 @@ from privmine.session import cut_lineage
 #: Words that are told apart; 16 bits a word leave room for 65,533.
 VOCABULARY = 65_000
 UNKNOWN, START, END, FIRST = 0, 1, 2, 3
-#: Words that a worker remembers; beyond it it starts anew.
-CACHE_WORDS = 300_000
 #: Pairs that a task holds before it packs them.
 HELD_PAIRS = 2_000_000
 #: What a word is to the one before: another one, the same, or there is none before.
@@ -36,29 +33,6 @@ ANOTHER, SAME, NONE = 0, 1, 2
 RUN_WIDTH = 4
 
 
-def hash_of(word: str) -> int:
-    return xxhash.xxh3_64_intdigest(word.encode("utf-8", "surrogatepass")) - (1 << 63)
-
-
-class Words(dict):
-    """Numbers of words in order of appearance; ``place`` in the vocabulary and ``spelled`` (has letters) of each."""
-
-    def __init__(self, places: dict[int, int]):
-        super().__init__()
-        self.places = places
-        self.restart()
-
-    def restart(self) -> None:
-        self.clear()
-        self.place, self.spelled = array("H"), array("b")
-
-    def __missing__(self, word: str) -> int:
-        self[word] = out = len(self)
-        self.place.append(self.places.get(hash_of(word), UNKNOWN))
-        self.spelled.append(any(map(str.isalpha, word)))
-        return out
-
-
 @dataclass
 class Read:
     """Texts as numbers: pairs with START and END (words + 1 a text), and run states (words - 1 a text)."""
@@ -69,43 +43,42 @@ class Read:
     n_runs: np.ndarray
 
 
-def read(texts: list[str], words: Words) -> Read:
-    if len(words) > CACHE_WORDS:
-        words.restart()
+def read(texts: list[str], places: dict[str, int]) -> Read:
     split = [t.split() for t in texts]
     sizes = np.fromiter(map(len, split), np.int64, len(split))
-    flat = np.fromiter(map(words.__getitem__, chain.from_iterable(split)), np.int64, int(sizes.sum()))
+    flat = list(chain.from_iterable(split))
     ends = np.cumsum(sizes + 2)
     inner = np.ones(int(ends[-1]) if len(ends) else 0, bool)
     inner[ends - 1] = inner[ends - sizes - 2] = False
     row = np.full(len(inner), END, np.uint32)
     row[ends - sizes - 2] = START
-    row[inner] = np.array(words.place, np.uint32)[flat]
+    row[inner] = np.fromiter(map(places.get, flat, repeat(UNKNOWN)), np.uint32, len(flat))
     whole = np.ones(len(row), bool)
     whole[ends - 1] = False  # pairs that reach over into the next text
     pairs = ((row[:-1] << np.uint32(16)) | row[1:])[whole[:-1]] if len(row) else row
     at = np.arange(len(flat)) - np.repeat(np.cumsum(sizes) - sizes, sizes)
     state = np.zeros(len(flat), np.int64)
-    state[1:] = (flat[1:] == flat[:-1]) & (np.array(words.spelled, bool)[flat[1:]] if len(flat) else False)
+    state[1:] = np.fromiter(map(eq, flat, islice(flat, 1, None)), bool, max(len(flat) - 1, 0))
+    for k in np.flatnonzero(state):  # marks and numbers in a row are no repeated word
+        state[k] = any(map(str.isalpha, flat[k]))
     state[at == 0] = NONE
     runs = state.copy()
     for back in range(1, RUN_WIDTH):
         before = np.full(len(flat), NONE)
-        before[back:] = state[: len(flat) - back] if back < len(flat) else before[back:]
+        before[back:] = state[: max(len(flat) - back, 0)]
         before[at <= back] = NONE
         runs += before * 3**back
     return Read(pairs, sizes + 1, runs[at > 0], np.maximum(sizes - 1, 0))
 
 
-def vocabulary(texts: DataFrame, size: int = VOCABULARY) -> tuple[dict[int, int], int]:
-    """Hash of each of the ``size`` most frequent words to its number, and how many words are left out."""
+def vocabulary(texts: DataFrame, size: int = VOCABULARY) -> tuple[dict[str, int], int]:
+    """The ``size`` most frequent words with their numbers, and how many words are left out."""
 
     def run(batches):
         counts: Counter = Counter()
 
         def out():
-            keys = list(counts)
-            yield pa.RecordBatch.from_arrays([pa.array(map(hash_of, keys), pa.int64()), pa.array([counts[k] for k in keys], pa.int64())], names=["word", "n"])
+            yield pa.RecordBatch.from_arrays([pa.array(counts.keys(), pa.string()), pa.array(counts.values(), pa.int64())], names=["word", "n"])
             counts.clear()
 
         for part in slices(batches):
@@ -115,7 +88,7 @@ def vocabulary(texts: DataFrame, size: int = VOCABULARY) -> tuple[dict[int, int]
                 yield from out()
         yield from out()
 
-    counted = cut_lineage(texts.select("text").mapInArrow(tidy(run), "word long, n long").groupBy("word").agg(F.sum("n").alias("n")))
+    counted = cut_lineage(texts.select("text").mapInArrow(tidy(run), "word string, n long").groupBy("word").agg(F.sum("n").alias("n")))
     best = counted.orderBy(F.desc("n"), "word").limit(size).toArrow().column("word").to_pylist()
     total = counted.count() if len(best) == size else len(best)
     return {word: FIRST + k for k, word in enumerate(best)}, total - len(best)
@@ -168,11 +141,11 @@ def by_language(langs: list[str]) -> Iterator[tuple[str, list[int]]]:
     yield from places.items()
 
 
-def count_shards(texts: DataFrame, places: dict[int, int], n_shards: int) -> DataFrame:
+def count_shards(texts: DataFrame, places: dict[str, int], n_shards: int) -> DataFrame:
     """Packed counts of (lang, text), one row for each kind, language and shard."""
 
     def tasks(batches):
-        words, held = Words(places), {}
+        held: dict[tuple[int, str], tuple[list, list]] = {}
 
         def put(kind, lang, keys):
             own = held.setdefault((kind, lang), ([], []))
@@ -194,7 +167,7 @@ def count_shards(texts: DataFrame, places: dict[int, int], n_shards: int) -> Dat
         for part in slices(batches):
             langs, own = part.column(0).to_pylist(), part.column(1).to_pylist()
             for lang, at in by_language(langs):
-                got = read([own[i] or "" for i in at], words)
+                got = read([own[i] or "" for i in at], places)
                 put(PAIRS, lang, got.pairs)
                 put(RUNS, lang, got.runs)
                 size += len(got.pairs)

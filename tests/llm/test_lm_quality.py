@@ -157,13 +157,11 @@ def test_sums_match_plain_versions(spark):
 
 
 def test_unknown_words_share_a_chance(spark):
-    from privmine.llm.lm_words import hash_of
-
     docs, labels = frame(spark)
     used = trained(docs, labels)
     words = Counter(w for t in used for w in t.split())
     # a vocabulary of four words: the others are one word, and share its chance evenly
-    few = sorted(words, key=lambda w: (-words[w], hash_of(w)))[:4]
+    few = sorted(words, key=lambda w: (-words[w], w))[:4]
     known = lambda t: [w if w in few else "?" for w in t.split()]
     score = plain_pairs([" ".join(known(t)) for t in used])
     for (_, lang, text), r in sums(docs, labels, vocabulary=4).items():
