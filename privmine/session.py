@@ -2,8 +2,14 @@
 
 from __future__ import annotations
 
+import atexit
 import os
+import re
+import shutil
 import tempfile
+import uuid
+from collections.abc import Iterator
+from contextlib import contextmanager
 
 from pyspark.sql import DataFrame, SparkSession
 
@@ -27,17 +33,38 @@ def prepare(spark: SparkSession) -> SparkSession:
     if spark.conf.get(BATCH_SETTING) == "10000":  # Spark's default: nobody chose it
         spark.conf.set(BATCH_SETTING, BATCH_ROWS)
     if context.getCheckpointDir() is None:
-        named = spark.conf.get("spark.checkpoint.dir", None)
-        context.setCheckpointDir(named or tempfile.mkdtemp(prefix="checkpoint-"))
+        context.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or local_folder(context.master))
     return spark
 
 
+def local_folder(master: str) -> str:
+    """A folder of this machine, for sessions of one machine only; it goes when the process ends."""
+    if not re.fullmatch(r"local(\[.*\])?", master):
+        raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
+    path = tempfile.mkdtemp(prefix="checkpoint-")
+    atexit.register(shutil.rmtree, path, ignore_errors=True)
+    return path
+
+
 def cut_lineage(df: DataFrame) -> DataFrame:
     """Write to the shared checkpoint folder and read from there on: survives lost executors."""
     prepare(df.sparkSession)
     return df.checkpoint(eager=True)
 
 
+@contextmanager
+def written(df: DataFrame) -> Iterator[DataFrame]:
+    """``df`` as a table in the checkpoint folder, which goes when the block ends: smaller than a checkpoint."""
+    spark = prepare(df.sparkSession)
+    path = f"{spark.sparkContext.getCheckpointDir()}/table-{uuid.uuid4().hex}"
+    df.write.parquet(path)
+    try:
+        yield spark.read.schema(df.schema).parquet(path)
+    finally:
+        folder = spark._jvm.org.apache.hadoop.fs.Path(path)
+        folder.getFileSystem(spark._jsc.hadoopConfiguration()).delete(folder, True)
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     prepare(spark)
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
