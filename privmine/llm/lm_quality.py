@@ -7,9 +7,10 @@ word are no rarer in words or characters than other text. Lower orders count dis
 every order has its own three discounts from its counts of counts.
 
 Scoring joins the n-grams of documents with the counts. What is frequent is in a copy of bounded size that
-every worker has (``TABLE_ROWS`` 4-grams, ``HOT_PAIRS`` pairs); all other n-grams travel packed to the shard
-of the counts that they belong to and come back as one sum a document and shard. Where a count is found does
-not change a sum but for the order of additions.
+every worker has (``TABLE_ROWS`` 4-grams, ``HOT_PAIRS`` pairs). A filter of ``FILTER_BYTES`` knows most of the
+pairs that trusted text has not. All other n-grams travel packed to the shard of the counts that they belong
+to, and what they add to a document comes back packed to the block of rows that they are from. Where a count
+is found does not change a sum but for the order of additions.
 
 A tenth of the trusted ids is kept out of the models. A document is rejected by a model if its mean surprise,
 drawn towards that of its language while the document is short, exceeds a quantile of those held-out
@@ -41,12 +42,15 @@ from privmine.session import cut_lineage, prepare, table
 ORDER = 4
 #: 4-grams of characters that workers hold a copy of (16 bytes each), and pairs of words (12 bytes each).
 TABLE_ROWS = 3_000_000
-HOT_PAIRS = 1_500_000
+HOT_PAIRS = 2_000_000
+FILTER_BYTES = 32_000_000
 #: Trusted ids, and keys of rejected rows, up to which they are broadcast.
 TRUSTED_ROWS = 4_000_000
 #: Trusted text (bytes) for which there is one shard of counts, and pairs that a task gathers before it sends them.
 SHARD_BYTES = 4_000_000
 ASKED_PAIRS = 500_000
+#: Rows of a block; a place in it takes 16 bits.
+BLOCK_ROWS = 20_000
 QUANTILE = 0.99
 #: Units of typical text that every document is taken to have besides its own.
 PRIOR_UNITS = 60
@@ -279,8 +283,43 @@ def row_keys() -> tuple[Column, Column]:
     return tuple(F.xxhash64(F.lit(k), F.col("doc_id").isNull(), "doc_id", F.col("lang").isNull(), "lang", F.coalesce("text", F.lit(""))) for k in (1, 2))
 
 
-RESULT = "copies long, char double, chars long, word double, words long, run double, runs long"
-ASKED = "shard int, kind int, keys binary, counts binary, firsts binary, seconds binary"
+RESULT = "first long, second long, lang string, char double, chars long, word double, words long, run double, runs long"
+
+
+#: Kinds of rows that meet in a shard, and then in a block: counts, pairs (later their gains), documents.
+MODEL, ASKED, DOCUMENT = 0, 1, 2
+
+
+def arrow_schema(ddl: str) -> pa.Schema:
+    from pyspark.sql.pandas.types import to_arrow_schema
+    from pyspark.sql.types import StructType
+
+    return to_arrow_schema(StructType.fromDDL(ddl))
+
+
+def completer(schema: str):
+    """Rows of a block in, gains first: documents with all that their pairs add."""
+    arrow = arrow_schema(schema)
+
+    def run(batches):
+        here, gains = None, np.zeros(1 << 16)
+        for batch in batches:
+            blocks, kinds = batch.column("block").to_numpy(), batch.column("kind").to_numpy()
+            place = batch.column("place").fill_null(0).to_numpy()
+            more = np.zeros(batch.num_rows)
+            for begin in np.flatnonzero(np.concatenate([[True], blocks[1:] != blocks[:-1]])):
+                end = begin + int(np.argmax(np.append(blocks[begin:] != blocks[begin], True)))
+                if blocks[begin] != here:
+                    here = blocks[begin]
+                    gains[:] = 0
+                for i in begin + np.flatnonzero(kinds[begin:end] == ASKED):
+                    gains[lm_words.unpack(batch.column("docs")[i].as_py())] += np.frombuffer(batch.column("gains")[i].as_py(), np.float64)
+                more[begin:end] = gains[place[begin:end]]
+            words = batch.column("word").to_numpy(zero_copy_only=False) + more
+            documents = pa.RecordBatch.from_arrays([pa.array(words, mask=np.isnan(words)) if f.name == "word" else batch.column(f.name).cast(f.type) for f in arrow], schema=arrow)
+            yield documents.filter(pa.array(kinds == DOCUMENT))
+
+    return run
 
 
 class Likelihood:
@@ -289,6 +328,8 @@ class Likelihood:
     def __init__(self, docs: DataFrame, labels: DataFrame, table_rows: int = TABLE_ROWS, hot_pairs: int = HOT_PAIRS, vocabulary: int = lm_words.VOCABULARY):
         prepare(docs.sparkSession)
         self.docs = docs.select("doc_id", "lang", "text")
+        if "Exchange" in docs._jdf.queryExecution().executedPlan().toString():
+            self.docs = cut_lineage(self.docs)  # a task that runs again must see the same rows in the same order
         self.labels = labels
         known = trusted(self.docs, labels).where(~held_out())
         self.find_characters(known, table_rows)
@@ -318,67 +359,77 @@ class Likelihood:
         self.languages = lm_words.languages(self.counts, lm_words.FIRST + len(self.places))
         self.unknown = float(np.log(unknown + 1))
         self.hot = {lang: (keys, self.languages[lang].seen(keys, n)) for lang, (keys, n) in lm_words.frequent(self.counts, hot_pairs).items()}
+        self.bits = lm_words.filter_bits(self.counts, self.n_shards, FILTER_BYTES)
         rows = self.counts.where(F.col("kind") == lm_words.RUNS).select("lang", "keys", "counts").collect()  # one a language
         self.runs = {lang: lm_words.run_chances(lm_words.unpack(bytes(k)), lm_words.unpack_counts(bytes(n))) for lang, k, n in rows}
 
     def sums(self) -> DataFrame:
-        """(first, second, doc_id, lang, ...): a row for each distinct row of the documents, with how many it stands for."""
+        """(doc_id, first, second, lang, ...): a row for each row of the documents."""
         docs = self.docs.select("doc_id", language(), F.coalesce("text", F.lit("")).alias("text"), *(k.alias(n) for k, n in zip(row_keys(), ("first", "second"))))
-        docs = docs.withColumn("home", F.pmod(F.xxhash64("doc_id", "first"), F.lit(self.n_shards)).cast("int"))
-        kind = docs.schema["doc_id"].dataType.simpleString()
-        schema = f"{ASKED}, lang string, first long, second long, doc_id {kind}, {RESULT}"
-        asks = docs.select("lang", "text", "first", "second", "doc_id", "home").mapInArrow(tidy(self.scorer(schema)), schema)
-        model = self.counts.where(F.col("kind") == lm_words.PAIRS).select("shard", "kind", "keys", "counts", "lang")
-        every = asks.unionByName(model, allowMissingColumns=True)
-        dealt = every.repartition(self.n_shards, "shard").sortWithinPartitions("shard", "kind")
-        answers = dealt.mapInArrow(tidy(self.answerer(kind)), f"first long, second long, doc_id {kind}, lang string, {RESULT}")
-        if not self.fits:
-            answers = answers.unionByName(self.rare_characters(docs), allowMissingColumns=True)
-        total = [F.sum(c).alias(c) for c in ("copies", "char", "chars", "word", "words", "run", "runs")]
-        return answers.groupBy("first", "second").agg(F.max("doc_id").alias("doc_id"), F.max("lang").alias("lang"), *total)
+        rows = docs.select("lang", "text", "first", "second", "doc_id", F.pmod(F.xxhash64("doc_id", "first"), F.lit(self.n_shards)).cast("int").alias("shard"))
+        own = f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, {RESULT}"
+        sent = f"shard int, kind int, block long, place int, keys binary, docs binary, counts binary, {own}"
+        asks = rows.mapInArrow(tidy(self.scorer(sent)), sent)
+        model = self.counts.where(F.col("kind") == lm_words.PAIRS).select("shard", F.lit(MODEL).alias("kind"), "lang", "keys", "counts")
+        dealt = asks.unionByName(model, allowMissingColumns=True).repartition(self.n_shards, "shard").sortWithinPartitions("shard", "kind")
+        back = f"block long, kind int, place int, docs binary, gains binary, {own}"
+        answers = dealt.mapInArrow(tidy(self.answerer(back)), back)
+        home = answers.repartition(self.n_shards, "block").sortWithinPartitions("block", "kind")
+        out = home.mapInArrow(tidy(completer(own)), own)
+        if self.fits:
+            return out
+        rare = self.rare_characters(docs.dropDuplicates(["first", "second"])).withColumnRenamed("char", "rare")
+        return out.join(rare, ["first", "second"], "left").withColumn("char", F.col("char") + F.coalesce("rare", F.lit(0.0))).drop("rare")
 
     def scorer(self, schema: str):
-        from pyspark.sql.pandas.types import to_arrow_schema
-        from pyspark.sql.types import StructType
-
-        arrow = to_arrow_schema(StructType.fromDDL(schema))
-        chars, places, hot, languages, runs, unknown, n_shards, fits = self.chars, self.places, self.hot, self.languages, self.runs, self.unknown, self.n_shards, self.fits
+        """Rows of documents in; the same with what the copies know, and the pairs that are to be looked up."""
+        arrow = arrow_schema(schema)
+        chars, places, hot, languages, runs, unknown, bits, fits = self.chars, self.places, self.hot, self.languages, self.runs, self.unknown, self.bits, self.fits
 
         def frame(n: int, **columns) -> pa.RecordBatch:
             return pa.RecordBatch.from_arrays([columns[f.name].cast(f.type) if f.name in columns else pa.nulls(n, f.type) for f in arrow], schema=arrow)
 
-        def asks(waiting: list[tuple]):
-            """Pairs that are not in the copy, by shard of their counts."""
+        def asks(block: int, waiting: list[tuple]):
             by_lang: dict[str, list] = {}
             for lang, *rest in waiting:
                 by_lang.setdefault(lang, []).append(rest)
             rows = []
             for lang, own in by_lang.items():
-                firsts, seconds, sizes, keys = (np.concatenate(x) for x in zip(*own))
-                doc = np.repeat(np.arange(len(sizes)), sizes)
-                shard = lm_words.shard_of(keys, n_shards)
-                order = np.argsort(shard, kind="stable")
-                cuts = np.searchsorted(shard[order], np.arange(n_shards + 1))
+                doc, keys = (np.concatenate(x) for x in zip(*own))
+                shard = lm_words.shard_of(keys, len(bits))
+                order = np.lexsort((keys, doc, shard))
+                cuts = np.searchsorted(shard[order], np.arange(len(bits) + 1))
                 for s in np.flatnonzero(np.diff(cuts)):
                     at = order[cuts[s] : cuts[s + 1]]
-                    begin = np.flatnonzero(np.concatenate([[True], doc[at][1:] != doc[at][:-1]]))
-                    who = doc[at][begin]
-                    rows.append((s, keys[at].tobytes(), np.diff(np.append(begin, len(at))).astype(np.uint32).tobytes(), firsts[who].tobytes(), seconds[who].tobytes(), lang))
+                    who, n = np.unique(doc[at], return_counts=True)
+                    rows.append((s, lm_words.pack_counts(keys[at]), lm_words.pack(who), lm_words.pack_counts(n), lang))
             for at in range(0, len(rows), 64):
-                names = ("shard", "keys", "counts", "firsts", "seconds", "lang")
-                part = {n: pa.array(list(c)) for n, c in zip(names, zip(*rows[at : at + 64]))}
+                part = {n: pa.array(list(c)) for n, c in zip(("shard", "keys", "docs", "counts", "lang"), zip(*rows[at : at + 64]))}
                 n = len(part["shard"])
-                yield frame(n, kind=pa.array([1] * n), **part)
+                yield frame(n, kind=pa.array([ASKED] * n), block=pa.array([block] * n), **part)
 
         def run(batches):
+            import xxhash
+            from pyspark import TaskContext
+
             whole = {lang: Characters(g, v.astype(np.int64)) for lang, (g, v) in chars.items()} if fits else {}
             some = {} if fits else {lang: Lookup(g, v) for lang, (g, v) in chars.items()}
             frequent = {lang: Lookup(*table) for lang, table in hot.items()}
-            waiting, held = [], 0
+            task, number = TaskContext.get().partitionId(), 0
+            waiting, rows, held, size = [], [], 0, 0
+
+            def out():
+                names = b"".join(r["first"].to_numpy().tobytes() + r["second"].to_numpy().tobytes() for r in rows)
+                block = xxhash.xxh3_64_intdigest(names + f"{task}/{number}".encode()) - (1 << 63)
+                at = 0
+                for r in rows:
+                    n = len(r["first"])
+                    yield frame(n, kind=pa.array([DOCUMENT] * n), block=pa.array([block] * n), place=pa.array(range(at, at + n)), **r)
+                    at += n
+                yield from asks(block, waiting)
+
             for part in slices(batches):
-                langs, texts = part.column(0).to_pylist(), part.column(1).to_pylist()
-                firsts, seconds = part.column(2).to_numpy(), part.column(3).to_numpy()
-                n = part.num_rows
+                langs, texts, n = part.column(0).to_pylist(), part.column(1).to_pylist(), part.num_rows
                 sums, sizes = {k: np.full(n, np.nan) for k in ("char", "word", "run")}, {k: np.zeros(n, np.int64) for k in ("char", "word", "run")}
                 for lang, at in places_by_language(langs):
                     own, at = [texts[i] for i in at], np.array(at)
@@ -391,60 +442,53 @@ class Likelihood:
                     sizes["word"][at], sizes["run"][at] = got.n_pairs, got.n_runs
                     if lang in runs:
                         sums["run"][at] = added(runs[lang][got.runs], got.n_runs)
-                    value, cold = chances(got.pairs, languages[lang], frequent.get(lang))
+                    value, cold = chances(got.pairs, languages[lang], frequent.get(lang), bits)
                     value = value - unknown * ((got.pairs & np.uint32(0xFFFF)) == lm_words.UNKNOWN)
                     sums["word"][at] = added(value, got.n_pairs)
-                    asked = np.add.reduceat(cold, np.cumsum(got.n_pairs) - got.n_pairs).astype(np.int64)
-                    asks_any = np.flatnonzero(asked)
-                    if len(asks_any):
-                        waiting.append((lang, firsts[at[asks_any]], seconds[at[asks_any]], asked[asks_any], got.pairs[cold > 0]))
-                        held += int(asked.sum())
-                yield frame(n, shard=part.column(5), kind=pa.array([2] * n), lang=part.column(0), first=part.column(2), second=part.column(3), doc_id=part.column(4), copies=pa.array([1] * n),
-                            **{k: pa.array(v, mask=np.isnan(v)) for k, v in sums.items()}, **{f"{k}s": pa.array(v) for k, v in sizes.items()})
-                if held > ASKED_PAIRS:
-                    yield from asks(waiting)
-                    waiting, held = [], 0
-            if waiting:
-                yield from asks(waiting)
+                    if len(cold):
+                        waiting.append((lang, size + np.repeat(at, got.n_pairs)[cold], got.pairs[cold]))
+                        held += len(cold)
+                rows.append({"shard": part.column(5), "lang": part.column(0), "first": part.column(2), "second": part.column(3), "doc_id": part.column(4)} | {k: pa.array(v, mask=np.isnan(v)) for k, v in sums.items()} | {f"{k}s": pa.array(v) for k, v in sizes.items()})
+                size += n
+                if held > ASKED_PAIRS or size > BLOCK_ROWS:
+                    yield from out()
+                    waiting, rows, held, size, number = [], [], 0, 0, number + 1
+            if rows:
+                yield from out()
 
         return run
 
-    def answerer(self, kind: str):
-        """Rows of a shard in, its counts first: what each document's pairs gain by having been seen."""
-        from pyspark.sql.pandas.types import to_arrow_schema
-        from pyspark.sql.types import StructType
-
-        languages = self.languages
-        arrow = to_arrow_schema(StructType.fromDDL(f"first long, second long, doc_id {kind}, lang string, {RESULT}"))
+    def answerer(self, schema: str):
+        """Rows of a shard in, its counts first: what pairs gain by having been seen, summed by document."""
+        languages, arrow = self.languages, arrow_schema(schema)
 
         def run(batches):
             here, known = None, {}
             for batch in batches:
                 kinds, shards = batch.column("kind").to_numpy(), batch.column("shard").to_numpy()
-                if (kinds == 2).any():
-                    own = batch.filter(pa.array(kinds == 2))
-                    yield pa.RecordBatch.from_arrays([own.column(f.name).cast(f.type) for f in arrow], schema=arrow)
-                for i in np.flatnonzero(kinds < 2):
+                if (kinds == DOCUMENT).any():
+                    own = batch.filter(pa.array(kinds == DOCUMENT))
+                    yield pa.RecordBatch.from_arrays([own.column(f.name).cast(f.type) if f.name != "gains" else pa.nulls(own.num_rows, f.type) for f in arrow], schema=arrow)
+                for i in np.flatnonzero(kinds != DOCUMENT):
                     if shards[i] != here:
                         here, known = shards[i], {}
                     lang, keys, counts = (batch.column(c)[i].as_py() for c in ("lang", "keys", "counts"))
-                    if kinds[i] == 0:
+                    if kinds[i] == MODEL:
                         known[lang] = lm_words.unpack(keys), lm_words.unpack_counts(counts)
                         continue
                     if lang not in known:
                         continue
-                    pairs, own = np.frombuffer(keys, np.uint32), languages[lang]
+                    pairs, own = lm_words.unpack_counts(keys).astype(np.uint32), languages[lang]
                     mine, n = known[lang]
                     at = np.minimum(np.searchsorted(mine, pairs), len(mine) - 1)
                     hit = np.flatnonzero(mine[at] == pairs)
                     gain = own.seen(pairs[hit], n[at[hit]]) - own.unseen(pairs[hit])
-                    sizes = np.frombuffer(counts, np.uint32).astype(np.int64)
+                    sizes = lm_words.unpack_counts(counts)
                     doc = np.repeat(np.arange(len(sizes)), sizes)[hit]
-                    sums, some = np.bincount(doc, gain, len(sizes)), np.unique(doc)
+                    some = np.unique(doc)
                     if len(some):
-                        first, second = (np.frombuffer(batch.column(c)[i].as_py(), np.int64)[some] for c in ("firsts", "seconds"))
-                        columns = {"first": pa.array(first), "second": pa.array(second), "word": pa.array(sums[some])}
-                        yield pa.RecordBatch.from_arrays([columns.get(f.name, pa.nulls(len(some), f.type)) for f in arrow], schema=arrow)
+                        row = {"block": batch.column("block")[i].as_py(), "kind": ASKED, "docs": lm_words.pack(lm_words.unpack(batch.column("docs")[i].as_py())[some]), "gains": np.bincount(doc, gain, len(sizes))[some].tobytes()}
+                        yield pa.RecordBatch.from_arrays([pa.array([row.get(f.name)], f.type) for f in arrow], schema=arrow)
 
         return run
 
@@ -479,14 +523,12 @@ def added(values: np.ndarray, sizes: np.ndarray) -> np.ndarray:
     return np.bincount(np.repeat(np.arange(len(sizes)), sizes), values, len(sizes))
 
 
-def chances(pairs: np.ndarray, language: lm_words.Language, hot: Lookup | None) -> tuple[np.ndarray, np.ndarray]:
-    """log p of pairs as far as the copy knows them, and whether it does not (1) or does (0); those count as never seen."""
-    if hot is None:
-        return language.unseen(pairs), np.ones(len(pairs), np.int64)
-    out = hot.get(pairs)
-    cold = np.isnan(out)
+def chances(pairs: np.ndarray, language: lm_words.Language, hot: Lookup | None, bits: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """log p of pairs as if those that the copy doesn't have were never seen, and which of them may have been."""
+    out = hot.get(pairs) if hot is not None else np.full(len(pairs), np.nan)
+    cold = np.flatnonzero(np.isnan(out))
     out[cold] = language.unseen(pairs[cold])
-    return out, cold.astype(np.int64)
+    return out, cold[lm_words.perhaps_counted(pairs[cold], bits)]
 
 
 #: Name, prior, whether the limit is one of drawn surprise (a few words are no measure of pairs or runs), margin.
@@ -496,8 +538,7 @@ MODELS = (("char", PRIOR_UNITS, False, 0.1), ("word", PRIOR_WORDS, True, 0.05),
 
 def judged(model: Likelihood, quantile: float = QUANTILE) -> DataFrame:
     """A row for each row of the documents: doc_id, lang, key, and the verdicts."""
-    each = [(F.col(c) / F.col("copies")).alias(c) for c, *_ in MODELS] + [(F.col(f"{c}s") / F.col("copies")).alias(f"{c}s") for c, *_ in MODELS]
-    scored = cut_lineage(model.sums().select("first", "second", "doc_id", "lang", "copies", *each))
+    scored = cut_lineage(model.sums())
     good = trusted(scored, model.labels).withColumn("held", held_out())
 
     def of(rows: list, name: str) -> Column:  # one row a language reached the driver
@@ -509,7 +550,6 @@ def judged(model: Likelihood, quantile: float = QUANTILE) -> DataFrame:
     measure = {c: drawn[c] if by_drawn else -F.col(c) / F.col(f"{c}s") for c, _, by_drawn, _ in MODELS}
     at = lambda x: F.percentile_approx(x, quantile, 10_000)
     high = good.groupBy("lang").agg(*[F.coalesce(at(F.when(F.col("held"), measure[c])), at(measure[c])).alias(c) for c, *_ in MODELS]).collect()
-    out = scored.withColumn("copy", F.explode(F.expr("sequence(1L, copies)")))
     # a row without words or units has the language's surprise
     surprise = {c: F.when(F.col(c).isNull(), of(usual, c)).otherwise(drawn[c]) for c, *_ in MODELS}
     limit = {c: of(high, c) * (1 + margin) for c, _, _, margin in MODELS}
@@ -517,7 +557,7 @@ def judged(model: Likelihood, quantile: float = QUANTILE) -> DataFrame:
     names = {"char": "", "word": "word_", "run": "run_"}
     shown = [x for c, *_ in MODELS for x in (surprise[c].alias(f"{names[c]}surprise"), limit[c].alias(f"{names[c]}limit"))]
     lang = F.when(F.col("lang") != NO_LANGUAGE, F.col("lang")).alias("lang")
-    return out.select("doc_id", lang, *shown, F.exp(surprise["char"]).alias("perplexity"), (keeps[0] & keeps[1] & keeps[2]).alias("kept"), "first", "second")
+    return scored.select("doc_id", lang, *shown, F.exp(surprise["char"]).alias("perplexity"), (keeps[0] & keeps[1] & keeps[2]).alias("kept"), "first", "second")
 
 
 def score_likely(docs: DataFrame, labels: DataFrame, quantile: float = QUANTILE, **options) -> DataFrame:

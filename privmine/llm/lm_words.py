@@ -21,7 +21,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from privmine.llm.common import slices, tidy
-from privmine.session import cut_lineage
+from privmine.session import written
 
 #: Words that are told apart; 16 bits a word leave room for 65,533.
 VOCABULARY = 65_000
@@ -88,9 +88,10 @@ def vocabulary(texts: DataFrame, size: int = VOCABULARY) -> tuple[dict[str, int]
                 yield from out()
         yield from out()
 
-    counted = cut_lineage(texts.select("text").mapInArrow(tidy(run), "word string, n long").groupBy("word").agg(F.sum("n").alias("n")))
-    best = counted.orderBy(F.desc("n"), "word").limit(size).toArrow().column("word").to_pylist()
-    total = counted.count() if len(best) == size else len(best)
+    rows = texts.select("text").mapInArrow(tidy(run), "word string, n long").groupBy("word").agg(F.sum("n").alias("n"))
+    with written(rows) as counted:
+        best = counted.orderBy(F.desc("n"), "word").limit(size).toArrow().column("word").to_pylist()
+        total = counted.count()
     return {word: FIRST + k for k, word in enumerate(best)}, total - len(best)
 
 
@@ -284,6 +285,49 @@ def languages(counts: DataFrame, n_words: int) -> dict[str, Language]:
     return out
 
 
+def filter_bits(counts: DataFrame, n_shards: int, size: int) -> np.ndarray:
+    """Two bits for each counted pair, of ``size`` bytes in all: most pairs that no trusted text has miss one of them.
+
+    A shard has a part of the bits to itself.
+    """
+    own = max(size // n_shards, 8)
+
+    def run(batches):
+        here, bits = None, None
+        for batch in batches:
+            for shard, k in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
+                if shard != here:
+                    if here is not None:
+                        yield pa.RecordBatch.from_arrays([pa.array([here], pa.int32()), pa.array([np.packbits(bits, bitorder="little").tobytes()], pa.binary())], names=["shard", "bits"])
+                    here, bits = shard, np.zeros(8 * own, bool)
+                for place in bit_places(unpack(k), 8 * own):
+                    bits[place] = True
+        if here is not None:
+            yield pa.RecordBatch.from_arrays([pa.array([here], pa.int32()), pa.array([np.packbits(bits, bitorder="little").tobytes()], pa.binary())], names=["shard", "bits"])
+
+    # a language's row of a shard adds its bits to those of the others
+    rows = counts.where(F.col("kind") == PAIRS).select("shard", "keys").mapInArrow(tidy(run), "shard int, bits binary").collect()
+    out = np.zeros((n_shards, own), np.uint8)
+    for shard, bits in rows:
+        out[shard] |= np.frombuffer(bytes(bits), np.uint8)
+    return out
+
+
+def bit_places(pairs: np.ndarray, n_bits: int) -> tuple[np.ndarray, np.ndarray]:
+    wide = pairs.astype(np.uint64) * np.uint64(0xD6E8FEB86659FD93)
+    wide ^= wide >> np.uint64(32)
+    wide *= np.uint64(0xD6E8FEB86659FD93)
+    return ((wide >> np.uint64(34)) % np.uint64(n_bits)).astype(np.int64), ((wide & np.uint64(0x3FFFFFFF)) % np.uint64(n_bits)).astype(np.int64)
+
+
+def perhaps_counted(pairs: np.ndarray, bits: np.ndarray) -> np.ndarray:
+    shard = shard_of(pairs, len(bits))
+    out = np.ones(len(pairs), bool)
+    for place in bit_places(pairs, 8 * bits.shape[1]):
+        out &= (bits[shard, place >> 3] >> (place & 7).astype(np.uint8) & 1).astype(bool)
+    return out
+
+
 def frequent(counts: DataFrame, most: int) -> dict[str, tuple[np.ndarray, np.ndarray]]:
     """Pairs and counts, by language, of the largest counts that ``most`` pairs at most have."""
 

@@ -60,14 +60,14 @@ def trained(docs, labels):
 
 
 def sums(docs, labels, **options):
-    """By id, language and text: what all copies of the row sum up to, and the row."""
+    """Each row's sums, with its text."""
     from privmine.llm.lm_quality import Likelihood, language, row_keys
 
     first, second = row_keys()
-    known = docs.select(first.alias("first"), second.alias("second"), "doc_id", language(), F.coalesce("text", F.lit("")).alias("text")).distinct().drop("doc_id", "lang")
+    known = docs.select(first.alias("first"), second.alias("second"), language(), F.coalesce("text", F.lit("")).alias("text")).distinct().drop("lang")
     out = Likelihood(docs, labels, **options).sums().join(known, ["first", "second"]).collect()
-    assert sum(r["copies"] for r in out) == docs.count()
-    return {(r["doc_id"], r["lang"], r["text"]): r for r in out}
+    assert len(out) == docs.count()
+    return out
 
 
 def test_verdicts(spark):
@@ -146,14 +146,14 @@ def test_sums_match_plain_versions(spark):
     used = trained(docs, labels)
     chars, pairs, runs = plain_model(used), plain_pairs(used), plain_runs(used)
     for rows, hot in ((10**6, 10**6), (40, 3), (0, 0)):  # all n-grams in the workers' copy, some, none
-        for (_, lang, text), r in sums(docs, labels, table_rows=rows, hot_pairs=hot).items():
-            n, words = r["copies"], text.split()
+        for r in sums(docs, labels, table_rows=rows, hot_pairs=hot):
+            lang, text, words = r["lang"], r["text"], r["text"].split()
             if lang != "en":
                 assert r["char"] is None and r["word"] is None and r["run"] is None
                 continue
             for got, want in ((r["char"], chars(in_units(text))), (r["word"], pairs(words)), (r["run"], runs(text))):
-                assert abs(got / n - want) <= 1e-9 * max(1, abs(want)), r
-            assert (r["chars"], r["words"], r["runs"]) == (n * (len(in_units(text)) + 1), n * (len(words) + 1), n * max(len(words) - 1, 0))
+                assert abs(got - want) <= 1e-9 * max(1, abs(want)), r
+            assert (r["chars"], r["words"], r["runs"]) == (len(in_units(text)) + 1, len(words) + 1, max(len(words) - 1, 0))
 
 
 def test_unknown_words_share_a_chance(spark):
@@ -164,10 +164,11 @@ def test_unknown_words_share_a_chance(spark):
     few = sorted(words, key=lambda w: (-words[w], w))[:4]
     known = lambda t: [w if w in few else "?" for w in t.split()]
     score = plain_pairs([" ".join(known(t)) for t in used])
-    for (_, lang, text), r in sums(docs, labels, vocabulary=4).items():
-        if lang == "en":
+    for r in sums(docs, labels, vocabulary=4):
+        text = r["text"]
+        if r["lang"] == "en":
             want = score(known(text)) - known(text).count("?") * math.log(len(words) - 4 + 1)
-            assert abs(r["word"] / r["copies"] - want) <= 1e-9 * abs(want), r
+            assert abs(r["word"] - want) <= 1e-9 * abs(want), r
 
 
 def test_counts_grow_with_the_text(spark):
