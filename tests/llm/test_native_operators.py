@@ -69,11 +69,11 @@ PII = [
 ]
 
 
-def surrogates(spark, texts, **more):
+def surrogates(spark, texts, key="test", **more):
     from privmine.llm.pii import pseudonymise
 
     df = spark.createDataFrame([(i, t, "x", "y") for i, t in enumerate(texts)], "doc_id long, text string, kind string, canon string")
-    out = pseudonymise(df, **more)
+    out = pseudonymise(df, key=key, **more)
     assert out.columns[:4] == df.columns
     return {r["doc_id"]: r["text"] for r in out.collect()}
 
@@ -90,7 +90,7 @@ def test_surrogates(spark):
     assert cards[0] == cards[1].replace("-", "") and re.fullmatch(r"(\d{4}-){3}\d{4}", cards[1])
     phones = re.findall(r"\+1[ -]\(?\d{3}\)?[ -]\d{3}-\d{4}", got[1])
     assert len(phones) == 2 and len({re.sub(r"\D", "", p) for p in phones}) == 1
-    name = re.search(r"Mr\. (\w+ (?:\w\. )?\w+)", got[2])[1]
+    name = re.search(r"Mr\. (\w+ [\w-]+) met", got[2])[1]
     assert name in got[6]
     assert re.search("Г-жа [А-Я][а-я]+ [А-ЯЁ][а-яё]+", got[2])
     assert got == surrogates(spark, PII) and got != surrogates(spark, PII, key="another")
@@ -105,6 +105,98 @@ def test_surrogates_stay_distinct(spark):
         assert not set(got.values()) & set(names)
 
 
+def plain_entities(text):
+    """(start, end, kind, canonical form) by another engine for regular expressions."""
+    import regex
+
+    from privmine.llm import pii
+
+    title = rf"^(?:{pii.TITLE_M}|{pii.TITLE_F}) "
+    kinds = (("email", "@"), ("name_m", rf"^(?:{pii.TITLE_M}) "), ("name_f", rf"^(?:{pii.TITLE_F}) "), ("iban", f"^(?:{pii.IBAN})$"), ("ssn", r"^\d{3}-\d{2}-\d{4}$"), ("ip", f"^(?:{pii.IPV4})$"), ("ip6", f"^(?:{pii.IPV6})$"), ("card", f"^(?:{pii.CARD})$"), ("phone", ""))
+    for m in regex.finditer(pii.ANY, text):
+        kind = next(k for k, p in kinds if regex.search(p, m[0]))
+        bare = regex.sub(title, "", m[0])
+        canon = {"email": m[0].lower(), "ip6": m[0].lower(), "ip": m[0], "iban": m[0].replace(" ", "")}.get(kind, bare.lower() if "name" in kind else regex.sub("[^0-9]", "", m[0]))
+        yield m.start(), m.end(), kind, canon
+
+
+def compare(texts, got):
+    """Gaps stay, entities get one surrogate each, of their kind, that no other has and that is no entity."""
+    made, real = {}, {(k, c) for t in texts.values() for _, _, k, c in plain_entities(t or "")}
+    for key, old in texts.items():
+        new, at = got[key], 0
+        own = list(plain_entities(old or ""))
+        if not own:
+            assert new == old
+            continue
+        ends = [0, *(e for _, e, _, _ in own)]
+        gaps = [old[e:s] for e, (s, _, _, _) in zip(ends, own)] + [old[ends[-1] :]]
+        assert new.startswith(gaps[0]) and new.endswith(gaps[-1])
+        pattern = "".join(re.escape(g) + "(.+?)" for g in gaps[:-1]) + re.escape(gaps[-1])
+        found = re.fullmatch(pattern, new, re.S)
+        assert found, (old, new)
+        for (start, end, kind, canon), word in zip(own, found.groups()):
+            del start, end, at
+            at = 0
+            bare = re.sub(r"[^\w@.:+-]", "", word.lower()) if kind != "name_m" and kind != "name_f" else word.lower().split(" ", 1)[1]
+            same = re.sub(r"\D", "", word) if kind in ("card", "phone", "ssn") else bare
+            made.setdefault((kind, canon), set()).add(same)
+    assert all(len(v) == 1 for v in made.values()), {k: v for k, v in made.items() if len(v) > 1}
+    shown = [(k[0], *v) for k, v in made.items()]
+    assert len(set(shown)) == len(shown) and not set(shown) & real
+    return made
+
+
+def test_surrogates_against_plain_python(spark):
+    from privmine.llm.pii import pseudonymise
+
+    more = ["Tél. 01 23 45 67 89 or +33 1 23 45 67 89", "card 3782 822463 10005.", "at 2001:db8:0:0:0:0:2:1 and fe80::1 now", "dead::beef std::vector"]
+    compare(dict(enumerate(more)), surrogates(spark, more))
+    assert surrogates(spark, more)[3] == more[3] and "822463" not in surrogates(spark, more)[1]
+    real = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
+    made = compare({r["doc_id"]: r["text"] for r in real.collect()}, {r["doc_id"]: r["text"] for r in pseudonymise(real, key="test").collect()})
+    assert len({k for k, _ in made}) >= 3
+
+
+def test_every_number_of_a_format_is_taken(spark, monkeypatch):
+    """All addresses of four digits occur: their surrogates need another format."""
+    from itertools import product
+
+    from privmine.llm import pii
+
+    monkeypatch.setattr(pii, "NARROW", 1)
+    texts = [" ".join(f"{a}.{b}.{c}.{d}" for c, d in product(range(1, 10), repeat=2)) for a, b in product(range(1, 10), repeat=2)]
+    got = surrogates(spark, texts)
+    words = [w for t in got.values() for w in t.split()]
+    assert len(words) == 9**4 == len(set(words)) and not set(words) & {w for t in texts for w in t.split()}
+
+
+def test_very_long_texts(spark):
+    """300 kB of dots, digests, addresses or letters: neither the stack nor quadratic time."""
+    import time
+
+    from privmine.llm.secrets import find_secrets
+
+    hashes = " ".join(hashlib.sha256(str(i).encode()).hexdigest() for i in range(5_000))
+    texts = ["x@" + "b." * 150_000 + "1 tail", hashes, " ".join(f"u{i}@h{i % 9}.org" for i in range(15_000)), "Ab3" * 100_000, "a" * 300_000, "." * 300_000, "password=" * 30_000, "1.2.3." * 50_000]
+    begun = time.time()
+    got = surrogates(spark, texts + texts[:1])
+    assert got[0] == texts[0] and got[4] == texts[4] and got[8] == texts[0] and got[2] != texts[2]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    spans = {r["doc_id"]: r["n"] for r in find_secrets(df).select("doc_id", F.size("secrets").alias("n")).collect()}
+    assert spans[1] == 5_000 and spans[3] == 1 and spans[5] == 0
+    assert time.time() - begun < 200
+
+
+def test_model_of_secrets_is_the_same_in_every_session(spark):
+    from privmine.functions import surface
+    from privmine.llm.secrets import ratios, samples
+
+    before = ratios(samples(spark))
+    surface.register(spark)
+    assert before == ratios(samples(spark))
+
+
 def test_luhn(spark):
     from privmine.llm.pii import luhn
 
