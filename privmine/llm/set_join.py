@@ -12,10 +12,12 @@ shingles. Steps:
    passage that thousands of documents share makes no long list. Lists travel packed, 16 bytes an entry.
 3. Connected candidates form clusters; a cluster's sets meet in one task, or by size class and then block
    by block if it has more than ``BLOCK`` sets, so no task gets an unbounded group.
-4. Within a cluster sets are numbered by size. Members of the posting lists of their shingles are
-   ascending sizes, so the part of a list that the size bound rules out is skipped by position. The
-   overlaps of a set with all others are derived from those of the set handled before it (its answers
-   less the postings of members it lacks, plus those of members it adds) whenever that reads fewer lists.
+4. Within a cluster sets are numbered by size, those of a size by their smallest hash, so that near copies
+   are neighbours. Members of the posting lists of their shingles are ascending numbers: of a list only the
+   part is read that lies behind the set itself and within the size bound, found by position. The overlaps of
+   a set with the others are derived from those of the set handled before it (its answers less the postings
+   of members it lacks, plus those of members it adds) whenever that reads fewer lists; the part of its
+   bound that the set before did not reach is read from its own lists.
 5. Only links that join two parts leave a task; links are counted, not listed.
 
 Null ids: the row stays, with no component and no links. Null and empty texts, or texts without words:
@@ -277,22 +279,31 @@ def take_ranges(starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
     return np.cumsum(steps)
 
 
-def linked(sets: list[np.ndarray], percent: int = PERCENT):
-    """For each set i that links with larger ones (or later ones of its size): i, and an array of those."""
+def linked(sets: list[np.ndarray], percent: int = PERCENT, read: list[int] | None = None):
+    """For each set i that links with larger ones (or later ones of its size): i, and an array of those.
+
+    ``read`` gets the number of list entries that each set reads.
+    """
     sizes = np.array([len(s) for s in sets])
-    by_size = np.argsort(sizes, kind="stable")
+    by_size = np.lexsort(([int(s[0]) if len(s) else 0 for s in sets], sizes))
     n = len(sets)
     owner = np.repeat(np.arange(n), sizes[by_size])
     members, number = np.unique(np.concatenate([sets[i] for i in by_size]), return_inverse=True)
     cuts = np.concatenate([[0], np.cumsum(sizes[by_size])])
     order = np.argsort(number, kind="stable")
-    posting, begin = owner[order], np.concatenate([[0], np.cumsum(np.bincount(number, minlength=len(members)))])
+    posting = owner[order]
+    places = number[order] * n + posting  # ascending: by list, then by owner
     size = sizes[by_size]
-    shared = np.diff(begin) > 1
-    anchor, base = np.zeros(0, np.int64), np.zeros(n, np.int64)
+    shared = np.bincount(number, minlength=len(members)) > 1
+    # base[j]: how many members set j shares with the anchor, for the numbers j up to ``reach``
+    anchor, base, reach = np.zeros(0, np.int64), np.zeros(n, np.int64), 0
 
-    def overlaps(which: np.ndarray) -> np.ndarray:
-        return np.bincount(posting[take_ranges(begin[which], begin[which + 1])], minlength=n)
+    def overlaps(which: np.ndarray, low: int, high: int) -> np.ndarray:
+        """How often each number from ``low`` to ``high`` is in the given lists; no other entry is touched."""
+        begin, end = np.searchsorted(places, which * n + low), np.searchsorted(places, which * n + high)
+        if read is not None:
+            read.append(int((end - begin).sum()))
+        return np.bincount(posting[take_ranges(begin, end)] - low, minlength=high - low)
 
     for i in range(n - 1):
         own = number[cuts[i] : cuts[i + 1]]
@@ -301,9 +312,13 @@ def linked(sets: list[np.ndarray], percent: int = PERCENT):
         if last <= i + 1 or not len(own):
             continue
         if last - i > 8:
-            more, less = np.setdiff1d(own, anchor, assume_unique=True), np.setdiff1d(anchor, own, assume_unique=True)
-            base = base + overlaps(more) - overlaps(less) if len(more) + len(less) < len(own) else overlaps(own)
-            anchor, common = own, base[i + 1 : last]
+            low, more, less = i + 1, np.setdiff1d(own, anchor, assume_unique=True), np.setdiff1d(anchor, own, assume_unique=True)
+            if low < reach and len(more) + len(less) < len(own):
+                base[low:reach] += overlaps(more, low, reach) - overlaps(less, low, reach)
+                low = reach
+            if low < last:
+                base[low:last] = overlaps(own, low, last)
+            anchor, reach, common = own, last, base[i + 1 : last]
         else:
             common = np.array([len(np.intersect1d(own, number[cuts[j] : cuts[j + 1]], assume_unique=True)) for j in range(i + 1, last)])
         hit = np.flatnonzero(100 * common >= percent * (size[i] + size[i + 1 : last] - common)) + i + 1

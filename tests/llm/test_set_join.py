@@ -123,3 +123,28 @@ def test_components(spark):
     found = {r["node"]: r["component"] for r in components(spark.createDataFrame(edges, "u long, v long")).collect()}
     assert found == {x: find(x) for x in {y for e in edges if e[0] != e[1] for y in e}}
     assert components(spark.createDataFrame([], "u long, v long")).count() == 0
+
+
+def test_lists_are_read_by_position_only():
+    """All pairs come out, and no more entries are read than lie behind a set and within its size bound."""
+    import numpy as np
+
+    from privmine.llm.set_join import linked
+
+    rng = np.random.default_rng(3)
+    base = np.sort(rng.choice(1 << 40, 400, replace=False).astype(np.uint64))
+    sets = [np.sort(rng.choice(base, int(n), replace=False)) for n in rng.integers(40, 400, 150)]
+    for k in range(40):  # near copies
+        sets.append(np.sort(rng.permutation(sets[k])[: max(1, int(len(sets[k]) * 0.97))]))
+    plain = {(i, j) for i in range(len(sets)) for j in range(i) if 100 * (o := len(np.intersect1d(sets[i], sets[j]))) >= 85 * (len(sets[i]) + len(sets[j]) - o)}
+    read: list[int] = []
+    assert {(max(i, int(j)), min(i, int(j))) for i, hit in linked(sets, read=read) for j in hit} == plain
+    sizes = sorted(map(len, sets))
+    whole = sum(len(s) * len(sets) for s in sets)  # every list from end to end
+    bound = sum(n * sum(m <= n * 100 // 85 for m in sizes[i + 1 :]) for i, n in enumerate(sizes))
+    assert sum(read) <= bound < whole / 2
+    # copies that differ in one member: answers come from the set before
+    read.clear()
+    near = [np.sort(np.concatenate([base[:300], [np.uint64(1 << 50) + np.uint64(k)]])) for k in range(100)]
+    assert sum(len(hit) for _, hit in linked(near, read=read)) == 100 * 99 // 2
+    assert sum(read) < 100 * 300 * 4
