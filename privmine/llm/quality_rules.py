@@ -1,10 +1,11 @@
 """Line-first cleaning: rules on single lines first, then documents that lose too much of their text.
 
-Every line is judged alone: empty of words (kept, it carries no text), navigation (short, with menu
-separators or menu words), boilerplate (cookie, copyright, sign-up notices), list debris (most words are
-separators or carry a trailing symbol), shouting (capitals only, over some length) and repetition of one
-word. Lines that fail are removed. The document is then rejected if the base measures fail or if less
-than ``min_kept`` of its word characters are left.
+Every line is judged alone: empty of words (kept, it carries no text), punctuation (four words or more without
+a closing mark at the end), navigation (short, begins with a menu word and has no closing mark), boilerplate
+(cookie, copyright, sign-up notices), list debris (most words are separators or carry a trailing symbol),
+shouting (capitals only, over some length) and repetition of one word. Menu words and notices are those of
+the corpus's four languages. Lines that fail are removed. The document is then rejected if the base measures
+fail or if less than ``min_kept`` of its word characters are left.
 
 Nulls and texts without words: all measures 0, ``base_failed`` true (fewer than ten words), cleaned text
 empty. Repeated rows and ties: each row is judged by itself. Extra columns are kept by :func:`clean_lines`.
@@ -22,8 +23,21 @@ from privmine.session import prepare, table
 
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
 SYMBOLS = re.compile(r"[#*$%&|<>]")
-NAVIGATION = re.compile(r"(?i)^\W*(home|menu|login|log in|sign in|next|previous|back to top|skip to content|share|tweet|read more)\b(\W+\w+){0,6}\W*$")
-BOILERPLATE = re.compile(r"(?i)(all rights reserved|cookie policy|accept (all )?cookies|terms of (use|service)|privacy policy|subscribe to our newsletter|enable javascript)")
+#: Marks that end a line of prose, marks around words of a menu, menu words, notices.
+CLOSING = ".!?\u2026:;\"'\u201d\u2019\u00bb)]\u3002\uff01\uff1f"
+AROUND = ".,:;|/\\<>\u00bb\u00ab\u203a\u2039-\u2013\u2014\u2022\u00b7*()[]\"'"
+MENU = (
+    "home", "menu", "login", "log in", "sign in", "sign up", "next", "previous", "back to top", "skip to content", "share", "tweet", "read more",
+    "accueil", "connexion", "se connecter", "suivant", "précédent", "retour", "partager", "lire la suite", "haut de page",
+    "startseite", "menü", "anmelden", "weiter", "zurück", "nach oben", "teilen", "weiterlesen", "mehr lesen",
+    "inicio", "menú", "iniciar sesión", "siguiente", "anterior", "volver arriba", "compartir", "leer más",
+)
+NOTICES = (
+    "all rights reserved", "cookie policy", "accept cookies", "accept all cookies", "terms of use", "terms of service", "privacy policy", "subscribe to our newsletter", "enable javascript",
+    "tous droits réservés", "politique de confidentialité", "conditions d'utilisation", "accepter les cookies", "mentions légales",
+    "alle rechte vorbehalten", "datenschutzerklärung", "nutzungsbedingungen", "cookies akzeptieren", "newsletter abonnieren",
+    "todos los derechos reservados", "política de privacidad", "términos de uso", "términos de servicio", "aceptar cookies", "aceptar las cookies",
+)
 DEBRIS = re.compile(r"(?:[#*$%&|<>]|!!)[.,]?$")
 
 WINDOW = 5
@@ -57,10 +71,19 @@ def repeated_words(words: list[str]) -> int:
     return int((np.cumsum(cover[:-1]) > 0).sum())
 
 
+def navigates(words: list[str]) -> bool:
+    """Whether the first words are those of a menu."""
+    bare = [w for w in (w.strip(AROUND) for w in words) if w]
+    return any(" ".join(bare[:n]).lower() in MENU for n in (1, 2, 3) if n <= len(bare))
+
+
 def bad_line(words: list[str], line: str) -> bool:
     if not words:
         return False
-    if len(words) <= 8 and NAVIGATION.match(line) or len(words) <= 40 and BOILERPLATE.search(line):
+    closed = words[-1][-1] in CLOSING
+    if len(words) >= 4 and not closed or len(words) <= 8 and not closed and navigates(words):
+        return True
+    if len(words) <= 40 and any(map(line.lower().__contains__, NOTICES)):
         return True
     if len(words) < 4:
         return False
@@ -135,13 +158,19 @@ def op6_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return score_lines(table(spark, sf_dir, "documents"))
 
 
-#: The same result in DuckDB. Its regular expressions know ASCII words only, which shows in menu lines with accents alone.
+def listed(values: tuple[str, ...]) -> str:
+    return "[" + ", ".join("'" + x.replace("'", "''") + "'" for x in values) + "]"
+
+
+#: The same result in DuckDB.
 ORACLE_SQL = r"""with
 docs as (select row_number() over () as k, doc_id, coalesce(text, '') as text from documents),
-lines as (select k, line, list_filter(string_split_regex(line, '[\x20\x09-\x0D]+'), lambda x: x <> '') as w from (select k, unnest(string_split(text, chr(10))) as line from docs)),
+split as (select k, line, list_filter(string_split_regex(line, '[\x20\x09-\x0D]+'), lambda x: x <> '') as w from (select k, unnest(string_split(text, chr(10))) as line from docs)),
+lines as (select *, len(w) > 0 and contains(CLOSING, right(w[len(w)], 1)) as closed, list_filter(list_transform(w, lambda x: trim(x, AROUND)), lambda x: x <> '') as bare from split),
 judged as (select k, line, w, len(w) > 0 and (
-    (len(w) <= 8 and regexp_matches(line, '(?i)^\W*(home|menu|login|log in|sign in|next|previous|back to top|skip to content|share|tweet|read more)\b(\W+\w+){0,6}\W*$'))
-    or (len(w) <= 40 and regexp_matches(line, '(?i)(all rights reserved|cookie policy|accept (all )?cookies|terms of (use|service)|privacy policy|subscribe to our newsletter|enable javascript)'))
+    (len(w) >= 4 and not closed)
+    or (len(w) <= 8 and not closed and len(bare) > 0 and list_has_any(MENU, [lower(array_to_string(bare[1:1], ' ')), lower(array_to_string(bare[1:2], ' ')), lower(array_to_string(bare[1:3], ' '))]))
+    or (len(w) <= 40 and len(list_filter(NOTICES, lambda x: contains(lower(line), x))) > 0)
     or (len(w) >= 4 and len(list_filter(w, lambda x: regexp_matches(x, '([#*$%&|<>]|!!)[.,]?$'))) >= 0.3 * len(w))
     or (len(w) >= 8 and len(list_distinct(w)) <= 0.15 * len(w))
     or (len(w) >= 8 and upper(line) = line and lower(line) <> line)) as bad,
@@ -153,4 +182,4 @@ twice as (select k, i from windows join (select k, five from windows group by k,
 covered as (select k, count(distinct i + j) as n from twice, range(5) r(j) group by k),
 base as (select d.doc_id, cast(t.n_words as bigint) as n_words, cast(t.word_chars as bigint) as word_chars, len(regexp_extract_all(d.text, '[#*$%&|<>]')) as n_symbols, t.n_dup_lines, coalesce(c.n, 0) as n_repeat_words, cast(coalesce(t.lost, 0) as bigint) as lost_chars from docs d join totals t using (k) left join covered c using (k)),
 failed as (select *, n_words < 10 or 100 * n_repeat_words > 20 * n_words as base_failed from base)
-select *, not base_failed and word_chars - lost_chars >= 0.7 * word_chars as kept from failed"""
+select *, not base_failed and word_chars - lost_chars >= 0.7 * word_chars as kept from failed""".replace("CLOSING", listed((CLOSING,))[1:-1]).replace("AROUND", listed((AROUND,))[1:-1]).replace("MENU", listed(MENU)).replace("NOTICES", listed(NOTICES))
