@@ -17,6 +17,7 @@ from __future__ import annotations
 
 import base64
 import hashlib
+import heapq
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -33,11 +34,17 @@ def read_ranks(path: str) -> dict[bytes, int]:
         return {base64.b64decode(piece): int(rank) for piece, rank in map(bytes.split, lines)}
 
 
+#: Bytes from which on a word is folded with a heap of its pairs: a scan for the lowest rank takes quadratic time.
+LONG = 200
+
+
 def fold(word: bytes, ranks: dict[bytes, int]) -> list[int]:
     """Ids of one word."""
     whole = ranks.get(word)
     if whole is not None:
         return [whole]
+    if len(word) >= LONG:
+        return fold_long(word, ranks)
     pieces = [word[i : i + 1] for i in range(len(word))]
     none = len(ranks) + 1
     costs = [ranks.get(pieces[i] + pieces[i + 1], none) for i in range(len(pieces) - 1)]
@@ -55,6 +62,35 @@ def fold(word: bytes, ranks: dict[bytes, int]) -> list[int]:
     return [ranks[p] for p in pieces]
 
 
+def fold_long(word: bytes, ranks: dict[bytes, int]) -> list[int]:
+    """The same: a piece is known by its first byte, and a heap has the ranks of neighbours, lowest and leftmost first.
+
+    Entries whose pieces have been joined meanwhile are dropped when they come up.
+    """
+    n = len(word)
+    end, before = list(range(1, n + 1)), list(range(-1, n - 1))  # where a piece ends, where the one before it begins
+    alive = bytearray(b"\1") * n
+    heap = [(rank, i, i + 2) for i in range(n - 1) if (rank := ranks.get(word[i : i + 2])) is not None]
+    heapq.heapify(heap)
+    while heap:
+        _, i, stop = heapq.heappop(heap)
+        if not alive[i] or end[i] == n or end[end[i]] != stop:
+            continue
+        alive[end[i]] = 0
+        end[i] = stop
+        if stop < n:
+            before[stop] = i
+            if (rank := ranks.get(word[i : end[stop]])) is not None:
+                heapq.heappush(heap, (rank, i, end[stop]))
+        if before[i] >= 0 and (rank := ranks.get(word[before[i] : stop])) is not None:
+            heapq.heappush(heap, (rank, before[i], stop))
+    out, at = [], 0
+    while at < n:
+        out.append(ranks[word[at : end[at]]])
+        at = end[at]
+    return out
+
+
 class Codec:
     """Ranks, pattern and the cache of a worker."""
 
