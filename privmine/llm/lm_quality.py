@@ -42,13 +42,13 @@ from privmine.session import cut_lineage, prepare, table
 ORDER = 4
 #: 4-grams of characters that workers hold a copy of (16 bytes each), and pairs of words (12 bytes each).
 TABLE_ROWS = 3_000_000
-HOT_PAIRS = 2_000_000
+HOT_PAIRS = 1_500_000
 FILTER_BYTES = 32_000_000
 #: Trusted ids, and keys of rejected rows, up to which they are broadcast.
 TRUSTED_ROWS = 4_000_000
 #: Trusted text (bytes) for which there is one shard of counts, and pairs that a task gathers before it sends them.
 SHARD_BYTES = 4_000_000
-ASKED_PAIRS = 500_000
+ASKED_PAIRS = 400_000
 #: Rows of a block; a place in it takes 16 bits.
 BLOCK_ROWS = 20_000
 QUANTILE = 0.99

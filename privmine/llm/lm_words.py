@@ -27,7 +27,7 @@ from privmine.session import written
 VOCABULARY = 65_000
 UNKNOWN, START, END, FIRST = 0, 1, 2, 3
 #: Pairs that a task holds before it packs them.
-HELD_PAIRS = 2_000_000
+HELD_PAIRS = 1_000_000
 #: What a word is to the one before: another one, the same, or there is none before.
 ANOTHER, SAME, NONE = 0, 1, 2
 RUN_WIDTH = 4
@@ -84,7 +84,7 @@ def vocabulary(texts: DataFrame, size: int = VOCABULARY) -> tuple[dict[str, int]
         for part in slices(batches):
             for text in part.column(0).to_pylist():
                 counts.update((text or "").split())
-            if len(counts) > HELD_PAIRS:
+            if len(counts) > HELD_PAIRS // 2:
                 yield from out()
         yield from out()
 
