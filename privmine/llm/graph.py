@@ -12,7 +12,7 @@ def components(edges: DataFrame) -> DataFrame:
     """(node, component): the smallest node that each node of ``edges`` (u, v) reaches.
 
     Only nodes with an edge to another node are listed. Every round is a few joins and minima; the driver
-    sees one count and one checksum a round. Each round's edges are written to the checkpoint folder.
+    sees one count and two checksums of 64 bits a round. Each round's edges are written to the checkpoint folder.
     """
     now = cut_lineage(edges.where("u <> v").select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).distinct())
     before = None
@@ -25,7 +25,7 @@ def components(edges: DataFrame) -> DataFrame:
         low = large.groupBy("u").agg(F.min("v").alias("m"))
         hung = large.join(low, "u").where("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v"))
         now = cut_lineage(hung.unionByName(low.select("u", F.col("m").alias("v"))).distinct())
-        state = now.agg(F.count(F.lit(1)), F.sum(F.xxhash64("u", "v") % 1_000_003)).first()
+        state = now.agg(F.count(F.lit(1)), F.bit_xor(F.xxhash64("u", "v")), F.sum(F.xxhash64("v", "u").cast("decimal(20,0)"))).first()
         if state == before:
             break
         before = state

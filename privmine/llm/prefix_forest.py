@@ -14,7 +14,8 @@ Nearness is Euclidean distance in double precision. The planes of the projection
 while all vectors are equally far from it; the more these lengths vary, the nearer they pass to rows picked
 at random, as the angle alone then misses the distance. Vectors that are null or
 zero, or hold null or non-finite components, take no part. Vectors of different dimension are never
-compared. Null ids take no part. Repeated rows count once. Empty tables give no rows.
+compared. Null ids take no part. Repeated rows count once; of an id with several vectors the smallest counts.
+Empty tables give no rows.
 """
 
 from __future__ import annotations
@@ -94,12 +95,16 @@ def usable(vectors: DataFrame, id_col: str, vector_col: str) -> DataFrame:
     return rows.where(F.col("id").isNotNull() & F.col("v").isNotNull() & finite & F.exists("v", lambda x: x != 0))
 
 
+def one_each(rows: DataFrame) -> DataFrame:
+    return rows.groupBy("id").agg(F.min("v").alias("v"))
+
+
 def nearest(vectors: DataFrame, queries: DataFrame, k: int = 10, trees: int = TREES, share: float = SHARE, least: int = LEAST, id_col: str = "vec_id", vector_col: str = "embedding", shard_rows: int = SHARD_ROWS) -> DataFrame:
     """(query_id, rank, id, score): the nearest of ``vectors`` that each of ``queries`` finds, but for its own id."""
     prepare(vectors.sparkSession)
     equal = Window.partitionBy("v").orderBy("id")
-    rows = cut_lineage(usable(vectors, id_col, vector_col).distinct().withColumn("_n", F.row_number().over(equal)).where(F.col("_n") <= k + 1).drop("_n"))
-    asked = usable(queries, id_col, vector_col).distinct()
+    rows = cut_lineage(one_each(usable(vectors, id_col, vector_col)).withColumn("_n", F.row_number().over(equal)).where(F.col("_n") <= k + 1).drop("_n"))
+    asked = one_each(usable(queries, id_col, vector_col))
     shards = max(1, math.ceil(rows.count() / shard_rows))
     blocks = max(1, math.ceil(asked.count() / BLOCK_QUERIES))
     placed = rows.select(F.pmod(F.xxhash64("id"), F.lit(shards)).cast("int").alias("shard"), F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))).alias("block"), F.size("v").alias("dim"), F.lit(False).alias("asks"), "id", "v")
