@@ -1,8 +1,12 @@
 """Noise as a pure function of (seed, stage, key).
 
 A retried task, a recomputed lineage or another partitioning draws the same noise again, so repeated reads
-of a result cannot average it out, and every value can be checked in another SQL engine. ``secure`` takes
-its seed from the operating system; ``keyed`` is for tests and benchmarks; ``none`` adds nothing.
+of a result cannot average it out, and every value can be checked in another SQL engine.
+
+Two releases must not share noise, or their difference has none. ``secure``, the default, takes its seed from
+the operating system and a new one for each run of a miner (:meth:`NoiseSource.for_release`). ``keyed`` is for
+tests and benchmarks: its seed is known, and runs differ only where their release names do. ``none`` adds
+nothing.
 
 The 52-bit uniforms end the tail at about 36.7 / rate, a mass of 2^-52.
 """
@@ -11,7 +15,7 @@ from __future__ import annotations
 
 import math
 import secrets as os_secrets
-from dataclasses import dataclass
+from dataclasses import dataclass, field
 
 from pyspark.sql import Column
 from pyspark.sql import functions as F
@@ -31,12 +35,21 @@ def uniform_sql(*key: str) -> str:
 
 @dataclass(frozen=True)
 class NoiseSource:
-    kind: str = "keyed"
-    seed: str = "1"
+    kind: str = "secure"
+    seed: str = field(default_factory=lambda: os_secrets.token_hex(32))
 
     @classmethod
     def secure(cls) -> NoiseSource:
-        return cls("secure", os_secrets.token_hex(32))
+        return cls()
+
+    def for_release(self, name: str = "") -> NoiseSource:
+        """The source of one release. Without a name, keyed noise stays as it is and secure noise is new."""
+        if self.kind == "none" or self.kind == "keyed" and not name:
+            return self
+        import hashlib
+
+        fresh = os_secrets.token_hex(32) if self.kind == "secure" else ""
+        return NoiseSource(self.kind, hashlib.sha256("|".join((self.seed, "release", name, fresh)).encode()).hexdigest())
 
     def geometric(self, rate: float, stage: str, key: Column) -> Column:
         """Two-sided geometric noise: P(z) proportional to exp(-rate * |z|), as the difference of two one-sided draws."""

@@ -10,6 +10,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from privmine.functions.noise import NoiseSource
+from privmine.plans.budget import BudgetLedger
 from privmine.operators.exact import exact_topk, singletons
 from privmine.operators.support import key_of
 
@@ -70,9 +71,16 @@ def noisy_bins(tx: DataFrame, bases: list[tuple[int, ...]], eps: float, noise: N
     return cells.join(bin_counts(tx, bases), ["basis", "mask"], "left").select("basis", "mask", counts.alias("noisy"))
 
 
-def topk_basis(tx: DataFrame, k: int, eps: float, noise: NoiseSource, max_len: int = 12, shares: tuple[float, float, float] = (0.1, 0.4, 0.5), max_size: int = 6, rank: str = "private") -> DataFrame:
-    """(size, itemset, noisy): the ``k`` best by noisy support."""
-    spark = tx.sparkSession
+def topk_basis(tx: DataFrame, k: int, eps: float, noise: NoiseSource, max_len: int = 12, shares: tuple[float, float, float] = (0.1, 0.4, 0.5), max_size: int | None = None, rank: str = "private", ledger: BudgetLedger | None = None) -> DataFrame:
+    """(size, itemset, noisy): the ``k`` best by noisy support, of all sizes up to ``max_len`` (or ``max_size``).
+
+    The number of items is drawn by the exponential mechanism on how near each item's rank comes to the k-th
+    support; items and pairs likewise; then every bin gets noise. The ledger has one entry for each.
+    """
+    spark, noise = tx.sparkSession, noise.for_release()
+    ledger = ledger or BudgetLedger(eps)
+    for stage, share in zip(("basis items", "basis sets", "basis bins"), shares):
+        ledger.spend(stage, eps * share)
     singles = singletons(tx)
     ordered = [r["support"] for r in singles.orderBy(F.desc("support")).collect()]
     top = exact_topk(tx, k, max_size=max_size).agg(F.count(F.lit(1)).alias("n"), F.min("support").alias("kth")).first()
@@ -105,7 +113,7 @@ def topk_basis(tx: DataFrame, k: int, eps: float, noise: NoiseSource, max_len: i
                     total[m] += total[m | 1 << bit]
         for m in range(1, 1 << len(own)):
             itemset = tuple(x for i, x in enumerate(own) if m >> i & 1)
-            if len(itemset) <= max_size:
+            if max_size is None or len(itemset) <= max_size:
                 votes.setdefault(itemset, []).append((float(total[m]), 1.0 / (1 << (len(own) - len(itemset)))))
     best = sorted(((-sum(v * w for v, w in x) / sum(w for _, w in x), len(s), s) for s, x in votes.items()))[:k]
     return spark.createDataFrame([(n, list(s), -v) for v, n, s in best], RESULT)

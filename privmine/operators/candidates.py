@@ -16,14 +16,20 @@ def dropped(itemset, size: int):
     return F.array(*[F.concat(F.slice(itemset, 1, k), F.slice(itemset, k + 2, size)) for k in range(size)])
 
 
+#: Parts into which pairs of single items are dealt: they have no prefix in common that would deal them.
+PARTS = 64
+
+
 def next_candidates(previous: DataFrame, size: int) -> DataFrame:
     """Itemsets of ``size`` all of whose subsets of one item less are in ``previous`` (itemset)."""
+    if size == 2:
+        left = previous.select(F.element_at("itemset", 1).alias("a")).withColumn("part", F.pmod(F.xxhash64("a"), F.lit(PARTS)))
+        right = previous.select(F.element_at("itemset", 1).alias("b"), F.explode(F.sequence(F.lit(0).cast("long"), F.lit(PARTS - 1).cast("long"))).alias("part"))
+        return left.join(right, "part").where("a < b").select(F.array("a", "b").alias("itemset"))
     prefix, last = F.slice("itemset", 1, size - 2), F.element_at("itemset", size - 1)
     left = previous.select(prefix.alias("prefix"), last.alias("a"), F.col("itemset").alias("head"))
     right = previous.select(prefix.alias("prefix"), last.alias("b"))
     joined = left.join(right, "prefix").where("a < b").select(F.concat("head", F.array("b")).alias("itemset"))
-    if size == 2:
-        return joined
     parts = joined.select("itemset", F.explode(dropped(F.col("itemset"), size)).alias("part"))
     known = parts.join(previous.select(F.col("itemset").alias("part")), "part", "left_semi")
     return known.groupBy("itemset").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") == size).select("itemset")

@@ -20,15 +20,18 @@ def passes(minsup: float, strict: bool):
     return F.col("support") > minsup if strict else F.col("support") >= minsup
 
 
-def exact_levelwise(tx: DataFrame, minsup: float, max_size: int = 8, strict: bool = True, max_candidates: int = 500_000, strategy: str = "auto") -> DataFrame:
-    """(size, itemset, support) of all frequent itemsets, level by level; levels are written as they are made."""
+def exact_levelwise(tx: DataFrame, minsup: float, max_size: int | None = None, strict: bool = True, max_candidates: int = 500_000, strategy: str = "auto") -> DataFrame:
+    """(size, itemset, support) of all frequent itemsets, level by level; levels are written as they are made.
+
+    Without ``max_size`` it goes on until a level is empty.
+    """
     out = tx.sparkSession.createDataFrame([], LEVEL)
     level = cut_lineage(singletons(tx).where(passes(minsup, strict)))
     size = 1
     while not level.isEmpty():
         out = out.unionByName(level.select(F.lit(size).alias("size"), "itemset", "support"))
         size += 1
-        if size > max_size:
+        if max_size is not None and size > max_size:
             break
         candidates = cut_lineage(next_candidates(level, size))
         if (n := candidates.count()) > max_candidates:
@@ -47,8 +50,8 @@ def exact_fpgrowth(tx: DataFrame, minsup: float, n: int) -> DataFrame:
     return found.select(F.size("items").alias("size"), F.array_sort("items").alias("itemset"), F.col("freq").alias("support"))
 
 
-def exact_topk(tx: DataFrame, k: int, size: int | None = None, max_size: int = 3) -> DataFrame:
-    """The ``k`` best itemsets (ties to the smaller itemset), of one size or of all up to ``max_size``.
+def exact_topk(tx: DataFrame, k: int, size: int | None = None, max_size: int | None = None) -> DataFrame:
+    """The ``k`` best itemsets (ties to the smaller itemset), of one size or of all (up to ``max_size``, if given).
 
     The threshold falls by halves until enough itemsets pass it; whatever passes holds the best.
     """

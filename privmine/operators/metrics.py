@@ -28,13 +28,13 @@ def score(reported: DataFrame, exact: DataFrame, by_size: bool = False) -> DataF
     )
 
 
-def repeat(run, seeds: int = 10) -> DataFrame:
-    """``run(seed)`` gives scores; mean and deviation of each over the seeds."""
+def repeat(run, seeds: int = 10, by: tuple[str, ...] = ("size",)) -> DataFrame:
+    """``run(seed)`` gives scores; mean and deviation of each over the seeds. Each run is written out as it ends."""
     every = None
     for seed in range(seeds):
-        one = run(str(seed)).withColumn("seed", F.lit(seed))
+        one = run(seed)
         every = one if every is None else every.unionByName(one)
-    return every.groupBy("size").agg(*[f(c).alias(f"{c}_{n}") for c in ("precision", "recall", "f") for n, f in (("mean", F.avg), ("sd", F.stddev_pop))])
+    return every.groupBy(*by).agg(*[F.round(f(c), 6).alias(c + n) for c in ("precision", "recall", "f") for n, f in (("", F.avg), ("_sd", F.stddev_pop))])
 
 
 def compare(scores: DataFrame, base: str) -> DataFrame:

@@ -5,7 +5,6 @@ from __future__ import annotations
 
 from dataclasses import dataclass, field, replace
 from functools import lru_cache
-from math import comb
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -14,7 +13,7 @@ from privmine.operators.candidates import alphabet_candidates, generate, next_ca
 from privmine.operators.depth import fill_profile, find_depth
 from privmine.operators.exact import exact_topk, max_support_profile
 from privmine.operators.histogram import choose_cap, post_process, private_histogram
-from privmine.operators.support import count_by_tree, count_supports, release_counts
+from privmine.operators.support import count_by_tree, count_supports, release_counts, release_lazily
 from privmine.operators.truncate import greedy_cut, random_cut
 from privmine.plans import bounds, inference
 from privmine.plans.budget import BudgetLedger
@@ -78,10 +77,9 @@ class Run:
     def level(self, size: int, candidates: DataFrame, n_candidates: int, cut: DataFrame, cap: int, eps: float, known: list | None = None) -> Level:
         """Noisy counts of one level and what is kept of it."""
         cfg = self.cfg
-        counts = count_by_tree(cut, known) if known else count_supports(cut, candidates, size, "probe" if size == 1 else "auto")
+        counts = count_by_tree(cut, known) if known else count_supports(cut, candidates, size)
         fan = bounds.sensitivity_level(size, cap, n_candidates, cfg.doubling)
         rate = self.ledger.spend("counts", eps, fan, size, cap)
-        noisy = release_counts(candidates, counts, rate, f"level{size}", cfg.noise)
         ratio = 1.0
         if cfg.thresholds == "dual":
             if cfg.cut != "none" and cfg.retain_mode != "none":
@@ -89,7 +87,11 @@ class Run:
             report, extend = inference.cutoffs(self.minsup, rate, self.n, ratio, cfg.rho)
         else:
             report = extend = -int(-self.minsup // 1)
-        rows = noisy.where(F.col("noisy") >= F.lit(extend)).collect() if extend is not None else []
+        if cfg.zero_cells == "lazy" and size == 1 and extend is not None and extend > 0:
+            noisy = release_lazily(n_candidates, counts, rate, extend, "level1", cfg.noise, cfg.max_candidates)
+        else:
+            noisy = release_counts(candidates, counts, rate, f"level{size}", cfg.noise)
+        rows = noisy.where(F.col("noisy") >= F.lit(extend)).limit(cfg.max_candidates + 1).collect() if extend is not None else []
         if len(rows) > cfg.max_candidates:
             raise ValueError(f"{len(rows)} itemsets of size {size} pass the threshold {self.minsup:g}")
         kept = sorted((tuple(r["itemset"]), r["noisy"]) for r in rows)
@@ -113,15 +115,18 @@ class Run:
 
 
 def start(tx: DataFrame, letters: DataFrame, cfg: MinerConfig, ledger: BudgetLedger | None, minsup: float | None = None) -> Run:
+    """A run has noise of its own: what it shares with another run is the data alone."""
     n = tx.count()  # the number of people is public
+    cfg = replace(cfg, noise=cfg.noise.for_release())
     return Run(tx, letters, cfg, ledger or BudgetLedger(cfg.eps), n, cfg.threshold(n) if minsup is None else minsup)
 
 
 def mine_singletons(tx: DataFrame, letters: DataFrame, cfg: MinerConfig) -> MiningResult:
     """Frequent letters: a share for the cap, the rest for the counts of the cut database; one threshold."""
     run = start(tx, letters, replace(cfg, thresholds="single"), None)
+    cfg = run.cfg
     if cfg.cut == "none":
-        eps, cut, cap = cfg.eps, tx, cfg.card_max
+        eps, cut, cap = cfg.eps, within(tx, cfg), cfg.card_max
     else:
         share = cfg.budget.histogram(cfg.eps)
         run.find_cap(share)
@@ -131,13 +136,19 @@ def mine_singletons(tx: DataFrame, letters: DataFrame, cfg: MinerConfig) -> Mini
     return run.result()
 
 
+def within(tx: DataFrame, cfg: MinerConfig) -> DataFrame:
+    """The noise of a run without a cut covers rows of ``card_max`` items: longer ones are cut to that."""
+    return random_cut(tx, cfg.card_max, cfg.noise.seed, "card_max")
+
+
 def mine_bounded(tx: DataFrame, letters: DataFrame, max_size: int, cfg: MinerConfig, eps: float | None = None, ledger: BudgetLedger | None = None, minsup: float | None = None) -> MiningResult:
     """All sizes up to ``max_size``. Every level cuts the original transactions anew, unless told otherwise."""
     run = start(tx, letters, cfg, ledger, minsup)
+    cfg = run.cfg
     shares = cfg.budget.levels(cfg.eps if eps is None else eps, max_size)
     first = shares[0]
     if cfg.cut == "none":
-        run.cap, cut = cfg.card_max, tx
+        run.cap, cut = cfg.card_max, within(tx, cfg)
     else:
         share = cfg.budget.histogram(first)
         run.find_cap(share)
@@ -167,7 +178,7 @@ def next_level(run: Run, previous: Level, size: int, eps: float, once: DataFrame
     if not known:
         return None
     if cfg.cut == "none":
-        cap, cut = cfg.card_max, run.tx
+        cap, cut = cfg.card_max, once
     elif cfg.recut == "once":
         cap, cut = run.cap, once
     else:
@@ -202,6 +213,7 @@ def deepest(letters: DataFrame, cfg: MinerConfig) -> int:
 
 def private_depth(tx: DataFrame, letters: DataFrame, cfg: MinerConfig, eps: float, ledger: BudgetLedger, minsup: float) -> int:
     """The exact profile stays in here."""
+    cfg = replace(cfg, noise=cfg.noise.for_release())
     outcomes = deepest(letters, replace(cfg, max_size=None))
     floor = minsup * cfg.floor_fraction
     best = {r["size"]: r["best"] for r in max_support_profile(tx, floor, outcomes).collect()}
@@ -227,6 +239,7 @@ def mine_private(tx: DataFrame, letters: DataFrame, cfg: MinerConfig, eps: float
 
 def private_kth(tx: DataFrame, letters: DataFrame, k: int, cfg: MinerConfig, eps: float, ledger: BudgetLedger) -> int:
     """The k-th largest support with noise, of all sizes that are mined; the exact one stays in here. 0 if there are fewer."""
+    cfg = replace(cfg, noise=cfg.noise.for_release())
     best = exact_topk(tx, k, max_size=deepest(letters, cfg)).agg(F.count(F.lit(1)).alias("n"), F.min("support").alias("kth")).first()
     ledger.spend("kth support", eps, cfg.doubling)
     return (best["kth"] if best["n"] >= k else 0) + cfg.noise.draw(eps / cfg.doubling, "kth", k)
@@ -248,10 +261,6 @@ def as_threshold(topk, exact: DataFrame):
     return topk(exact.count())
 
 
-def max_fan(cap: int, size: int) -> int:
-    return comb(cap, size)
-
-
 class PrivateMiner:
     """``PrivateMiner(cfg).fit(tx, letters)`` gives a :class:`MiningResult`."""
 

@@ -119,8 +119,8 @@ def count_by_containment(tx: DataFrame, candidates: DataFrame) -> DataFrame:
 def count_supports(tx: DataFrame, candidates: DataFrame, size: int, strategy: str = "auto") -> DataFrame:
     """(itemset, support) of the candidates that occur.
 
-    ``auto``: subsets by a broadcast join up to size 2, else the tree; a join by sort where the candidates
-    are too many to broadcast.
+    ``auto``: single items by a broadcast join, larger ones by the tree; up to three items a join by sort where
+    the candidates are too many to broadcast.
     """
     if strategy == "auto":
         many = candidates.limit(BROADCAST_ROWS + 1).count()
@@ -143,6 +143,29 @@ def release_counts(candidates: DataFrame, counts: DataFrame, rate: float, stage:
     return zero_filled(candidates, counts).select("itemset", (F.col("support") + noise.geometric(rate, stage, key_of("itemset"))).alias("noisy"))
 
 
+def release_lazily(n_letters: int, counts: DataFrame, rate: float, cutoff: int, stage: str, noise: NoiseSource, most: int) -> DataFrame:
+    """(itemset, noisy) of the single items that pass ``cutoff`` (above 0), without touching those that no row has.
+
+    How many of them pass is binomial; which ones is drawn among the numbers 0 to ``n_letters`` - 1, and their
+    noise is what a geometric law leaves above the cutoff. The same law as noise on every item.
+    """
+    seen = counts.select("itemset", (F.col("support") + noise.geometric(rate, stage, key_of("itemset"))).alias("noisy")).where(F.col("noisy") >= F.lit(cutoff))
+    if noise.kind == "none":
+        return seen
+    spark = counts.sparkSession
+    wanted = sparse_zero_cells(n_letters - counts.count(), rate, cutoff, noise.unit(stage, "zero", "n"))
+    if wanted > most:
+        raise ValueError(f"{wanted} items without rows pass {cutoff}")
+    rng, found = np.random.default_rng(int(noise.unit(stage, "zero", "which") * (1 << 52))), {}
+    while len(found) < wanted:
+        drawn = sorted({int(x) for x in rng.integers(0, n_letters, 2 * wanted + 10)} - set(found))
+        frame = spark.createDataFrame([([x],) for x in drawn], "itemset array<int>")
+        new = [r["itemset"][0] for r in frame.join(counts.select("itemset"), "itemset", "left_anti").collect()]
+        for x in rng.permutation(sorted(new))[: wanted - len(found)]:
+            found[int(x)] = cutoff + int(rng.geometric(1 - np.exp(-rate))) - 1
+    return seen.unionByName(spark.createDataFrame([([x], n) for x, n in found.items()], "itemset array<int>, noisy long"))
+
+
 def sparse_zero_cells(n_zero: int, rate: float, cutoff: int, unit) -> int:
     """How many of ``n_zero`` cells without rows pass ``cutoff`` (above 0): binomial, drawn without touching each cell."""
     a = np.exp(-rate)

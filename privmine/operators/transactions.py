@@ -5,15 +5,29 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from privmine.session import cut_lineage
 from privmine.sources import standins
 
 #: Items up to which the alphabet is broadcast; beyond it the join is left to the planner.
 ALPHABET_ROWS = 5_000_000
 
 
-def alphabet(items: DataFrame) -> DataFrame:
-    """(item_id, item), numbered from 0 in the order of the strings."""
-    return items.where("item is not null").distinct().select((F.row_number().over(Window.orderBy("item")) - 1).alias("item_id"), "item")
+def alphabet(items: DataFrame, large: bool = False) -> DataFrame:
+    """(item_id, item), numbered from 0 in the order of the strings.
+
+    One task numbers them, which takes alphabets of some ten million items. ``large`` sorts by ranges instead
+    and numbers each range by itself, with the same result; one count a range reaches the driver.
+    """
+    known = items.where("item is not null").select("item").distinct()
+    if not large:
+        return known.select((F.row_number().over(Window.orderBy("item")) - 1).alias("item_id"), "item")
+    placed = cut_lineage(known.orderBy("item").select("item", F.monotonically_increasing_id().alias("_at")))
+    place, rank = F.shiftright("_at", 33), F.col("_at").bitwiseAND(F.lit((1 << 33) - 1))
+    before, sizes = 0, {}
+    for r in placed.groupBy(place.alias("range")).agg(F.count(F.lit(1)).alias("n")).orderBy("range").collect():
+        sizes[r["range"]], before = before, before + r["n"]
+    offset = F.create_map(*[F.lit(x) for pair in sizes.items() for x in pair]) if sizes else F.lit(None).cast("map<bigint,bigint>")
+    return placed.select((F.element_at(offset, place.cast("int")) + rank).cast("int").alias("item_id"), "item")
 
 
 def encode(pairs: DataFrame, letters: DataFrame) -> DataFrame:

@@ -84,6 +84,7 @@ class MinerConfig:
     floor_fraction: float = 0.05
     depth_method: str = "bisect"  # bisect, scan
     tail: str = "floor"  # floor, copy_last
+    zero_cells: str = "each"  # each, lazy: noise on every item without rows, or only on as many as pass
     max_candidates: int = 200_000
     budget: BudgetPlan = field(default_factory=BudgetPlan)
     policy: CapPolicy = field(default_factory=CapPolicy.first_level)

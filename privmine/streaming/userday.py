@@ -7,6 +7,7 @@ each: :class:`WindowRelease` books every window, and :func:`limited` caps how ma
 from __future__ import annotations
 
 from collections.abc import Iterator
+from dataclasses import replace
 
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
@@ -59,21 +60,45 @@ def limited(events: DataFrame, most_days: int, lateness: str = "1 hour") -> Data
     return rows.groupBy("user_id").applyInPandasWithState(keep, "user_id long, ts timestamp, event_type string", "days string", "append", GroupStateTimeout.NoTimeout)
 
 
+BOOKED = "start string, eps double"
+RELEASED = "start string, size int, itemset array<int>, noisy long"
+
+
 class WindowRelease:
-    """A ``foreachBatch`` sink: mines every window that is closed, once."""
+    """A ``foreachBatch`` sink: mines every window that is closed, once, with noise of its own.
+
+    ``path`` (a folder that outlives the stream) holds the ledger and the releases. A window is booked before
+    it is mined, so one that a crash interrupts is never released a second time: its budget is gone. Without a
+    path both live as long as this object.
+    """
+
+    def __init__(self, letters: DataFrame, cfg: MinerConfig, max_size: int = 2, path: str | None = None):
+        self.letters, self.cfg, self.max_size, self.path = letters, cfg, max_size, path
+        self.released: dict[str, list] = {}
+        self.ledger: list[tuple] = [tuple(r) for r in self.read("ledger", BOOKED).collect()] if path else []
+        self.booked = {start for start, _ in self.ledger}
+
+    def read(self, name: str, schema: str) -> DataFrame:
+        spark = self.letters.sparkSession
+        spark.createDataFrame([], schema).write.mode("append").parquet(f"{self.path}/{name}")
+        return spark.read.schema(schema).parquet(f"{self.path}/{name}")
 
-    def __init__(self, letters: DataFrame, cfg: MinerConfig, max_size: int = 2):
-        self.letters, self.cfg, self.max_size = letters, cfg, max_size
-        self.released: dict[object, list] = {}
-        self.ledger: list[tuple] = []
+    def put(self, name: str, schema: str, rows: list[tuple]) -> None:
+        if self.path:
+            self.letters.sparkSession.createDataFrame(rows, schema).coalesce(1).write.mode("append").parquet(f"{self.path}/{name}")
 
     def __call__(self, batch: DataFrame, batch_id: int) -> None:
-        rows = batch.select("start", F.col("user_id").alias("tid"), F.explode("items").alias("item")).join(F.broadcast(self.letters), "item")
+        rows = batch.select("start", F.col("user_id").alias("tid"), F.explode("items").alias("item")).join(self.letters, "item")
         sets = rows.groupBy("start", "tid").agg(F.array_sort(F.collect_set("item_id")).alias("items")).cache()
         for r in sets.select("start").distinct().orderBy("start").collect():
-            if r["start"] in self.released:
+            start = str(r["start"])
+            if start in self.booked:
                 continue  # a window that is out is never released again
-            out = miner.mine_bounded(sets.where(F.col("start") == r["start"]).select("tid", "items"), self.letters, self.max_size, self.cfg)
-            self.released[r["start"]] = [(tuple(x["itemset"]), x["noisy"]) for x in out.reported.collect()]
-            self.ledger.append((str(r["start"]), out.ledger.spent))
+            self.booked.add(start)
+            self.ledger.append((start, self.cfg.eps))
+            self.put("ledger", BOOKED, [self.ledger[-1]])
+            cfg = replace(self.cfg, noise=self.cfg.noise.for_release(start))
+            out = miner.mine_bounded(sets.where(F.col("start") == r["start"]).select("tid", "items"), self.letters, self.max_size, cfg)
+            self.released[start] = [(tuple(x["itemset"]), x["noisy"]) for x in out.reported.collect()]
+            self.put("released", RELEASED, [(start, len(s), list(s), n) for s, n in self.released[start]])
         sets.unpersist()

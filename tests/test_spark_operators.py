@@ -141,7 +141,7 @@ def test_exact_miners(spark, small):
     assert as_dict(exact.exact_levelwise(tx, 20, 4)) == brute(data, 20, 4)
     assert as_dict(exact.exact_levelwise(tx, 21, 9, strict=False)) == as_dict(exact.exact_fpgrowth(tx, 21, len(data)))
     top = [r["support"] for r in exact.exact_topk(tx, 12).collect()]
-    assert top == sorted(brute(data, 0, 3).values(), reverse=True)[:12]
+    assert top == sorted(brute(data, 0, 9).values(), reverse=True)[:12]
     profile = {r["size"]: r["best"] for r in exact.max_support_profile(tx, 5, 4).collect()}
     assert profile == {s: max(n for c, n in brute(data, 0, 4).items() if len(c) == s) for s in profile}
     assert exact.exact_levelwise(tx.limit(0), 1).count() == 0
@@ -177,7 +177,7 @@ def test_ledgers(spark, small):
 
 def test_results_do_not_depend_on_partitioning(spark, small):
     _, tx, letters = small
-    cfg = MinerConfig(minsup=60, card_max=9)
+    cfg = MinerConfig(minsup=60, card_max=9, noise=NoiseSource("keyed", "1"))
     a, b = (as_dict(miner.mine_bounded(t, letters, 2, cfg).itemsets, "noisy") for t in (tx, tx.repartition(11)))
     assert a == b and a
 
@@ -284,6 +284,75 @@ def test_empirical_privacy(spark):
         assert one[value] / two[value] <= math.exp(eps) * 1.15 and two[value] / one[value] <= math.exp(eps) * 1.15
 
 
+def test_two_releases_share_no_noise(spark, small):
+    """Two neighbouring databases: the difference of their releases is not that of their counts."""
+    data, tx, letters = small
+    cfg = MinerConfig(minsup=-1000, card_max=9, cap=4, thresholds="single", cut="random", recut="once")
+    runs = [as_dict(miner.mine_singletons(t, letters, cfg).itemsets, "noisy") for t in (tx, tx.where("tid > 2"), tx)]
+    assert all(len(r) == 9 for r in runs) and runs[0] != runs[2]
+    support = Counter(x for t, r in data if t <= 2 for x in r)
+    assert any(runs[0][c] - runs[1][c] != support[c[0]] for c in runs[0])
+    keyed = NoiseSource("keyed", "5")
+    assert keyed.for_release() == keyed and keyed.for_release("a") == keyed.for_release("a") != keyed.for_release("b")
+    assert NoiseSource().kind == "secure" and NoiseSource().seed != NoiseSource().seed
+
+
+def test_without_a_cut_rows_are_no_longer_than_the_noise_covers(spark, small):
+    _, tx, letters = small
+    cfg = MinerConfig(minsup=1, card_max=2, noise=NONE, cut="none", thresholds="single")
+    out = miner.mine_bounded(tx, letters, 2, cfg)
+    assert sum(as_dict(out.itemsets.where("size = 1"), "noisy").values()) <= 2 * tx.count()
+    assert sum(as_dict(out.itemsets.where("size = 2"), "noisy").values()) <= tx.count()
+
+
+def test_numbering_by_ranges_is_the_same(spark):
+    items = spark.range(5000).select(F.sha2(F.col("id").cast("string"), 256).alias("item")).unionByName(spark.createDataFrame([(None,), ("a",)], "item string"))
+    assert sorted(map(tuple, transactions.alphabet(items).collect())) == sorted(map(tuple, transactions.alphabet(items, large=True).collect()))
+    assert transactions.alphabet(items.limit(0), large=True).count() == 0
+
+
+def test_baselines_book_and_draw_what_they_should(spark, small):
+    from privmine.plans.budget import BudgetLedger
+
+    data, tx, _ = small
+    ledgers = [BudgetLedger(1.0) for _ in range(3)]
+    topk_basis(tx, 12, 1.0, NoiseSource(), max_len=4, ledger=ledgers[0])
+    drawn = topk_fixed_size(tx, 9, 2, 20, 1.0, NONE, gamma=1e9, ledger=ledgers[1])
+    published(tx, 9, 1.0, NoiseSource(), fanout=3, ledger=ledgers[2])
+    assert all(x.spent == pytest.approx(1.0) for x in ledgers)
+    # whatever way a pair was drawn, its support is counted
+    assert all(brute(data, 0, 2)[c] == n for c, n in as_dict(drawn, "noisy").items())
+    keyed = as_dict(topk_fixed_size(tx, 9, 2, 20, 1e4, NoiseSource("keyed", "3"), gamma=300.0), "noisy")
+    assert len(keyed) == 20 and all(abs(brute(data, 0, 2).get(c, 0) - n) <= 2 for c, n in keyed.items())
+
+
+def test_empty_groups_are_published_too(spark):
+    """With 20 items in two levels: their number is binomial, and no group says whether it has rows."""
+    from privmine.operators.baselines import publish
+
+    tx = spark.createDataFrame([(i, [0, 1]) for i in range(50)], "tid long, items array<int>")
+    n = 0
+    for seed in range(12):
+        cells = {tuple(r["items"]): r["n"] for r in published(tx, 6, 0.6, NoiseSource("keyed", str(seed)), fanout=6, multiple=0.5).collect()}
+        assert (0, 1) in cells and all(0 <= x < 6 for c in cells for x in c)
+        n += len(cells) - 1
+    # 62 empty groups, a threshold of ln(63) / 0.6
+    a = math.exp(-0.6)
+    want = 12 * 62 * a ** math.ceil(publish.threshold(63, 0.6, 0.5)) / (1 + a)
+    assert abs(n - want) <= 5 * math.sqrt(want)
+
+
+def test_items_without_rows_pass_by_the_same_law(spark):
+    tx = spark.createDataFrame([(i, [0, 1]) for i in range(40)], "tid long, items array<int>")
+    letters = spark.range(20_000).select(F.col("id").cast("int").alias("item_id"), F.col("id").cast("string").alias("item"))
+    cfg = MinerConfig(minsup=12, card_max=2, cap=2, cut="random", recut="once", thresholds="single", noise=NoiseSource("keyed", "4"))
+    each, lazy = (as_dict(miner.mine_bounded(tx, letters, 1, replace(cfg, zero_cells=z)).itemsets, "noisy") for z in ("each", "lazy"))
+    assert {c: n for c, n in each.items() if c in ((0,), (1,))} == {c: n for c, n in lazy.items() if c in ((0,), (1,))}
+    a = math.exp(-0.95 / 2)
+    want = 19_998 * a**12 / (1 + a)
+    assert all(abs(len(x) - 2 - want) < 5 * math.sqrt(want) and min(x.values()) >= 12 for x in (each, lazy))
+
+
 def test_sizes_are_not_capped(spark, small, monkeypatch):
     from privmine.operators.baselines import basis
     from privmine.plans.budget import BudgetLedger

@@ -1,5 +1,7 @@
 """Streams, releases by window, sources and sinks."""
 
+from datetime import datetime
+
 import pytest
 from pyspark.sql import functions as F
 
@@ -22,15 +24,34 @@ def test_stream_equals_batch_and_each_window_is_released_once(spark, tmp_path):
     days = sorted(sink.released)
     assert len(days) >= 28 and len(sink.ledger) == len(days)
     tx, _ = transactions.standin(spark, SF, "userday_event")
-    day = (days[3] - __import__("datetime").datetime(1970, 1, 1)).days
+    day = (datetime.fromisoformat(days[3]) - datetime(1970, 1, 1)).days
     own = tx.where(F.col("tid") % 100_000 == day)
     want = {(tuple(r["itemset"]), r["noisy"]) for r in miner.mine_bounded(own, letters, 1, cfg).reported.collect()}
     assert set(sink.released[days[3]]) == want
     before = dict(sink.released)
-    sink(spark.createDataFrame([(days[0], 1, ["click"])], "start timestamp, user_id long, items array<string>"), 99)
+    sink(spark.createDataFrame([(datetime.fromisoformat(days[0]), 1, ["click"])], "start timestamp, user_id long, items array<string>"), 99)
     assert sink.released == before
 
 
+def test_windows_survive_a_restart_and_share_no_noise(spark, tmp_path):
+    letters = spark.createDataFrame([(0, "a"), (1, "b"), (2, "c")], "item_id int, item string")
+    rows = [(datetime(2024, 1, d), u, ["a", "b", "c"][: 1 + (u + d) % 3]) for d in (1, 2) for u in range(300)]
+    batch = spark.createDataFrame(rows, "start timestamp, user_id long, items array<string>")
+    cfg = MinerConfig(minsup=1, card_max=3, cap=3, thresholds="single", cut="random", recut="once")
+    sink = userday.WindowRelease(letters, cfg, 1, str(tmp_path / "out"))
+    sink(batch, 0)
+    assert len(sink.ledger) == 2 and len(sink.released) == 2
+    again = userday.WindowRelease(letters, cfg, 1, str(tmp_path / "out"))
+    again(batch, 0)
+    assert not again.released and sorted(again.ledger) == sorted(sink.ledger)
+    assert spark.read.parquet(str(tmp_path / "out" / "released")).count() == sum(map(len, sink.released.values()))
+    # the same counts in every window, and other noise
+    same = spark.createDataFrame([(datetime(2024, 1, d), u, ["a", "b", "c"]) for d in range(1, 9) for u in range(300)], "start timestamp, user_id long, items array<string>")
+    out = userday.WindowRelease(letters, cfg, 1)
+    out(same, 0)
+    assert len({tuple(v) for v in out.released.values()}) > 1
+
+
 def test_release_sink_refuses_exact_columns(spark, tmp_path):
     df = spark.createDataFrame([(1, "0|1", 12, 13.0, 14.0)], "size int, itemset string, noisy long, report_est double, extend_est double")
     io.write_release(df, str(tmp_path / "out"), "run1")
