@@ -1,6 +1,7 @@
-"""The experiments, on databases made of the given tables. Each returns rows of scores; ``seeds`` repeats it.
+"""The experiments, on databases made of the given tables.
 
-(workload, db, method, param, size, precision, recall, f), means over the seeds; size -1 is all sizes.
+Each returns (workload, db, method, param, size, precision, recall, f) and the deviations of the last three
+over ``seeds`` runs; size -1 is all sizes.
 """
 
 from __future__ import annotations
@@ -17,8 +18,9 @@ from privmine.operators.baselines.fixed_size import topk_fixed_size
 from privmine.operators.baselines.publish import publish_then_mine
 from privmine.operators.histogram import cardinality_histogram
 from privmine.plans.config import MinerConfig
+from privmine.session import cut_lineage
 
-CARD_MAX = {"order_brand": 15, "order_type": 6, "order_supp": 15, "order_part": 15, "cust_brand": 25, "doc_bench_en": 250}
+CARD_MAX = {"order_brand": 15, "order_type": 6, "order_supp": 15, "order_part": 15, "cust_brand": 25, "cust_part": 100, "doc_bench_en": 250}
 
 
 class Bench:
@@ -38,11 +40,26 @@ class Bench:
         return MinerConfig(card_max=self.card_max, noise=NoiseSource("keyed", str(seed)), **more)
 
 
-def averaged(rows: list[DataFrame]) -> DataFrame:
-    every = rows[0]
-    for r in rows[1:]:
-        every = every.unionByName(r)
-    return every.groupBy("workload", "db", "method", "param", "size").agg(*[F.round(F.avg(c), 6).alias(c) for c in ("precision", "recall", "f")])
+KEYS = ("workload", "db", "method", "param", "size")
+
+
+def over(seeds: int, run) -> DataFrame:
+    """``run(seed)`` gives a list of scores; their means and deviations. Runs are written out as they end."""
+
+    def one(seed: int) -> DataFrame:
+        every = None
+        for score in run(seed):
+            every = score if every is None else every.unionByName(score)
+        return cut_lineage(every)
+
+    return metrics.repeat(one, seeds, KEYS)
+
+
+def union(frames: list[DataFrame]) -> DataFrame:
+    every = frames[0]
+    for f in frames[1:]:
+        every = every.unionByName(f)
+    return every
 
 
 def tagged(score: DataFrame, workload: str, db: str, method: str, param: str) -> DataFrame:
@@ -58,97 +75,124 @@ def cardinality(spark, sf_dir, dbs=("order_brand", "order_supp")) -> DataFrame:
     return out
 
 
-def threshold_sweep(spark, sf_dir, db="order_type", rels=(0.10, 0.05, 0.02), max_size=3, seeds=1) -> DataFrame:
+def threshold_sweep(spark, sf_dir, db="order_type", rels=(0.10, 0.05, 0.02), max_size=3, seeds=10) -> DataFrame:
     """The full miner against basis sets at the true k."""
-    b, rows = Bench(spark, sf_dir, db), []
-    for rel in rels:
-        truth = b.truth(rel * b.n, max_size)
-        k = truth.count()
-        for seed in range(seeds):
+    b = Bench(spark, sf_dir, db)
+    truths = {rel: b.truth(rel * b.n, max_size) for rel in rels}
+    ks = {rel: truth.count() for rel, truth in truths.items()}
+
+    def run(seed):
+        for rel, truth in truths.items():
             cfg = b.config(seed, rel_minsup=rel, max_size=max_size)
-            rows.append(tagged(metrics.score(miner.mine_private(b.tx, b.letters, cfg).reported, truth), "threshold", db, "miner", rel))
-            rows.append(tagged(metrics.score(topk_basis(b.tx, k, 1.0, cfg.noise, max_size=max_size), truth), "threshold", db, "basis", rel))
-    return averaged(rows)
+            yield tagged(metrics.score(miner.mine_private(b.tx, b.letters, cfg).reported, truth), "threshold", db, "miner", rel)
+            yield tagged(metrics.score(topk_basis(b.tx, ks[rel], 1.0, cfg.noise, max_size=max_size), truth), "threshold", db, "basis", rel)
 
+    return over(seeds, run)
 
-def topk_sweep(spark, sf_dir, db="order_type", ks=(10, 25, 50), max_size=3, seeds=1) -> DataFrame:
+
+def topk_sweep(spark, sf_dir, db="order_type", ks=(10, 25, 50, 100, 200), max_size=3, seeds=10) -> DataFrame:
     """Top-k by a noisy threshold against basis sets."""
-    b, rows = Bench(spark, sf_dir, db), []
-    for k in ks:
-        truth = exact.exact_topk(b.tx, k, max_size=max_size).cache()
-        for seed in range(seeds):
+    b = Bench(spark, sf_dir, db)
+    truths = {k: exact.exact_topk(b.tx, k, max_size=max_size).cache() for k in ks}
+
+    def run(seed):
+        for k, truth in truths.items():
             cfg = b.config(seed, max_size=max_size)
-            rows.append(tagged(metrics.score(miner.mine_topk(b.tx, b.letters, k, cfg).itemsets, truth), "topk", db, "miner", k))
-            rows.append(tagged(metrics.score(topk_basis(b.tx, k, 1.0, cfg.noise, max_size=max_size), truth), "topk", db, "basis", k))
-    return averaged(rows)
+            yield tagged(metrics.score(miner.mine_topk(b.tx, b.letters, k, cfg).itemsets, truth), "topk", db, "miner", k)
+            yield tagged(metrics.score(topk_basis(b.tx, k, 1.0, cfg.noise, max_size=max_size), truth), "topk", db, "basis", k)
+
+    return over(seeds, run)
 
 
-def vs_publish(spark, sf_dir, db="order_brand", rel=0.02, max_size=2, fanout=5, seeds=1) -> DataFrame:
-    """The miner against exact mining of a published database; the share of rows left is the publisher's param."""
-    b, rows = Bench(spark, sf_dir, db), []
+def vs_publish(spark, sf_dir, db="order_brand", rel=0.02, max_size=2, fanout=5, seeds=10) -> DataFrame:
+    """The miner against exact mining of a published database.
+
+    The rows of method "rows left" have the published share of the rows in place of f.
+    """
+    b = Bench(spark, sf_dir, db)
     truth = b.truth(rel * b.n, max_size)
-    for seed in range(seeds):
+
+    def run(seed):
         cfg = b.config(seed, rel_minsup=rel, max_size=max_size)
-        rows.append(tagged(metrics.score(miner.mine_private(b.tx, b.letters, cfg).reported, truth), "publish", db, "miner", rel))
+        yield tagged(metrics.score(miner.mine_private(b.tx, b.letters, cfg).reported, truth), "publish", db, "miner", rel)
         mined, left = publish_then_mine(b.tx, b.n_items, rel * b.n, 1.0, cfg.noise, fanout, max_size)
-        rows.append(tagged(metrics.score(mined, truth), "publish", db, "published", rel))
-        del left
-    return averaged(rows)
+        found = metrics.score(mined, truth)
+        yield tagged(found, "publish", db, "published", rel)
+        none = F.lit(None).cast("double")
+        yield tagged(found.withColumns({"precision": none, "recall": none, "f": F.lit(left / b.n)}), "publish", db, "rows left", rel)
 
+    return over(seeds, run)
 
-GRID = {"random, one threshold": ("random", "once", "single"), "random, two": ("random", "once", "dual"), "greedy, one threshold": ("greedy", "per_level", "single"), "greedy, two": ("greedy", "per_level", "dual")}
 
+#: Which cut, made anew for each level or once, with how many thresholds.
+GRID = {
+    "random, one threshold": ("random", "once", "single"), "random, two": ("random", "once", "dual"),
+    "random per level, one threshold": ("random", "per_level", "single"), "random per level, two": ("random", "per_level", "dual"),
+    "greedy, one threshold": ("greedy", "per_level", "single"), "greedy, two": ("greedy", "per_level", "dual"),
+}
 
-def ablation(spark, sf_dir, db="order_brand", rel=0.02, max_size=2, seeds=1, by_size=False, name="ablation") -> DataFrame:
+
+def ablation(spark, sf_dir, db="order_brand", rel=0.02, max_size=2, seeds=10, by_size=False, name="ablation") -> DataFrame:
     """Which of the two heuristics gains what."""
-    b, rows = Bench(spark, sf_dir, db), []
+    b = Bench(spark, sf_dir, db)
     truth = b.truth(rel * b.n, max_size)
-    for method, (cut, recut, thresholds) in GRID.items():
-        for seed in range(seeds):
-            cfg = b.config(seed, rel_minsup=rel, cut=cut, recut=recut, thresholds=thresholds)
-            rows.append(tagged(metrics.score(miner.mine_bounded(b.tx, b.letters, max_size, cfg).reported, truth, by_size), name, db, method, rel))
-    return averaged(rows)
+
+    def run(seed):
+        for method, (how, recut, thresholds) in GRID.items():
+            cfg = b.config(seed, rel_minsup=rel, cut=how, recut=recut, thresholds=thresholds)
+            yield tagged(metrics.score(miner.mine_bounded(b.tx, b.letters, max_size, cfg).reported, truth, by_size), name, db, method, rel)
+
+    return over(seeds, run)
 
 
-def pairs(spark, sf_dir, db="order_brand", rel=0.02, seeds=1) -> DataFrame:
+def pairs(spark, sf_dir, db="order_brand", rel=0.02, seeds=10) -> DataFrame:
     """Size two only, with per-size top-k at the true number of pairs."""
     b = Bench(spark, sf_dir, db)
     truth = b.truth(rel * b.n, 2).where("size = 2").cache()
     k = truth.count()
-    rows = [tagged(metrics.score(topk_fixed_size(b.tx, b.n_items, 2, k, 1.0, NoiseSource("keyed", str(seed))), truth, True).where("size = 2"), "pairs", db, "per-size top-k", rel) for seed in range(seeds)]
-    return ablation(spark, sf_dir, db, rel, 2, seeds, True, "pairs").where("size = 2").unionByName(averaged(rows))
 
+    def run(seed):
+        yield tagged(metrics.score(topk_fixed_size(b.tx, b.n_items, 2, k, 1.0, NoiseSource("keyed", str(seed))), truth, True).where("size = 2"), "pairs", db, "per-size top-k", rel)
 
-def cap_sweep(spark, sf_dir, db="order_part", rel=0.0025, caps=(1, 2, 3, 4, 5, 6, 8, 13), seeds=1) -> DataFrame:
+    return ablation(spark, sf_dir, db, rel, 2, seeds, True, "pairs").where("size = 2").unionByName(over(seeds, run))
+
+
+def cap_sweep(spark, sf_dir, db="order_part", rel=0.0025, caps=(1, 2, 3, 4, 5, 6, 8, 13), seeds=10, first_seed=1) -> DataFrame:
     """Singletons at fixed caps."""
-    b, rows = Bench(spark, sf_dir, db), []
+    b = Bench(spark, sf_dir, db)
     truth = b.truth(rel * b.n, 1)
-    for cap in caps:
-        for seed in range(seeds):
-            cfg = b.config(seed + 1, rel_minsup=rel, cap=cap)
-            rows.append(tagged(metrics.score(miner.mine_singletons(b.tx, b.letters, cfg).reported, truth), "cap", db, "singletons", f"{cap:03d}"))
-    return averaged(rows)
 
+    def run(seed):
+        for cap in caps:
+            cfg = b.config(seed + first_seed, rel_minsup=rel, cap=cap)
+            yield tagged(metrics.score(miner.mine_singletons(b.tx, b.letters, cfg).reported, truth), "cap", db, "singletons", f"{cap:03d}")
+
+    return over(seeds, run)
 
-def no_cut(spark, sf_dir, db="order_brand", rel=0.02, max_size=2, seeds=1) -> DataFrame:
+
+def no_cut(spark, sf_dir, db="order_brand", rel=0.02, max_size=2, seeds=10) -> DataFrame:
     """The miner against one that adds noise without cutting."""
-    b, rows = Bench(spark, sf_dir, db), []
+    b = Bench(spark, sf_dir, db)
     truth = b.truth(rel * b.n, max_size)
-    for seed in range(seeds):
+
+    def run(seed):
         cfg = b.config(seed, rel_minsup=rel)
-        rows.append(tagged(metrics.score(miner.mine_bounded(b.tx, b.letters, max_size, cfg).reported, truth), "no cut", db, "miner", rel))
-        rows.append(tagged(metrics.score(miner.mine_uncut(b.tx, b.letters, max_size, cfg).reported, truth), "no cut", db, "uncut", rel))
-    return averaged(rows)
+        yield tagged(metrics.score(miner.mine_bounded(b.tx, b.letters, max_size, cfg).reported, truth), "no cut", db, "miner", rel)
+        yield tagged(metrics.score(miner.mine_uncut(b.tx, b.letters, max_size, cfg).reported, truth), "no cut", db, "uncut", rel)
+
+    return over(seeds, run)
 
 
-def large_k(spark, sf_dir, db="order_brand", ks=(50, 200, 300), seeds=1) -> DataFrame:
+def large_k(spark, sf_dir, db="doc_bench_en", ks=(50, 200, 1000), max_size=3, seeds=10) -> DataFrame:
     """Basis sets as k grows."""
-    b, rows = Bench(spark, sf_dir, db), []
-    for k in ks:
-        truth = exact.exact_topk(b.tx, k, max_size=2).cache()
-        for seed in range(seeds):
-            rows.append(tagged(metrics.score(topk_basis(b.tx, k, 1.0, NoiseSource("keyed", str(seed)), max_size=2), truth), "large k", db, "basis", k))
-    return averaged(rows)
+    b = Bench(spark, sf_dir, db)
+    truths = {k: exact.exact_topk(b.tx, k, max_size=max_size).cache() for k in ks}
+
+    def run(seed):
+        for k, truth in truths.items():
+            yield tagged(metrics.score(topk_basis(b.tx, k, 1.0, NoiseSource("keyed", str(seed)), max_size=max_size), truth), "large k", db, "basis", k)
+
+    return over(seeds, run)
 
 
 def overhead(spark, sf_dir, db="order_brand", rel=0.02, max_size=2) -> tuple[float, float]:

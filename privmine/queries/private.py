@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import re
+
 from pyspark.sql import functions as F
 
 from privmine.functions.noise import NoiseSource, geometric_sql, gumbel_sql
@@ -212,6 +214,36 @@ def q_mine_private(spark, sf_dir):
     return in_full(miner.mine_private(*standin(spark, sf_dir, "order_type"), cfg))
 
 
+def greedy_triples(cands: str, source: str, cap: str) -> str:
+    """The same cut for triples; CTEs that end in ``greedycut3``."""
+    text = greedy(cands, source, cap)
+    a, b = text.index("live as ("), text.index("step as (")
+    live = f"""live as (select u.tid, c.a, c.b, c.c, c.score from longrow join useful u using (tid) join {cands} c on c.a = u.item_id join useful v on v.tid = u.tid and v.item_id = c.b join useful w on w.tid = u.tid and w.item_id = c.c),
+startrow as (select tid, list([a, b, c] order by a, b, c) as pairs, list(score order by a, b, c) as scores, list(3 * score order by a, b, c) as weights, {cap} as most from live group by tid),
+"""
+    text = text[:a] + live + text[b:]
+    text = text.replace(f"select b from {cands}", f"select b from {cands} union select c from {cands}")
+    for name in ("useful", "longrow", "live", "startrow", "step", "lastrow", "greedycut"):
+        text = re.sub(rf"\b{name}\b", f"{name}3", text)
+    return text
+
+
+MINSUP = "(select minsup from par)"
+THIRD = f"""k2 as (select cast(split_part(itemset, '|', 1) as integer) as a, cast(split_part(itemset, '|', 2) as integer) as b, itemset, noisy from e2 where extend_est >= {MINSUP}),
+cand3 as (select p.a, p.b, q.b as c, p.itemset || '|' || q.b as itemset, p.noisy + q.noisy + r.noisy as score from k2 p join k2 q on p.a = q.a and p.b < q.b join k2 r on r.a = p.b and r.b = q.b),
+par3 as (select 0.3 / least(cap * (cap - 1) * (cap - 2) // 6, (select count(*) from cand3)) as rate3 from cap),
+{greedy_triples('cand3', 'tx', '(select cap from cap)')},
+l3 as (select c.itemset, coalesce(s.support, 0) + {noise('(select rate3 from par3)', 'level3', 'c.itemset')} as noisy from cand3 c left join ({sql.supports(3, 'greedycut3')}) s using (itemset)),
+r3 as (select {sql.retain(3)} as r), e3 as ({sql.estimates('l3', '(select rate3 from par3)', '(select r from r3)')})"""
+RESULT3 = f"{RESULT} union all select 3, itemset, noisy, round(report_est, 4), round(extend_est, 4), report_est >= {MINSUP} from e3 where extend_est >= {MINSUP}"
+
+
+@query(f"with recursive {mined('order_type', 6, '0.08 * n', DEEP.replace('0.2', '0.08'), '0.3', '0.27', 0.03)}, {THIRD} select * from ({RESULT3}) where (select depth from depth) = 3")
+def q_mine_private_3(spark, sf_dir):
+    """The depth comes out as three at this threshold; the check covers that depth alone."""
+    return in_full(miner.mine_private(*standin(spark, sf_dir, "order_type"), MinerConfig(rel_minsup=0.08, card_max=6, noise=KEYED)))
+
+
 @query()
 def q_mine_private_deep(spark, sf_dir):
     cfg = MinerConfig(rel_minsup=0.05, card_max=6, noise=KEYED, size_limit=6)
@@ -267,7 +299,25 @@ def q_basis_bins(spark, sf_dir):
     return basis.noisy_bins(standin(spark, sf_dir)[0], BASES, 0.5, KEYED)
 
 
-@query()
+def basis_sql(k: str, max_size: int | None = None) -> str:
+    """Six items, so one basis holds all that are drawn: item count, items, bins, sums over supersets."""
+    sizes = range(1, (max_size or 6) + 1)
+    every = " union all ".join(f"select {x} as size, * from ({sql.supports(x)})" for x in sizes)
+    return f"""with {OT}, k as (select {k} as k), every as ({every}),
+kth as (select case when count(*) >= any_value(k) then min(support) else 0 end as kth from (select support, row_number() over (order by support desc, size, itemset) as r from every), k where r <= k),
+singles as (select cast(item_id as varchar) as itemset, item_id, count(*) as support from tx group by 1, 2),
+ranked as (select row_number() over (order by support desc) - 1 as i, support from singles),
+fits as (select i, -abs(support - kth) * 0.1 / 2 + {gumbel_sql('1', 'rank', 'i')} as fit from ranked, kth),
+wanted as (select cast(arg_max(i, fit) + 1 as bigint) as n from fits),
+own as (select item_id, row_number() over (order by item_id) - 1 as p from (select item_id, row_number() over (order by support * (0.4 / (2 * n)) + {gumbel_sql('1', 'items', 'itemset')} desc, itemset) as r, n from singles, wanted) where r <= n),
+masks as (select tid, coalesce(sum(1 << p), 0) as mask from tx left join own using (item_id) group by tid),
+cells as (select m, (select count(*) from masks where mask = m) + {noise('0.5', 'bins', "'0:' || m")} as noisy from (select unnest(range(0, 1 << (select n from wanted))) as m)),
+sums as (select a.m, sum(b.noisy) as noisy from cells a join cells b on (a.m & b.m) = a.m where a.m > 0 group by a.m),
+named as (select m, any_value(noisy) as noisy, count(*) as size, list(item_id order by item_id) as items, string_agg(cast(item_id as varchar), '|' order by item_id) as itemset from sums join own on (m >> p) & 1 = 1 group by m)
+select cast(size as integer) as size, itemset, round(cast(noisy as double), 4) as noisy from (select *, row_number() over (order by noisy desc, size, items) as r from named where size <= {max_size or 6}), k where r <= k"""
+
+
+@query(basis_sql("20"))
 def q_topk_basis(spark, sf_dir):
     out = basis.topk_basis(standin(spark, sf_dir, "order_type")[0].cache(), 20, 1.0, KEYED)
     return out.select("size", key_of("itemset").alias("itemset"), F.round("noisy", 4).alias("noisy"))
@@ -282,8 +332,9 @@ def q_exponential_draws(spark, sf_dir):
     return shown(pairs.where(key_of("itemset").isin(["|".join(map(str, s)) for s in drawn])), "support")
 
 
-@query()
+@query(f"with {OB} select itemset, support + {noise('(1.0 / 40)', 'out2', 'itemset')} as noisy from (select itemset, support, row_number() over (order by support * (1.0 / 80) + {gumbel_sql('1', 'draw2', 'itemset')} desc, itemset) as r from ({sql.supports(2)})) where r <= 20")
 def q_fixed_size_topk(spark, sf_dir):
+    """The bound lies under every support here, so all pairs are listed."""
     return shown(fixed_size.topk_fixed_size(standin(spark, sf_dir)[0].cache(), 25, 2, 20, 1.0, KEYED), "noisy")
 
 
@@ -299,6 +350,13 @@ select cell as items, count(*) + {noise('0.5', 'publish2', 'cell')} as n from c
 
 @query(publish_sql())
 def q_publish(spark, sf_dir):
+    cells = publish.published(standin(spark, sf_dir)[0], 25, 1.0, KEYED, fanout=5, empties=False)
+    return cells.select(F.array_join(F.transform("items", lambda x: x.cast("string")), ",").alias("items"), "n")
+
+
+@query()
+def q_publish_private(spark, sf_dir):
+    """Empty groups, too; their number and places come from numpy's generator."""
     cells = publish.published(standin(spark, sf_dir)[0], 25, 1.0, KEYED, fanout=5)
     return cells.select(F.array_join(F.transform("items", lambda x: x.cast("string")), ",").alias("items"), "n")
 
@@ -306,7 +364,7 @@ def q_publish(spark, sf_dir):
 @query(f"select cast(sum(n) as bigint) as published, (select count(distinct l_orderkey) from lineitem) as original from ({publish_sql()})")
 def q_publish_survivors(spark, sf_dir):
     tx = standin(spark, sf_dir)[0].cache()
-    return publish.published(tx, 25, 1.0, KEYED, fanout=5).agg(F.sum("n").alias("published")).withColumn("original", F.lit(tx.count()).cast("long"))
+    return publish.published(tx, 25, 1.0, KEYED, fanout=5, empties=False).agg(F.sum("n").alias("published")).withColumn("original", F.lit(tx.count()).cast("long"))
 
 
 MINED = "select 1 as size, cast(x as varchar) as itemset, cast(sum(n) as bigint) as support from u group by x union all select 2, a.x || '|' || b.x, cast(sum(a.n) as bigint) from u a join u b on a.items = b.items and a.x < b.x group by a.x, b.x"
@@ -315,10 +373,13 @@ MINED = "select 1 as size, cast(x as varchar) as itemset, cast(sum(n) as bigint)
 @query(f"with cells as ({publish_sql()}), u as (select items, n, cast(unnest(string_split(items, ',')) as integer) as x from cells) select * from ({MINED}) where support > 0.02 * (select count(distinct l_orderkey) from lineitem)")
 def q_publish_then_mine(spark, sf_dir):
     tx = standin(spark, sf_dir)[0].cache()
-    return publish.publish_then_mine(tx, 25, 0.02 * tx.count(), 1.0, KEYED, fanout=5, max_size=2)[0].select("size", key_of("itemset").alias("itemset"), "support")
+    return publish.publish_then_mine(tx, 25, 0.02 * tx.count(), 1.0, KEYED, fanout=5, max_size=2, empties=False)[0].select("size", key_of("itemset").alias("itemset"), "support")
 
 
-@query()
+COUNTED = " union all ".join(f"select support from ({sql.supports(x)})" for x in (1, 2, 3))
+
+
+@query(basis_sql(f"(select count(*) from ({COUNTED}) where support > 0.1 * (select n from n))", 3))
 def q_threshold_via_topk(spark, sf_dir):
     """A top-k method at the true number of frequent itemsets."""
     tx, _ = standin(spark, sf_dir, "order_type")
@@ -328,7 +389,10 @@ def q_threshold_via_topk(spark, sf_dir):
     return out.select("size", key_of("itemset").alias("itemset"), F.round("noisy", 4).alias("noisy"))
 
 
-@query()
+FAN = "least(list_product(list_transform(range(s), lambda j: (c + 1 - j) / cast(j + 1 as double))), 300)"
+
+
+@query(f"select s as size, cast(m as double) as minsup, cast(coalesce(min(case when sqrt(2) * {FAN} / 0.5 > 0.25 * m then c end), 25) as integer) as cap from (values (2), (3), (4)) a(s), (values (100.0), (295.0), (1475.0)) b(m), range(1, 25) r(c) where c >= s group by s, m")
 def q_policy_caps(spark, sf_dir):
     """Caps that the noise budget allows: an alternative to the cap of the first level."""
     rows = []
