@@ -3,9 +3,10 @@
 Lengths are whole numbers up to the capacity, so the whole instance is its histogram: at most ``capacity``
 counts, whatever the number of documents. The driver solves the histogram. First the dominance reduction
 after Martello and Toth fixes sets that no other choice for their largest document can beat: a document
-with which nothing else fits, one that another fills exactly, and one whose largest partner is at least
-as long as any two documents that would fit in its stead, where no three would. Sets of
-three are not fixed. What is left is packed best-fit, longest first.
+with which nothing else fits, one that another fills exactly, one whose largest partner is at least as long
+as any two documents that would fit in its stead, and one with the two that fill it best, if the longer of
+them is its largest partner and the shorter cannot be exchanged for a longer one; the last two only where no
+three others fit. What is left is packed best-fit, longest first.
 The result is a list of runs (length, ranks, sequence numbers, place), to which each document is led by
 its rank among the documents of its length. Ranks are dealt in hash buckets, so that a length which a
 third of all rows share is ranked by many tasks.
@@ -148,18 +149,25 @@ def reduce_dominated(counts: np.ndarray, capacity: int, out: list) -> np.ndarray
     """
     counts, left = counts.copy(), np.zeros_like(counts)
 
-    def best_pair(every: np.ndarray, room: int) -> int:
-        """The largest sum of two present lengths that fits."""
-        there, best = np.flatnonzero(every[: room + 1]), 0
+    def best_pair(every: np.ndarray, room: int) -> tuple[int, int]:
+        """The two present lengths that fit with the largest sum, the longer one first; of equal sums that with the longest."""
+        there, best = np.flatnonzero(every[: room + 1]), (0, 0)
         at = np.searchsorted(there, room - there, side="right") - 1
         for a, k in zip(there, at):
             b = int(there[k]) if k >= 0 else 0
             if b == a and every[a] < 2:
                 b = int(there[k - 1]) if k > 0 else 0
-            if b:
-                best = max(best, int(a) + b)
+            if b and (int(a) + b, max(int(a), b)) > (sum(best), best[0]):
+                best = max(int(a), b), min(int(a), b)
         return best
 
+    def longer_two(every: np.ndarray, pair: tuple[int, int], room: int) -> bool:
+        """Whether two documents that stand just before the pair's shorter one in order of length fit, other than the pair's longer."""
+        above = np.flatnonzero(every[pair[1] + 1 :])[:2] + pair[1] + 1
+        next_two = np.repeat(above, np.minimum(every[above], 2))[:2]
+        between = int(every[pair[1] + 1 : pair[0] + 1].sum())  # the longer one of the pair is the last of these
+        return pair[0] > pair[1] and between > 2 and len(next_two) == 2 and int(next_two.sum()) <= room
+
     for length in range(capacity, 0, -1):
         while counts[length]:
             room, every = capacity - length, counts + left
@@ -172,12 +180,18 @@ def reduce_dominated(counts: np.ndarray, capacity: int, out: list) -> np.ndarray
                 smallest = np.repeat(fits[:3], np.minimum(every[fits[:3]], 3))[:3]
                 three = len(smallest) == 3 and smallest.sum() <= room
                 free = int(counts[partner]) - (partner == length)
-                if free < 1 or partner != room and (three or partner < best_pair(every, room)):
+                pair = (0, 0) if partner == room or three else best_pair(every, room)
+                fixed = ()
+                if free >= 1 and (partner == room or not three and partner >= sum(pair)):
+                    fixed = (length, partner)
+                elif not three and sum(pair) > partner and pair[0] == partner and not longer_two(every, pair, room):
+                    fixed = (length, *pair)
+                need = {x: fixed.count(x) for x in fixed}
+                times = min((int(counts[x]) // n for x, n in need.items()), default=0)
+                if not times:
                     left[length] += counts[length]
                     counts[length] = 0
                     break
-                fixed = (length, partner)
-                times = int(counts[length]) // 2 if partner == length else int(min(counts[length], counts[partner]))
             for x in fixed:
                 counts[x] -= times
             out.append((fixed, times))

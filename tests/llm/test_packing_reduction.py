@@ -22,15 +22,18 @@ def fewest(lengths, capacity):
 def test_reduction_keeps_the_optimum():
     from privmine.llm.packing import reduce_dominated
 
-    rng = random.Random(1)
-    for _ in range(400):
+    rng, triples = random.Random(1), 0
+    for k in range(600):
         capacity = rng.choice((12, 20, 31))
-        lengths = tuple(sorted((rng.randint(1, capacity) for _ in range(rng.randint(1, 8))), reverse=True))
+        pool = range(1, capacity + 1) if k % 2 else [rng.randint(max(1, capacity // 8), capacity // 2 + 2) for _ in range(4)]
+        lengths = tuple(sorted((rng.choice(pool) for _ in range(rng.randint(1, 8))), reverse=True))
         out = []
         left = reduce_dominated(np.bincount(lengths, minlength=capacity + 1), capacity, out)
         rest = tuple(sorted(np.repeat(np.arange(capacity + 1), left).tolist(), reverse=True))
         assert sorted(rest + tuple(x for fixed, n in out for x in fixed * n), reverse=True) == list(lengths)
         assert sum(n for _, n in out) + fewest(rest, capacity) == fewest(lengths, capacity), lengths
+        triples += sum(len(fixed) == 3 for fixed, _ in out)
+    assert triples > 50
 
 
 def test_last_short_document_finds_room():
