@@ -42,8 +42,8 @@ from privmine.session import cut_lineage, prepare, table
 ORDER = 4
 #: 4-grams of characters that workers hold a copy of (16 bytes each), and pairs of words (12 bytes each).
 TABLE_ROWS = 3_000_000
-HOT_PAIRS = 1_500_000
-FILTER_BYTES = 32_000_000
+HOT_PAIRS = 1_000_000
+FILTER_BYTES = 16_000_000
 #: Trusted ids, and keys of rejected rows, up to which they are broadcast.
 TRUSTED_ROWS = 4_000_000
 #: Trusted text (bytes) for which there is one shard of counts, and pairs that a task gathers before it sends them.
@@ -243,11 +243,14 @@ class Characters:
                 continue
             self.left[order] = Lookup(context, left)
             lower = self.chance(own & np.uint64((1 << (16 * (order - 1))) - 1), order - 1)
-            self.chances[order] = Lookup(own, share + left[np.searchsorted(context, own >> np.uint64(16))] * lower)
-        self.top = Lookup(levels[0][1], np.log(self.chance(levels[0][1], ORDER)))
+            chances = share + left[np.searchsorted(context, own >> np.uint64(16))] * lower
+            if order == ORDER:
+                self.top = Lookup(own, np.log(chances))
+            else:
+                self.chances[order] = Lookup(own, chances)
 
     def chance(self, grams: np.ndarray, order: int) -> np.ndarray:
-        out = self.chances[order].get(grams)
+        out = self.chances[order].get(grams) if order < ORDER else np.full(len(grams), np.nan)
         new = np.flatnonzero(np.isnan(out))
         if order == 1:
             out[new] = self.least
@@ -414,7 +417,6 @@ class Likelihood:
 
             whole = {lang: Characters(g, v.astype(np.int64)) for lang, (g, v) in chars.items()} if fits else {}
             some = {} if fits else {lang: Lookup(g, v) for lang, (g, v) in chars.items()}
-            frequent = {lang: Lookup(*table) for lang, table in hot.items()}
             task, number = TaskContext.get().partitionId(), 0
             waiting, rows, held, size = [], [], 0, 0
 
@@ -442,7 +444,7 @@ class Likelihood:
                     sizes["word"][at], sizes["run"][at] = got.n_pairs, got.n_runs
                     if lang in runs:
                         sums["run"][at] = added(runs[lang][got.runs], got.n_runs)
-                    value, cold = chances(got.pairs, languages[lang], frequent.get(lang), bits)
+                    value, cold = chances(got.pairs, languages[lang], hot.get(lang), bits)
                     value = value - unknown * ((got.pairs & np.uint32(0xFFFF)) == lm_words.UNKNOWN)
                     sums["word"][at] = added(value, got.n_pairs)
                     if len(cold):
@@ -523,11 +525,14 @@ def added(values: np.ndarray, sizes: np.ndarray) -> np.ndarray:
     return np.bincount(np.repeat(np.arange(len(sizes)), sizes), values, len(sizes))
 
 
-def chances(pairs: np.ndarray, language: lm_words.Language, hot: Lookup | None, bits: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+def chances(pairs: np.ndarray, language: lm_words.Language, hot: tuple[np.ndarray, np.ndarray] | None, bits: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """log p of pairs as if those that the copy doesn't have were never seen, and which of them may have been."""
-    out = hot.get(pairs) if hot is not None else np.full(len(pairs), np.nan)
-    cold = np.flatnonzero(np.isnan(out))
-    out[cold] = language.unseen(pairs[cold])
+    out, cold = language.unseen(pairs), np.arange(len(pairs))
+    if hot is not None:
+        at = np.minimum(np.searchsorted(hot[0], pairs), len(hot[0]) - 1)
+        known = hot[0][at] == pairs
+        out[known] = hot[1][at[known]]
+        cold = np.flatnonzero(~known)
     return out, cold[lm_words.perhaps_counted(pairs[cold], bits)]
 
 
