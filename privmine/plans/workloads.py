@@ -22,6 +22,9 @@ from privmine.session import cut_lineage
 
 CARD_MAX = {"order_brand": 15, "order_type": 6, "order_supp": 15, "order_part": 15, "cust_brand": 25, "cust_part": 100, "doc_bench_en": 250}
 
+#: Rows as long as these need a cap far below what covers most of them: noise grows with its square on pairs.
+CAPS = {"doc_bench_en": 10}
+
 
 class Bench:
     """A database with what its experiments share."""
@@ -37,7 +40,7 @@ class Bench:
         return exact.exact_levelwise(self.tx, minsup, max_size).cache()
 
     def config(self, seed: int, **more) -> MinerConfig:
-        return MinerConfig(card_max=self.card_max, noise=NoiseSource("keyed", str(seed)), **more)
+        return MinerConfig(**{"card_max": self.card_max, "cap": CAPS.get(self.db), "noise": NoiseSource("keyed", str(seed))} | more)
 
 
 KEYS = ("workload", "db", "method", "param", "size")
