@@ -17,7 +17,7 @@ def main() -> None:
 
     sf_dir, seeds = sys.argv[1], int(sys.argv[2]) if len(sys.argv) > 2 else 10
     only = sys.argv[3:]
-    spark = SparkSession.builder.master("local[*]").config("spark.sql.shuffle.partitions", "8").config("spark.driver.memory", "8g").config("spark.ui.enabled", "false").config("spark.ui.showConsoleProgress", "false").config("spark.sql.session.timeZone", "UTC").getOrCreate()
+    spark = SparkSession.builder.master(os.environ.get("SPARK_MASTER", "local[*]")).config("spark.sql.shuffle.partitions", "8").config("spark.driver.memory", "4g").config("spark.ui.enabled", "false").config("spark.ui.showConsoleProgress", "false").config("spark.sql.session.timeZone", "UTC").getOrCreate()
     spark.sparkContext.setLogLevel("ERROR")
     runs = [
         ("cap", lambda: w.cap_sweep(spark, sf_dir, seeds=seeds)),
