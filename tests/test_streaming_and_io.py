@@ -90,3 +90,10 @@ def test_plans(spark):
     counts = count_supports(spark.read.parquet(f"{SF}/lineitem.parquet").select(F.array(F.col("l_linenumber")).alias("items")), every, 1)
     text = counts._jdf.queryExecution().executedPlan().toString()
     assert "BroadcastHashJoin" in text and text.count("Exchange hashpartitioning") <= 3
+
+
+def test_sessions_do_not_pass_the_driver(spark):
+    from privmine.queries import streams
+
+    plan = streams.q_stream_sessions(spark, SF)._jdf.queryExecution().executedPlan().toString()
+    assert "parquet" in plan and "LocalTableScan" not in plan
