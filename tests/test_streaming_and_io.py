@@ -97,3 +97,10 @@ def test_sessions_do_not_pass_the_driver(spark):
 
     plan = streams.q_stream_sessions(spark, SF)._jdf.queryExecution().executedPlan().toString()
     assert "parquet" in plan and "LocalTableScan" not in plan
+
+
+def test_sliding_windows_do_not_pass_the_driver(spark):
+    from privmine.queries import streams
+
+    plan = streams.q_stream_sliding(spark, SF)._jdf.queryExecution().executedPlan().toString()
+    assert "parquet" in plan and "LocalTableScan" not in plan
