@@ -104,3 +104,11 @@ def test_sliding_windows_do_not_pass_the_driver(spark):
 
     plan = streams.q_stream_sliding(spark, SF)._jdf.queryExecution().executedPlan().toString()
     assert "parquet" in plan and "LocalTableScan" not in plan
+
+
+def test_few_rows_open_few_stores(spark):
+    from privmine.queries import streams
+
+    assert streams.state_partitions(spark, 1) <= spark.sparkContext.defaultParallelism
+    with streams.settings(spark, {streams.PARTITIONS: "200"}):
+        assert streams.state_partitions(spark, 100 << 20) == 100 and streams.state_partitions(spark, 1 << 40) == 200
