@@ -60,3 +60,13 @@ def test_entry(spark):
 
     assert __spark_entry__.entry(spark).count() > 0
     assert set(__spark_entry__.oracle_sql()) <= set(__spark_entry__.queries())
+
+
+def test_no_cut_singletons_count_long_rows_whole(spark, tmp_path):
+    con = duckdb.connect()
+    con.execute("create table part as select k as p_partkey, 'brand ' || k as p_brand, 'type' as p_type, 1 as p_size from range(25) r(k)")
+    con.execute("create table lineitem as select o as l_orderkey, k as l_partkey, k as l_suppkey from range(300) a(o), range(25) r(k) where k < o % 26")
+    for t in ("part", "lineitem"):
+        con.execute(f"copy {t} to '{tmp_path}/{t}.parquet' (format parquet)")
+    found = QUERIES["q_no_cut_singletons"](spark, str(tmp_path)).select("itemset", "noisy").collect()
+    assert sorted(map(tuple, found)) == sorted(con.execute(f"select itemset, noisy from ({SQL['q_no_cut_singletons']})").fetchall())
