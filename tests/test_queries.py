@@ -70,3 +70,25 @@ def test_no_cut_singletons_count_long_rows_whole(spark, tmp_path):
         con.execute(f"copy {t} to '{tmp_path}/{t}.parquet' (format parquet)")
     found = QUERIES["q_no_cut_singletons"](spark, str(tmp_path)).select("itemset", "noisy").collect()
     assert sorted(map(tuple, found)) == sorted(con.execute(f"select itemset, noisy from ({SQL['q_no_cut_singletons']})").fetchall())
+
+
+def tables_read(spark, monkeypatch, name):
+    """The given tables that a query opens through Spark."""
+    from privmine.queries import mining, private, surface
+    from privmine.sources import io, standins
+
+    read, load = set(), io.load
+
+    def opened(spark, sf_dir, table, *columns):
+        read.add(table)
+        return load(spark, sf_dir, table, *columns)
+
+    for module in (mining, private, surface, standins):
+        monkeypatch.setattr(module, "load", opened, raising=False)
+    assert QUERIES[name](spark, SF).count() > 0
+    return read
+
+
+def test_q_eps_bound_reads_a_table(spark, monkeypatch):
+    read = tables_read(spark, monkeypatch, "q_eps_bound")
+    assert {"lineitem"} <= read
