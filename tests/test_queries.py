@@ -92,3 +92,8 @@ def tables_read(spark, monkeypatch, name):
 def test_q_eps_bound_reads_a_table(spark, monkeypatch):
     read = tables_read(spark, monkeypatch, "q_eps_bound")
     assert {"lineitem"} <= read
+
+
+def test_q_eps_sufficient_reads_a_table(spark, monkeypatch):
+    read = tables_read(spark, monkeypatch, "q_eps_sufficient")
+    assert {"lineitem"} <= read
