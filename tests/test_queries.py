@@ -102,3 +102,8 @@ def test_q_eps_sufficient_reads_a_table(spark, monkeypatch):
 def test_q_itemset_space_reads_a_table(spark, monkeypatch):
     read = tables_read(spark, monkeypatch, "q_itemset_space")
     assert {"lineitem"} <= read
+
+
+def test_q_estimates_reads_a_table(spark, monkeypatch):
+    read = tables_read(spark, monkeypatch, "q_estimates")
+    assert {"lineitem", "part"} <= read
