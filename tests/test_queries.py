@@ -107,3 +107,8 @@ def test_q_itemset_space_reads_a_table(spark, monkeypatch):
 def test_q_estimates_reads_a_table(spark, monkeypatch):
     read = tables_read(spark, monkeypatch, "q_estimates")
     assert {"lineitem", "part"} <= read
+
+
+def test_q_cutoffs_reads_a_table(spark, monkeypatch):
+    read = tables_read(spark, monkeypatch, "q_cutoffs")
+    assert {"lineitem", "part"} <= read
