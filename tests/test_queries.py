@@ -117,3 +117,8 @@ def test_q_cutoffs_reads_a_table(spark, monkeypatch):
 def test_q_rho_bound_reads_a_table(spark, monkeypatch):
     read = tables_read(spark, monkeypatch, "q_rho_bound")
     assert {"lineitem"} <= read
+
+
+def test_q_sensitivity_bound_reads_a_table(spark, monkeypatch):
+    read = tables_read(spark, monkeypatch, "q_sensitivity_bound")
+    assert {"lineitem"} <= read
