@@ -122,3 +122,8 @@ def test_q_rho_bound_reads_a_table(spark, monkeypatch):
 def test_q_sensitivity_bound_reads_a_table(spark, monkeypatch):
     read = tables_read(spark, monkeypatch, "q_sensitivity_bound")
     assert {"lineitem"} <= read
+
+
+def test_q_geometric_noise_reads_a_table(spark, monkeypatch):
+    read = tables_read(spark, monkeypatch, "q_geometric_noise")
+    assert {"orders"} <= read
