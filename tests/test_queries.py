@@ -127,3 +127,8 @@ def test_q_sensitivity_bound_reads_a_table(spark, monkeypatch):
 def test_q_geometric_noise_reads_a_table(spark, monkeypatch):
     read = tables_read(spark, monkeypatch, "q_geometric_noise")
     assert {"orders"} <= read
+
+
+def test_q_policy_caps_reads_a_table(spark, monkeypatch):
+    read = tables_read(spark, monkeypatch, "q_policy_caps")
+    assert {"lineitem"} <= read
