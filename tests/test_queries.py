@@ -137,3 +137,8 @@ def test_q_policy_caps_reads_a_table(spark, monkeypatch):
 def test_q_sql_functions_reads_a_table(spark, monkeypatch):
     read = tables_read(spark, monkeypatch, "q_sql_functions")
     assert {"orders"} <= read
+
+
+def test_q_sql_posterior_reads_a_table(spark, monkeypatch):
+    read = tables_read(spark, monkeypatch, "q_sql_posterior")
+    assert {"lineitem"} <= read
