@@ -142,3 +142,8 @@ def test_q_sql_functions_reads_a_table(spark, monkeypatch):
 def test_q_sql_posterior_reads_a_table(spark, monkeypatch):
     read = tables_read(spark, monkeypatch, "q_sql_posterior")
     assert {"lineitem"} <= read
+
+
+def test_q_sql_recursive_reads_a_table(spark, monkeypatch):
+    read = tables_read(spark, monkeypatch, "q_sql_recursive")
+    assert {"lineitem", "part"} <= read
