@@ -25,15 +25,22 @@ CARD_MAX = {"order_brand": 15, "order_type": 6, "order_supp": 15, "order_part":
 #: Rows as long as these need a cap far below what covers most of them: noise grows with its square on pairs.
 CAPS = {"doc_bench_en": 10}
 
+#: Transactions of a part.
+PART_ROWS = 50_000
+
 
 class Bench:
     """A database with what its experiments share."""
 
     def __init__(self, spark: SparkSession, sf_dir: str, db: str):
         self.db = db
-        tx, self.letters = transactions.standin(spark, sf_dir, db)
-        self.tx = tx.cache()
-        self.n, self.n_items = self.tx.count(), self.letters.count()
+        tx, letters = transactions.standin(spark, sf_dir, db)
+        rows, self.letters = tx.cache(), letters.cache()
+        self.n, self.n_items = rows.count(), self.letters.count()
+        # every run starts tasks on all parts again, so there are as many as the rows need
+        self.tx = rows.coalesce(max(spark.sparkContext.defaultParallelism, -(-self.n // PART_ROWS))).cache()
+        self.tx.count()
+        rows.unpersist()
         self.card_max = CARD_MAX.get(db, 64)
 
     def truth(self, minsup: float, max_size: int) -> DataFrame:

@@ -371,3 +371,18 @@ def test_sizes_are_not_capped(spark, small, monkeypatch):
     monkeypatch.setattr(basis, "noisy_bins", lambda tx, bases, *a, own=basis.noisy_bins: seen.append(bases) or own(tx, bases, *a))
     assert basis.topk_basis(spark.createDataFrame(rows, "tid long, items array<int>"), 15, 1.0, NONE, rank="exact").count() == 15
     assert seen == [[(0, 1, 2, 3)]]
+
+
+def test_exact_supports_are_counted_once(spark, monkeypatch):
+    """A second search on a cached database starts no count; rows without items and null rows fall in the empty bin."""
+    from privmine.operators.baselines import basis
+
+    tx = spark.createDataFrame([(i, [x for x in range(6) if (i + x) % (x + 2) == 0]) for i in range(200)], "tid long, items array<int>").cache()
+    joined = exact.exact_levelwise(tx, 5, 3, strategy="tree")
+    rows = lambda df: sorted((r["size"], tuple(r["itemset"]), r["support"]) for r in df.collect())
+    assert rows(exact.exact_levelwise(tx, 5, 3)) == rows(joined)
+    monkeypatch.setattr(exact, "count_by_tree", None)
+    monkeypatch.setattr(exact, "singletons", None)
+    assert rows(exact.exact_levelwise(tx, 5, 3)) == rows(joined)
+    bins = basis.bin_counts(spark.createDataFrame([(1, [0, 2]), (2, []), (3, None)], "tid long, items array<int>"), [(0, 1, 2)])
+    assert {(r["mask"], r["cnt"]) for r in bins.collect()} == {(5, 1), (0, 2)}
