@@ -6,6 +6,8 @@ from __future__ import annotations
 import math
 from itertools import combinations
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -52,14 +54,24 @@ def cliques(items: list[int], pairs: list[tuple[int, ...]], max_len: int) -> lis
 
 
 def bin_counts(tx: DataFrame, bases: list[tuple[int, ...]]) -> DataFrame:
-    """(basis, mask, cnt): how many transactions meet each basis in each subset."""
-    masks = []
-    for b, own in enumerate(bases):
-        mask = F.lit(0)
-        for k, x in enumerate(own):
-            mask = mask + F.when(F.array_contains("items", x), 1 << k).otherwise(0)
-        masks.append(F.struct(F.lit(b).alias("basis"), mask.alias("mask")))
-    return tx.select(F.explode(F.array(*masks)).alias("m")).groupBy("m.basis", "m.mask").agg(F.count(F.lit(1)).alias("cnt"))
+    """(basis, mask, cnt): how many transactions meet each basis in each subset. A task sends a number a bin that it met."""
+
+    def run(batches):
+        counts = [np.zeros(1 << len(own), np.int64) for own in bases]
+        for part in batches:
+            items = part.column(0)
+            row = np.repeat(np.arange(len(items)), items.value_lengths().fill_null(0).to_numpy(zero_copy_only=False))
+            item = items.flatten().to_numpy(zero_copy_only=False)
+            for own, total in zip(bases, counts):
+                mask = np.zeros(len(items), np.int64)
+                for k, x in enumerate(own):
+                    mask[row[item == x]] |= 1 << k
+                total += np.bincount(mask, minlength=len(total))
+        for basis, total in enumerate(counts):
+            met = np.flatnonzero(total)
+            yield pa.RecordBatch.from_arrays([pa.array(np.full(len(met), basis), pa.int32()), pa.array(met, pa.int32()), pa.array(total[met])], names=["basis", "mask", "n"])
+
+    return tx.select("items").mapInArrow(run, "basis int, mask int, n long").groupBy("basis", "mask").agg(F.sum("n").alias("cnt"))
 
 
 def noisy_bins(tx: DataFrame, bases: list[tuple[int, ...]], eps: float, noise: NoiseSource) -> DataFrame:
