@@ -33,6 +33,14 @@ def threshold(cells: int, share: float, multiple: float) -> float:
     return max(multiple * math.sqrt(2) / share, math.log(max(cells, 1)) / share)
 
 
+def mean_passing(empty: int, least: int, share: float) -> float:
+    """How many of ``empty`` groups pass ``least`` on average, in logarithms: their number may exceed every float.
+
+    A binomial number takes 63 bits; with more groups than that, its mean is what counts.
+    """
+    return math.exp(math.log(empty) - share * least) / (1 + math.exp(-share))
+
+
 def phantoms(parents: DataFrame, width: int, n_items: int, fanout: int, share: float, multiple: float, noise: NoiseSource, stage: str) -> DataFrame:
     """(cell, n): groups without rows that pass, with their noise. ``parents`` (parent, occupied) has the number of groups with rows."""
     a = math.exp(-share)
@@ -45,9 +53,8 @@ def phantoms(parents: DataFrame, width: int, n_items: int, fanout: int, share: f
                 cells = math.prod(2 ** len(c) - 1 for c in below)
                 least = math.ceil(threshold(cells, share, multiple))
                 rng = np.random.default_rng(int(noise.unit(stage, parent, "empty") * (1 << 52)))
-                # a binomial number takes 63 bits; with more groups than that, its mean is what counts
                 chance, empty = a**least / (1 + a), max(cells - occupied, 0)
-                for _ in range(rng.binomial(empty, chance) if empty < 1 << 62 else rng.poisson(empty * chance)):
+                for _ in range(rng.binomial(empty, chance) if empty < 1 << 62 else rng.poisson(mean_passing(empty, least, share))):
                     picked = []
                     for own in below:
                         mask = int(rng.integers(1, 2 ** len(own)))

@@ -386,3 +386,12 @@ def test_exact_supports_are_counted_once(spark, monkeypatch):
     assert rows(exact.exact_levelwise(tx, 5, 3)) == rows(joined)
     bins = basis.bin_counts(spark.createDataFrame([(1, [0, 2]), (2, []), (3, None)], "tid long, items array<int>"), [(0, 1, 2)])
     assert {(r["mask"], r["cnt"]) for r in bins.collect()} == {(5, 1), (0, 2)}
+
+
+def test_empty_groups_under_a_parent_with_more_groups_than_a_float_holds(spark):
+    from privmine.operators.baselines import publish
+
+    assert publish.mean_passing(1 << 70, 40, 0.5) == pytest.approx((1 << 70) * math.exp(-20) / (1 + math.exp(-0.5)))
+    wide = spark.createDataFrame([(",".join(map(str, range(150))), 1)], "parent string, occupied long")  # 1023 ** 150 - 1 empty groups
+    drawn = publish.phantoms(wide, 10, 15_000, 10, 0.5, 2.0, NoiseSource("keyed", "1"), "empty").collect()
+    assert all(len(r["cell"].split(",")) >= 150 for r in drawn)
