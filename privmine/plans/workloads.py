@@ -6,7 +6,9 @@ over ``seeds`` runs; size -1 is all sizes.
 
 from __future__ import annotations
 
+from concurrent.futures import ThreadPoolExecutor
 from dataclasses import replace
+from functools import partial
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -53,16 +55,21 @@ class Bench:
 KEYS = ("workload", "db", "method", "param", "size")
 
 
-def over(seeds: int, run) -> DataFrame:
-    """``run(seed)`` gives a list of scores; their means and deviations. Runs are written out as they end."""
+#: Runs at a time: most of their jobs are short, and one alone leaves cores idle while the driver plans.
+RUNS = 4
+
 
-    def one(seed: int) -> DataFrame:
-        every = None
-        for score in run(seed):
-            every = score if every is None else every.unionByName(score)
-        return cut_lineage(every)
+def over(seeds: int, run) -> DataFrame:
+    """``run(seed)`` gives functions, each of which makes a list of scores; their means and deviations.
 
-    return metrics.repeat(one, seeds, KEYS)
+    Runs know nothing of each other, so some of them go side by side. Each seed is written out as its runs end.
+    """
+    with ThreadPoolExecutor(RUNS) as pool:
+        started = [[pool.submit(job) for job in run(seed)] for seed in range(seeds)]
+        try:
+            return metrics.repeat(lambda seed: cut_lineage(union([score for job in started[seed] for score in job.result()])), seeds, KEYS)
+        finally:
+            pool.shutdown(cancel_futures=True)
 
 
 def union(frames: list[DataFrame]) -> DataFrame:
@@ -94,8 +101,8 @@ def threshold_sweep(spark, sf_dir, db="order_type", rels=(0.10, 0.05, 0.02), max
     def run(seed):
         for rel, truth in truths.items():
             cfg = b.config(seed, rel_minsup=rel, max_size=max_size)
-            yield tagged(metrics.score(miner.mine_private(b.tx, b.letters, cfg).reported, truth), "threshold", db, "miner", rel)
-            yield tagged(metrics.score(topk_basis(b.tx, ks[rel], 1.0, cfg.noise, max_size=max_size), truth), "threshold", db, "basis", rel)
+            yield partial(lambda cfg, truth, rel: [tagged(metrics.score(miner.mine_private(b.tx, b.letters, cfg).reported, truth), "threshold", db, "miner", rel)], cfg, truth, rel)
+            yield partial(lambda cfg, truth, rel: [tagged(metrics.score(topk_basis(b.tx, ks[rel], 1.0, cfg.noise, max_size=max_size), truth), "threshold", db, "basis", rel)], cfg, truth, rel)
 
     return over(seeds, run)
 
@@ -108,8 +115,8 @@ def topk_sweep(spark, sf_dir, db="order_type", ks=(10, 25, 50, 100, 200), max_si
     def run(seed):
         for k, truth in truths.items():
             cfg = b.config(seed, max_size=max_size)
-            yield tagged(metrics.score(miner.mine_topk(b.tx, b.letters, k, cfg).itemsets, truth), "topk", db, "miner", k)
-            yield tagged(metrics.score(topk_basis(b.tx, k, 1.0, cfg.noise, max_size=max_size), truth), "topk", db, "basis", k)
+            yield partial(lambda cfg, truth, k: [tagged(metrics.score(miner.mine_topk(b.tx, b.letters, k, cfg).itemsets, truth), "topk", db, "miner", k)], cfg, truth, k)
+            yield partial(lambda cfg, truth, k: [tagged(metrics.score(topk_basis(b.tx, k, 1.0, cfg.noise, max_size=max_size), truth), "topk", db, "basis", k)], cfg, truth, k)
 
     return over(seeds, run)
 
@@ -124,12 +131,15 @@ def vs_publish(spark, sf_dir, db="order_brand", rel=0.02, max_size=2, fanout=5,
 
     def run(seed):
         cfg = b.config(seed, rel_minsup=rel, max_size=max_size)
-        yield tagged(metrics.score(miner.mine_private(b.tx, b.letters, cfg).reported, truth), "publish", db, "miner", rel)
-        mined, left = publish_then_mine(b.tx, b.n_items, rel * b.n, 1.0, cfg.noise, fanout, max_size)
-        found = metrics.score(mined, truth)
-        yield tagged(found, "publish", db, "published", rel)
-        none = F.lit(None).cast("double")
-        yield tagged(found.withColumns({"precision": none, "recall": none, "f": F.lit(left / b.n)}), "publish", db, "rows left", rel)
+
+        def published():
+            mined, left = publish_then_mine(b.tx, b.n_items, rel * b.n, 1.0, cfg.noise, fanout, max_size)
+            found = tagged(metrics.score(mined, truth), "publish", db, "published", rel)
+            none = F.lit(None).cast("double")
+            return [found, found.withColumns({"method": F.lit("rows left"), "precision": none, "recall": none, "f": F.lit(left / b.n)})]
+
+        yield lambda: [tagged(metrics.score(miner.mine_private(b.tx, b.letters, cfg).reported, truth), "publish", db, "miner", rel)]
+        yield published
 
     return over(seeds, run)
 
@@ -150,7 +160,7 @@ def ablation(spark, sf_dir, db="order_brand", rel=0.02, max_size=2, seeds=10, by
     def run(seed):
         for method, (how, recut, thresholds) in GRID.items():
             cfg = b.config(seed, rel_minsup=rel, cut=how, recut=recut, thresholds=thresholds)
-            yield tagged(metrics.score(miner.mine_bounded(b.tx, b.letters, max_size, cfg).reported, truth, by_size), name, db, method, rel)
+            yield partial(lambda cfg, method: [tagged(metrics.score(miner.mine_bounded(b.tx, b.letters, max_size, cfg).reported, truth, by_size), name, db, method, rel)], cfg, method)
 
     return over(seeds, run)
 
@@ -162,7 +172,7 @@ def pairs(spark, sf_dir, db="order_brand", rel=0.02, seeds=10) -> DataFrame:
     k = truth.count()
 
     def run(seed):
-        yield tagged(metrics.score(topk_fixed_size(b.tx, b.n_items, 2, k, 1.0, NoiseSource("keyed", str(seed))), truth, True).where("size = 2"), "pairs", db, "per-size top-k", rel)
+        yield lambda: [tagged(metrics.score(topk_fixed_size(b.tx, b.n_items, 2, k, 1.0, NoiseSource("keyed", str(seed))), truth, True).where("size = 2"), "pairs", db, "per-size top-k", rel)]
 
     return ablation(spark, sf_dir, db, rel, 2, seeds, True, "pairs").where("size = 2").unionByName(over(seeds, run))
 
@@ -175,7 +185,7 @@ def cap_sweep(spark, sf_dir, db="order_part", rel=0.0025, caps=(1, 2, 3, 4, 5, 6
     def run(seed):
         for cap in caps:
             cfg = b.config(seed + first_seed, rel_minsup=rel, cap=cap)
-            yield tagged(metrics.score(miner.mine_singletons(b.tx, b.letters, cfg).reported, truth), "cap", db, "singletons", f"{cap:03d}")
+            yield partial(lambda cfg, cap: [tagged(metrics.score(miner.mine_singletons(b.tx, b.letters, cfg).reported, truth), "cap", db, "singletons", f"{cap:03d}")], cfg, cap)
 
     return over(seeds, run)
 
@@ -187,8 +197,8 @@ def no_cut(spark, sf_dir, db="order_brand", rel=0.02, max_size=2, seeds=10) -> D
 
     def run(seed):
         cfg = b.config(seed, rel_minsup=rel)
-        yield tagged(metrics.score(miner.mine_bounded(b.tx, b.letters, max_size, cfg).reported, truth), "no cut", db, "miner", rel)
-        yield tagged(metrics.score(miner.mine_uncut(b.tx, b.letters, max_size, cfg).reported, truth), "no cut", db, "uncut", rel)
+        yield lambda: [tagged(metrics.score(miner.mine_bounded(b.tx, b.letters, max_size, cfg).reported, truth), "no cut", db, "miner", rel)]
+        yield lambda: [tagged(metrics.score(miner.mine_uncut(b.tx, b.letters, max_size, cfg).reported, truth), "no cut", db, "uncut", rel)]
 
     return over(seeds, run)
 
@@ -200,7 +210,7 @@ def large_k(spark, sf_dir, db="doc_bench_en", ks=(50, 200, 1000), max_size=3, se
 
     def run(seed):
         for k, truth in truths.items():
-            yield tagged(metrics.score(topk_basis(b.tx, k, 1.0, NoiseSource("keyed", str(seed)), max_size=max_size), truth), "large k", db, "basis", k)
+            yield partial(lambda truth, k: [tagged(metrics.score(topk_basis(b.tx, k, 1.0, NoiseSource("keyed", str(seed)), max_size=max_size), truth), "large k", db, "basis", k)], truth, k)
 
     return over(seeds, run)
 

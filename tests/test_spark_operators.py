@@ -395,3 +395,45 @@ def test_empty_groups_under_a_parent_with_more_groups_than_a_float_holds(spark):
     wide = spark.createDataFrame([(",".join(map(str, range(150))), 1)], "parent string, occupied long")  # 1023 ** 150 - 1 empty groups
     drawn = publish.phantoms(wide, 10, 15_000, 10, 0.5, 2.0, NoiseSource("keyed", "1"), "empty").collect()
     assert all(len(r["cell"].split(",")) >= 150 for r in drawn)
+
+
+def test_many_rows_are_counted_as_single_ones_are():
+    import numpy as np
+    import pyarrow as pa
+
+    from privmine.operators.support import Levels
+
+    rng = random.Random(3)
+    for size in (1, 2, 3, 4):
+        some = rng.sample(list(combinations(range(3, 21, 2), size)), 9)
+        rows = [None if k % 11 == 0 else sorted(rng.sample(range(24), rng.randrange(14))) for k in range(60)]
+        levels = Levels(some)
+        total = np.zeros(len(levels.codes[-1]), np.int64)
+        for at in (0, 25):  # a column may be a slice
+            levels.count(pa.array(rows, pa.list_(pa.int32())).slice(at, 25 if not at else 35), total)
+        assert total[levels.node_of].tolist() == [sum(1 for r in rows if r and set(c) <= set(r)) for c in some]
+
+
+def test_runs_of_an_experiment_go_side_by_side(spark, monkeypatch):
+    from threading import Barrier
+
+    from privmine.plans import workloads
+
+    both = Barrier(2, timeout=60)  # breaks if one run waits for the end of the other
+
+    def run(seed):
+        def score(method):
+            both.wait()
+            return [spark.createDataFrame([("w", "db", method, "1", -1, 1.0, 0.5, float(seed))], "workload string, db string, method string, param string, size int, precision double, recall double, f double")]
+
+        yield lambda: score("a")
+        yield lambda: score("b")
+
+    rows = {r["method"]: r for r in workloads.over(2, run).collect()}
+    assert sorted(rows) == ["a", "b"] and all(r["f"] == 0.5 and r["f_sd"] == 0.5 and r["recall"] == 0.5 for r in rows.values())
+
+    def broken(seed):
+        yield lambda: 1 / 0
+
+    with pytest.raises(ZeroDivisionError):
+        workloads.over(2, broken)
