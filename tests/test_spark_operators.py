@@ -437,3 +437,30 @@ def test_runs_of_an_experiment_go_side_by_side(spark, monkeypatch):
 
     with pytest.raises(ZeroDivisionError):
         workloads.over(2, broken)
+
+
+def test_many_rows_are_cut_as_single_ones_are(spark, monkeypatch):
+    import numpy as np
+
+    rng = random.Random(4)
+    for cells in (10, 1 << 20):
+        monkeypatch.setattr(truncate, "CELLS", cells)
+        for refresh in ("compound", "rebase"):
+            for overflow in ("skip", "partial"):
+                for size in (1, 2, 3):
+                    every = list(combinations(range(2, 20, 2), size))
+                    scored = [(c, rng.randint(-2, 9)) for c in rng.sample(every, min(len(every), 30))]
+                    kernel = truncate.GreedyCut(scored, rng.randint(1, 5), refresh, overflow)
+                    items = sorted(kernel.holders)
+                    rows = [r for r in (sorted(rng.sample(items, rng.randint(0, len(items)))) for _ in range(30)) if len(r) > kernel.cap]
+                    held = np.array([[x in r for x in items] for r in rows]).reshape(len(rows), len(items))
+                    assert [[x for x, kept in zip(items, own) if kept] for own in kernel.cut_many(held)] == [kernel.cut(r) for r in rows]
+
+
+def test_runs_on_a_cached_database_share_its_random_cut(spark, small):
+    _, tx, _ = small
+    one = truncate.shared_cut(tx, 2, "s")
+    assert truncate.shared_cut(tx, 2, "s") is one and one.is_cached
+    assert sorted(map(tuple, one.collect())) == sorted(map(tuple, truncate.random_cut(tx, 2, "s").collect()))
+    assert truncate.shared_cut(tx, 3, "s") is not one and truncate.shared_cut(tx, 4, "s") is not one
+    assert not one.is_cached  # two are kept
