@@ -152,29 +152,38 @@ GRID = {
 }
 
 
-def ablation(spark, sf_dir, db="order_brand", rel=0.02, max_size=2, seeds=10, by_size=False, name="ablation") -> DataFrame:
-    """Which of the two heuristics gains what."""
-    b = Bench(spark, sf_dir, db)
-    truth = b.truth(rel * b.n, max_size)
+def grid(b: Bench, rel: float, max_size: int, truth: DataFrame, by_size: bool, name: str):
+    """The runs of a seed: every method of ``GRID``."""
+
+    def one(cfg: MinerConfig, method: str) -> list[DataFrame]:
+        return [tagged(metrics.score(miner.mine_bounded(b.tx, b.letters, max_size, cfg).reported, truth, by_size), name, b.db, method, rel)]
 
     def run(seed):
         for method, (how, recut, thresholds) in GRID.items():
-            cfg = b.config(seed, rel_minsup=rel, cut=how, recut=recut, thresholds=thresholds)
-            yield partial(lambda cfg, method: [tagged(metrics.score(miner.mine_bounded(b.tx, b.letters, max_size, cfg).reported, truth, by_size), name, db, method, rel)], cfg, method)
+            yield partial(one, b.config(seed, rel_minsup=rel, cut=how, recut=recut, thresholds=thresholds), method)
 
-    return over(seeds, run)
+    return run
+
+
+def ablation(spark, sf_dir, db="order_brand", rel=0.02, max_size=2, seeds=10, by_size=False, name="ablation") -> DataFrame:
+    """Which of the two heuristics gains what."""
+    b = Bench(spark, sf_dir, db)
+    return over(seeds, grid(b, rel, max_size, b.truth(rel * b.n, max_size), by_size, name))
 
 
 def pairs(spark, sf_dir, db="order_brand", rel=0.02, seeds=10) -> DataFrame:
     """Size two only, with per-size top-k at the true number of pairs."""
     b = Bench(spark, sf_dir, db)
-    truth = b.truth(rel * b.n, 2).where("size = 2").cache()
+    every = b.truth(rel * b.n, 2)
+    truth = every.where("size = 2").cache()
     k = truth.count()
+    mined = grid(b, rel, 2, every, True, "pairs")
 
     def run(seed):
-        yield lambda: [tagged(metrics.score(topk_fixed_size(b.tx, b.n_items, 2, k, 1.0, NoiseSource("keyed", str(seed))), truth, True).where("size = 2"), "pairs", db, "per-size top-k", rel)]
+        yield from mined(seed)
+        yield lambda: [tagged(metrics.score(topk_fixed_size(b.tx, b.n_items, 2, k, 1.0, NoiseSource("keyed", str(seed))), truth, True), "pairs", db, "per-size top-k", rel)]
 
-    return ablation(spark, sf_dir, db, rel, 2, seeds, True, "pairs").where("size = 2").unionByName(over(seeds, run))
+    return over(seeds, run).where("size = 2")
 
 
 def cap_sweep(spark, sf_dir, db="order_part", rel=0.0025, caps=(1, 2, 3, 4, 5, 6, 8, 13), seeds=10, first_seed=1) -> DataFrame:

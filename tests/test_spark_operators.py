@@ -464,3 +464,13 @@ def test_runs_on_a_cached_database_share_its_random_cut(spark, small):
     assert sorted(map(tuple, one.collect())) == sorted(map(tuple, truncate.random_cut(tx, 2, "s").collect()))
     assert truncate.shared_cut(tx, 3, "s") is not one and truncate.shared_cut(tx, 4, "s") is not one
     assert not one.is_cached  # two are kept
+
+
+def test_pairs_make_their_database_once(spark, monkeypatch):
+    from privmine.plans import workloads
+
+    made, init = [], workloads.Bench.__init__
+    monkeypatch.setattr(workloads.Bench, "__init__", lambda self, *args: (made.append(args[2]), init(self, *args))[1])
+    rows = workloads.pairs(spark, "/root/testdata/sf0.001", "order_brand", 0.02, seeds=1).collect()
+    assert made == ["order_brand"]
+    assert sorted(r["method"] for r in rows) == sorted([*workloads.GRID, "per-size top-k"]) and all(r["size"] == 2 for r in rows)
