@@ -20,8 +20,10 @@ from privmine.plans.config import MinerConfig
 SCHEMA = "user_id long, ts timestamp, event_type string, value double, props string"
 
 
-def read_events(spark: SparkSession, path: str, schema: str = SCHEMA, files_per_trigger: int = 1) -> DataFrame:
-    reader = spark.readStream.schema(schema).option("maxFilesPerTrigger", files_per_trigger)
+def read_events(spark: SparkSession, path: str, schema: str = SCHEMA, files_per_trigger: int = 1, bytes_per_trigger: int | None = None) -> DataFrame:
+    """A stream of the files of ``path``; with ``bytes_per_trigger`` a batch has files of about so many bytes, however many they are."""
+    limit = ("maxBytesPerTrigger", bytes_per_trigger) if bytes_per_trigger else ("maxFilesPerTrigger", files_per_trigger)
+    reader = spark.readStream.schema(schema).option(*limit)
     folder, _, name = path.rstrip("/").rpartition("/")
     if all(f.endswith(f"/{name}") for f in spark.read.parquet(path).inputFiles()):  # a stream reads folders only
         reader, path = reader.option("pathGlobFilter", name), folder
@@ -29,10 +31,13 @@ def read_events(spark: SparkSession, path: str, schema: str = SCHEMA, files_per_
     return rows.withColumn("ts", F.col("ts").cast("timestamp"))  # watermarks need an instant
 
 
-def windowed(events: DataFrame, length: str = "1 day", slide: str | None = None, lateness: str = "1 hour") -> DataFrame:
-    """(start, user_id, items): tumbling windows, or sliding ones, in which an event counts several times."""
+def windowed(events: DataFrame, length: str = "1 day", slide: str | None = None, lateness: str | None = "1 hour") -> DataFrame:
+    """(start, user_id, items): tumbling windows, or sliding ones, in which an event counts several times.
+
+    Without ``lateness`` no window is ever closed and no event comes too late.
+    """
     window = F.window("ts", length, slide) if slide else F.window("ts", length)
-    sets = events.withWatermark("ts", lateness).groupBy(window.alias("w"), "user_id").agg(F.collect_set("event_type").alias("items"))
+    sets = (events.withWatermark("ts", lateness) if lateness else events).groupBy(window.alias("w"), "user_id").agg(F.collect_set("event_type").alias("items"))
     return sets.select(F.col("w.start").alias("start"), "user_id", F.array_sort("items").alias("items"))
 
 

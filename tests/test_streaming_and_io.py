@@ -1,6 +1,7 @@
 """Streams, releases by window, sources and sinks."""
 
 from datetime import datetime
+from pathlib import Path
 
 import pytest
 from pyspark.sql import functions as F
@@ -112,3 +113,38 @@ def test_few_rows_open_few_stores(spark):
     assert streams.state_partitions(spark, 1) <= spark.sparkContext.defaultParallelism
     with streams.settings(spark, {streams.PARTITIONS: "200"}):
         assert streams.state_partitions(spark, 100 << 20) == 100 and streams.state_partitions(spark, 1 << 40) == 200
+
+
+def split_events(spark, tmp_path, n=12):
+    """The events in ``n`` files that are in no order of time, and how many batches the streams below have run."""
+    spark.read.parquet(f"{SF}/events.parquet").limit(600).repartition(n).write.parquet(str(tmp_path / "events.parquet"))
+    return lambda: len(list(Path(spark.sparkContext.getCheckpointDir().removeprefix("file:")).glob("s*/stream/commits/[0-9]*")))
+
+
+@pytest.mark.parametrize("name", ["q_stream_userday"])
+def test_many_small_files_are_one_batch(spark, tmp_path, name):
+    from privmine.queries import streams
+
+    batches = split_events(spark, tmp_path)
+    before = batches()
+    assert getattr(streams, name)(spark, str(tmp_path)).count() and batches() == before + 1
+
+
+@pytest.mark.parametrize("name", ["q_stream_userday"])
+def test_batches_hold_only_what_they_change(spark, tmp_path, name, monkeypatch):
+    """Many batches give what one gives, late events count, and a batch writes no row that it did not change."""
+    import duckdb
+
+    from privmine.queries import registry, streams
+
+    batches = split_events(spark, tmp_path)
+    monkeypatch.setattr(streams, "BATCH_BYTES", 1)
+    before = batches()
+    out = getattr(streams, name)(spark, str(tmp_path))
+    assert batches() == before + 12
+    con = duckdb.connect()
+    con.execute(f"create view events as from '{tmp_path}/events.parquet/*.parquet'")
+    want = con.execute(registry.SQL[name]).fetchall()
+    assert sorted(map(tuple, out.collect())) == sorted(want)
+    written = sum(spark.read.parquet(f).count() for f in out.inputFiles())
+    assert len(want) < written <= 600 * (7 if name == "q_stream_sliding" else 1)
