@@ -121,7 +121,7 @@ def split_events(spark, tmp_path, n=12):
     return lambda: len(list(Path(spark.sparkContext.getCheckpointDir().removeprefix("file:")).glob("s*/stream/commits/[0-9]*")))
 
 
-@pytest.mark.parametrize("name", ["q_stream_userday"])
+@pytest.mark.parametrize("name", ["q_stream_userday", "q_stream_sliding"])
 def test_many_small_files_are_one_batch(spark, tmp_path, name):
     from privmine.queries import streams
 
@@ -130,7 +130,7 @@ def test_many_small_files_are_one_batch(spark, tmp_path, name):
     assert getattr(streams, name)(spark, str(tmp_path)).count() and batches() == before + 1
 
 
-@pytest.mark.parametrize("name", ["q_stream_userday"])
+@pytest.mark.parametrize("name", ["q_stream_userday", "q_stream_sliding"])
 def test_batches_hold_only_what_they_change(spark, tmp_path, name, monkeypatch):
     """Many batches give what one gives, late events count, and a batch writes no row that it did not change."""
     import duckdb
