@@ -9,7 +9,8 @@ shingles. Steps:
    and there are K + 1 + E segments, where only a set with more than E empty segments lists those, too.
    A list belongs to a segment's position, its content and a size class, so lists of other positions and
    sizes are skipped unread. Shingles that a sample shows to be common stay out of the segments, so a
-   passage that thousands of documents share makes no long list. Lists travel packed, 16 bytes an entry.
+   passage that thousands of documents share makes no long list. Lists travel packed, 16 bytes an entry, and
+   go from the disks once their pairs are known; of texts only those of clusters are shuffled after that.
 3. Connected candidates form clusters; a cluster's sets meet in one task, or by size class and then block
    by block if it has more than ``BLOCK`` sets, so no task gets an unbounded group.
 4. Within a cluster sets are numbered by size, those of a size by their smallest hash, so that near copies
@@ -36,7 +37,7 @@ from pyspark.sql import functions as F
 
 from privmine.llm.common import CACHES, slices, tidy
 from privmine.llm.graph import components
-from privmine.session import cut_lineage, prepare, table
+from privmine.session import cut_lineage, free_shuffles, prepare, table
 
 SHINGLE = 4
 PERCENT = 85
@@ -51,7 +52,7 @@ LISTED = 600_000
 SAMPLE_ROWS = 5000
 COMMON = 4
 COMMON_ROWS = 200_000
-#: Ids up to which the losers of a deduplication are broadcast.
+#: Ids up to which those of rows that are to stay or to go are broadcast.
 LOSER_ROWS = 4_000_000
 
 
@@ -368,6 +369,20 @@ def verified(members: DataFrame, width: int, percent: int) -> DataFrame:
     return members.mapInArrow(tidy(run), "a long, b long, n long")
 
 
+def few(ids: DataFrame) -> bool:
+    """Whether ``ids`` may be broadcast."""
+    return ids.limit(LOSER_ROWS + 1).count() <= LOSER_ROWS
+
+
+def representatives(texts: DataFrame, of_class: DataFrame) -> DataFrame:
+    """``texts`` without ids that represent no class; no text is shuffled for it, so where neither those ids nor the others are few, all stay."""
+    known = of_class.where("rep is not null").groupBy("id").agg(F.max(F.col("id") == F.col("rep")).alias("own"))
+    ours, others = known.where("own").select("id"), known.where("not own").select("id")
+    if few(others):
+        return texts.join(F.broadcast(others), "id", "left_anti")
+    return texts.join(F.broadcast(ours), "id", "left_semi") if few(ours) else texts
+
+
 def join_sets(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = SHINGLE, percent: int = PERCENT, block: int = BLOCK) -> DataFrame:
     """(id, n_shingles, component_id, n_links) of every row."""
     spark = prepare(docs.sparkSession)
@@ -377,10 +392,13 @@ def join_sets(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", w
     total = of_class.agg(F.sum("size")).first()[0] or 0
     n_buckets = max(int(spark.conf.get("spark.sql.shuffle.partitions")), math.ceil(0.6 * total / BUCKET_ENTRIES))
     common = common_shingles(docs, of_class.count(), id_col, text_col, width)
-    near = stars(index_lists(docs, id_col, text_col, width, percent, n_buckets, common), n_buckets)
+    texts = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
+    near = stars(index_lists(representatives(texts, of_class), "id", "text", width, percent, n_buckets, common), n_buckets)
     reps = of_class.where("rep is not null").select("id", "rep").distinct()
     edges = near.join(reps.select(F.col("id").alias("u"), F.col("rep").alias("a")), "u").join(reps.select(F.col("id").alias("v"), F.col("rep").alias("b")), "v")
-    clusters = components(edges.select(F.col("a").alias("u"), F.col("b").alias("v")))
+    edges = cut_lineage(edges.where("a <> b").select(F.col("a").alias("u"), F.col("b").alias("v")).distinct())
+    free_shuffles(spark)  # the index lists, more than all that follows
+    clusters = components(edges)
     clusters = cut_lineage(clusters.select(F.col("component").alias("cluster"), F.col("node").alias("id")))
     # a cluster of more sets than a block is split by size class: sets meet in the class of the smaller one
     bounds = SizeClasses(percent)
@@ -392,10 +410,13 @@ def join_sets(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", w
     placed = placed.withColumn("group", F.explode(F.when(F.col("large"), F.array(F.col("class") - 1, F.col("class"))).otherwise(F.array(F.lit(-2)))))
     blocks = placed.groupBy("cluster", "group").agg(F.ceil(F.count(F.lit(1)) / F.lit(block)).cast("int").alias("blocks"), F.count(F.lit(1)).alias("_n")).where("_n > 1").drop("_n")
     placed = placed.join(blocks, ["cluster", "group"]).withColumn("block", F.pmod(F.xxhash64("id"), F.col("blocks")).cast("int"))
-    texts = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
+    meet = clusters.select("id").distinct()
+    if few(meet):
+        texts = texts.join(F.broadcast(meet), "id", "left_semi")
     meeting = placed.join(texts, "id").withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
     meeting = meeting.select("cluster", "group", F.least("block", "other").alias("i"), F.greatest("block", "other").alias("j"), "block", "class", "id", "weight", "text")
     found = cut_lineage(verified(meeting.repartition("cluster", "group", "i", "j").sortWithinPartitions("cluster", "group", "i", "j"), width, percent))
+    free_shuffles(spark)
     joined = components(found.where("b is not null").select(F.col("a").alias("u"), F.col("b").alias("v")))
     links = found.where("n is not null").groupBy("a").agg(F.sum("n").alias("n"))
     known = joined.select(F.col("node").alias("rep"), "component").join(links.select(F.col("a").alias("rep"), "n"), "rep", "full_outer")
@@ -410,7 +431,7 @@ def join_sets(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", w
 def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **options) -> DataFrame:
     """The rows of ``docs`` whose id is the smallest of its component, all columns as they were."""
     losers = cut_lineage(join_sets(docs, id_col, text_col, **options).where(F.col("component_id") < F.col(id_col)).select(id_col).distinct())
-    if losers.limit(LOSER_ROWS + 1).count() <= LOSER_ROWS:
+    if few(losers):
         losers = F.broadcast(losers)
     return docs.join(losers, id_col, "left_anti").select(*docs.columns)
 

@@ -148,3 +148,41 @@ def test_lists_are_read_by_position_only():
     near = [np.sort(np.concatenate([base[:300], [np.uint64(1 << 50) + np.uint64(k)]])) for k in range(100)]
     assert sum(len(hit) for _, hit in linked(near, read=read)) == 100 * 99 // 2
     assert sum(read) < 100 * 300 * 4
+
+
+def test_copies_are_not_listed_and_lone_texts_not_shuffled(spark, monkeypatch):
+    """Only representatives get index lists, only texts with a candidate are shuffled, and lists are gone by then."""
+    import time
+
+    from privmine.llm import set_join
+
+    rng = np.random.default_rng(11)
+    rows = list(enumerate(copies(rng, 20, 60) + [" ".join(str(x) for x in rng.integers(0, 10**6, 50)) for _ in range(80)]))
+    rows += [(1000 + k * 100 + i, t) for k in range(3) for i, t in rows]
+    lists, verified, free, seen = set_join.index_lists, set_join.verified, set_join.free_shuffles, {}
+
+    def shuffles():
+        return set(map(int, re.findall(r"(\d+) ->", spark.sparkContext._jsc.sc().env().mapOutputTracker().shuffleStatuses().toString())))
+
+    def spy_lists(texts, *more):
+        seen["listed"], seen["before"] = texts.count(), shuffles()
+        return lists(texts, *more)
+
+    def spy_free(session):
+        made, end = shuffles() - seen["before"], time.time() + 20  # files are deleted beside the query
+        free(session)
+        while shuffles() & made and time.time() < end:
+            time.sleep(0.2)
+        seen.setdefault("made", made), seen.setdefault("left", shuffles() & made)
+
+    def spy_verified(members, *more):
+        seen["plan"] = members._jdf.queryExecution().executedPlan().toString()
+        return verified(members, *more)
+
+    for name, spy in (("index_lists", spy_lists), ("verified", spy_verified), ("free_shuffles", spy_free)):
+        monkeypatch.setattr(set_join, name, spy)
+    df = spark.createDataFrame([(i, t, "s", "c") for i, t in rows], SCHEMA).repartition(5)
+    assert got(df) == all_pairs(rows)
+    assert seen["listed"] == len({shingle_set(t) for _, t in rows}) < len(rows) / 3
+    assert "LeftSemi" in seen["plan"]
+    assert seen["made"] and not seen["left"]
